@@ -24,5 +24,27 @@ def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return assess(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_ngram_jaccard, op8_quality_rules)}
+def op4_length_buckets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Optimal length buckets and token-budget batches of all documents, by word count."""
+    from refweft.llm.mixing import n_words
+    from refweft.llm.packing import pack
+
+    return pack(table(spark, sf_dir, "documents"), n_words(F.col("text")))
+
+
+def op9_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The mix of all documents at source weights 5, 2, 1."""
+    from refweft.llm.mixing import mix
+
+    return mix(table(spark, sf_dir, "documents"))
+
+
+def op10_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents without the words of 35-word windows that occur again."""
+    from refweft.llm.substrings import remove_repeats
+
+    return remove_repeats(table(spark, sf_dir, "documents"), window=35).drop("kept_text")
+
+
+QUERIES = {f.__name__: f for f in (op1_ngram_jaccard, op4_length_buckets, op8_quality_rules, op9_mix_sources, op10_substring_dedup)}
 SQL: dict[str, str] = {}
