@@ -46,5 +46,34 @@ def op10_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return remove_repeats(table(spark, sf_dir, "documents"), window=35).drop("kept_text")
 
 
-QUERIES = {f.__name__: f for f in (op1_ngram_jaccard, op4_length_buckets, op8_quality_rules, op9_mix_sources, op10_substring_dedup)}
+def op2_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents as token-id files, read back."""
+    from refweft import _tokenizer_assets
+
+    from refweft.llm.token_files import read_token_files, write_token_files
+
+    return read_token_files(*write_token_files(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json")))
+
+
+def op3_media_tiles(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents as image tiles, read back with their difference hashes."""
+    from refweft.llm.media import tile_features, write_tiles
+
+    return tile_features(spark.read.parquet(write_tiles(table(spark, sf_dir, "documents"))))
+
+
+def op6_warc_reassembly(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All pages as WARC archives of segmented records, reassembled."""
+    from refweft.llm.warc import read_archives, write_archives
+
+    return read_archives(write_archives(table(spark, sf_dir, "pages")), keep_payload=False).drop("url")
+
+
+QUERIES = {
+    f.__name__: f
+    for f in (
+        op1_ngram_jaccard, op2_token_files, op3_media_tiles, op4_length_buckets, op6_warc_reassembly,
+        op8_quality_rules, op9_mix_sources, op10_substring_dedup,
+    )
+}
 SQL: dict[str, str] = {}
