@@ -1,20 +1,70 @@
-"""A corpus pipeline of the training-data operators, stage by stage."""
+"""A corpus pipeline of the training-data operators, stage by stage.
+
+Each stage takes (spark, docs, sf_dir) and works on all rows its predecessor
+kept; all but the last return the columns of ``documents``.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from refweft.llm.mixing import mix, n_words
+from refweft.llm.ngram_join import jaccard_components
+from refweft.llm.packing import pack
+from refweft.llm.quality import keep_passing
+from refweft.llm.store import materialise
+from refweft.llm.substrings import remove_repeats
+
+
+def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Rejected documents go."""
+    return keep_passing(docs)
+
+
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of each component of near duplicates the document with the least id stays; rows without an id stay."""
+    found = jaccard_components(docs, k=5, num=80, den=100)
+    gone = found.where("doc_id != component_id").select("doc_id")
+    return docs.join(gone, "doc_id", "left_anti").select(docs.columns)
+
+
+def substring_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Passages of 50 words or more that occur again are cut out; documents left without words go."""
+    cut = remove_repeats(docs, window=50).where("n_removed > 0").select("doc_id", "kept_text").dropDuplicates(["doc_id"])
+    rows = docs.join(cut, "doc_id", "left")
+    rows = rows.withColumn("n_chars", F.when(F.col("kept_text").isNull(), F.col("n_chars")).otherwise(F.length("kept_text").cast("long")))
+    rows = rows.withColumn("text", F.coalesce("kept_text", "text"))
+    return rows.where("kept_text is null or kept_text != ''").select(docs.columns)
 
-STAGES: list = []
+
+def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Each document as many times as the mix takes it."""
+    times = mix(docs).groupBy("doc_id").agg(F.max("n_times").cast("int").alias("n_times")).where("n_times > 0")
+    rows = docs.alias("d").join(times.alias("t"), F.col("d.doc_id").eqNullSafe(F.col("t.doc_id"))).select("d.*", "n_times")
+    return rows.withColumn("copy", F.explode(F.sequence(F.lit(1), "n_times"))).select(docs.columns)
+
+
+def length_buckets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Length bucket and batch of each document."""
+    return pack(docs, n_words(F.col("text")))
+
+
+STAGES = [
+    ("quality_rules", quality_rules),
+    ("near_duplicates", near_duplicates),
+    ("substring_dedup", substring_dedup),
+    ("mix_sources", mix_sources),
+    ("length_buckets", length_buckets),
+]
+
+#: The near-duplicate and divergence stages have no SQL form; brute-force versions in tests/llm stand in.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Apply all stages to ``documents``, each on what the one before kept."""
-    from refweft.llm.store import materialise
-
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    for i, (name, stage) in enumerate(STAGES):
-        docs = stage(spark, docs, sf_dir)
-        if i < len(STAGES) - 1:
-            docs = materialise(docs, name)
-    return docs
+    for name, stage in STAGES[:-1]:
+        docs = materialise(stage(spark, docs, sf_dir), name)
+    return STAGES[-1][1](spark, docs, sf_dir)

@@ -21,7 +21,7 @@ from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
 from refweft.llm.store import materialise
-from refweft.llm.words import SLICE_BYTES, Slice, gram_hashes, mix64, slices
+from refweft.llm.words import Slice, gram_hashes, mix64, slices
 
 # The character classes of a profile, by first byte of the code point.
 CLASSES = ("lower", "upper", "digit", "space", "newline", "stop_mark", "symbol", "other_ascii", "two_byte", "three_byte", "four_byte")
@@ -130,7 +130,7 @@ def _collect_profile(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBat
                 mine = names == name
                 total, parts = found.setdefault(name, (np.zeros(len(CLASSES), dtype=np.int64), []))
                 total += classes[mine].sum(axis=0)
-                words, at, n = np.unique(hashes[mine[owner]], return_index=True, return_counts=True)
+                words, n = np.unique(hashes[mine[owner]], return_counts=True)
                 parts.append((words, n))
         out = {"lang": [], "kind": [], "key": [], "n": []}
         for name, (total, parts) in found.items():
@@ -193,6 +193,9 @@ RESULT = T.StructType(
 )
 
 
+RULES = {"max_char_js": 0.30, "max_word_js": 0.42, "min_chars": 200, "min_words": 100, "n_common": 64}
+
+
 def assess(
     docs: DataFrame,
     max_char_js: float = 0.30,
@@ -210,35 +213,54 @@ def assess(
     as empty, null or unknown language as the pooled reference, repeated ids as
     separate rows, an empty table gives no rows; other columns are not read.
     """
-    spark = docs.sparkSession
-    references = spark.sparkContext.broadcast(language_references(docs, n_common))
+    judge = _judge(docs, max_char_js, max_word_js, min_chars, min_words, n_common)
 
-    def judge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known = references.value
-        nothing = (np.zeros(len(CLASSES), dtype=np.int64), np.zeros(0, dtype=np.uint64), np.zeros(1, dtype=np.int64))
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for s, columns in judge(batch.column(1), batch.column(2)):
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(s.first, s.n), *columns], names=RESULT.names)
+
+    return docs.select("doc_id", "text", "lang").mapInArrow(run, RESULT)
+
+
+def keep_passing(docs: DataFrame, **rules) -> DataFrame:
+    """The rows of ``docs``, all columns, that ``assess`` keeps under the same rules; no shuffle."""
+    judge = _judge(docs, **RULES | rules)
+    text, lang = docs.columns.index("text"), docs.columns.index("lang")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            langs = batch.column(2).fill_null("").to_pylist()
-            for s in slices(batch.column(1)):
-                base, classes = base_counts(s), class_counts(s)
-                hashes, owner = s.word_hashes(lower=True), s.text_of_word()
-                names = np.array([x if x in known else "" for x in langs[s.first : s.first + s.n]], dtype=object)
-                char_js, word_js = np.zeros(s.n), np.zeros(s.n)
-                for name in set(names):
-                    mine = names == name
-                    ref_classes, vocab, ref_words = known.get(name, nothing)
-                    char_js[mine] = js_distance(classes[mine], ref_classes)
-                    place = np.minimum(np.searchsorted(vocab, hashes), max(len(vocab) - 1, 0))
-                    slot = np.where(vocab[place] == hashes, place, len(vocab)) if len(vocab) else np.zeros(len(hashes), dtype=np.int64)
-                    rows = np.cumsum(mine) - 1
-                    chosen = mine[owner]
-                    table = np.bincount(rows[owner[chosen]] * (len(vocab) + 1) + slot[chosen], minlength=int(mine.sum()) * (len(vocab) + 1))
-                    word_js[mine] = js_distance(table.reshape(-1, len(vocab) + 1), ref_words)
-                short_chars, short_words = classes.sum(axis=1) < min_chars, base["n_words"] < min_words
-                failed = (base["n_words"] < 50) | (100 * base["n_repeat_words"] > 50 * base["n_words"])
-                far = (~short_chars & (char_js > max_char_js)) | (~short_words & (word_js > max_word_js))
-                yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(s.first, s.n), *(pa.array(base[x], pa.int64()) for x in BASE), pa.array(failed), pa.array(char_js, mask=short_chars), pa.array(word_js, mask=short_words), pa.array(~failed & ~far)],
-                    names=RESULT.names,
-                )
-
-    return docs.select("doc_id", "text", "lang").mapInArrow(judge, RESULT)
+            for s, columns in judge(batch.column(text), batch.column(lang)):
+                yield batch.slice(s.first, s.n).filter(columns[-1])
+
+    return docs.mapInArrow(run, docs.schema)
+
+
+def _judge(docs: DataFrame, max_char_js: float, max_word_js: float, min_chars: int, min_words: int, n_common: int):
+    references = docs.sparkSession.sparkContext.broadcast(language_references(docs, n_common))
+    nothing = (np.zeros(len(CLASSES), dtype=np.int64), np.zeros(0, dtype=np.uint64), np.zeros(1, dtype=np.int64))
+
+    def judge(texts: pa.Array, languages: pa.Array) -> Iterator[tuple[Slice, list[pa.Array]]]:
+        known = references.value
+        langs = languages.fill_null("").to_pylist()
+        for s in slices(texts):
+            base, classes = base_counts(s), class_counts(s)
+            hashes, owner = s.word_hashes(lower=True), s.text_of_word()
+            names = np.array([x if x in known else "" for x in langs[s.first : s.first + s.n]], dtype=object)
+            char_js, word_js = np.zeros(s.n), np.zeros(s.n)
+            for name in set(names):
+                mine = names == name
+                ref_classes, vocab, ref_words = known.get(name, nothing)
+                char_js[mine] = js_distance(classes[mine], ref_classes)
+                chosen = mine[owner]
+                place = np.minimum(np.searchsorted(vocab, hashes[chosen]), max(len(vocab) - 1, 0))
+                slot = np.where(vocab[place] == hashes[chosen], place, len(vocab)) if len(vocab) else place
+                rows = (np.cumsum(mine) - 1)[owner[chosen]]
+                table = np.bincount(rows * (len(vocab) + 1) + slot, minlength=int(mine.sum()) * (len(vocab) + 1))
+                word_js[mine] = js_distance(table.reshape(-1, len(vocab) + 1), ref_words)
+            short_chars, short_words = classes.sum(axis=1) < min_chars, base["n_words"] < min_words
+            failed = (base["n_words"] < 50) | (100 * base["n_repeat_words"] > 50 * base["n_words"])
+            far = (~short_chars & (char_js > max_char_js)) | (~short_words & (word_js > max_word_js))
+            yield s, [*(pa.array(base[x], pa.int64()) for x in BASE), pa.array(failed), pa.array(char_js, mask=short_chars), pa.array(word_js, mask=short_words), pa.array(~failed & ~far)]
+
+    return judge

@@ -62,6 +62,13 @@ def op3_media_tiles(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tile_features(spark.read.parquet(write_tiles(table(spark, sf_dir, "documents"))))
 
 
+def op5_licence_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Licence notices and texts in all documents."""
+    from refweft.llm.licences import scan
+
+    return scan(table(spark, sf_dir, "documents"))
+
+
 def op6_warc_reassembly(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All pages as WARC archives of segmented records, reassembled."""
     from refweft.llm.warc import read_archives, write_archives
@@ -72,7 +79,7 @@ def op6_warc_reassembly(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {
     f.__name__: f
     for f in (
-        op1_ngram_jaccard, op2_token_files, op3_media_tiles, op4_length_buckets, op6_warc_reassembly,
+        op1_ngram_jaccard, op2_token_files, op3_media_tiles, op4_length_buckets, op5_licence_scan, op6_warc_reassembly,
         op8_quality_rules, op9_mix_sources, op10_substring_dedup,
     )
 }

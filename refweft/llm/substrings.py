@@ -219,10 +219,12 @@ def _cut(window: int):
                 for i in range(s.n):
                     a, b = s.word_bounds[i], s.word_bounds[i + 1]
                     stay = a + np.flatnonzero(~gone[a:b])
-                    text = b" ".join(s.data[x:y].tobytes() for x, y in zip(s.starts[stay], s.ends[stay], strict=True))
+                    words = b" ".join(s.data[x:y].tobytes() for x, y in zip(s.starts[stay], s.ends[stay], strict=True))
                     removed.append(int(b - a - len(stay)))
-                    digests.append(hashlib.sha256(text).hexdigest())
-                    kept.append(text.decode("utf-8", "replace"))
+                    digests.append(hashlib.sha256(words).hexdigest())
+                    breaks = np.flatnonzero(np.diff(stay) > 1)  # kept runs keep their own white space
+                    opens, closes = s.starts[stay[np.append(0, breaks + 1)]] if len(stay) else [], s.ends[stay[np.append(breaks, -1)]] if len(stay) else []
+                    kept.append(b" ".join(s.data[x:y].tobytes() for x, y in zip(opens, closes, strict=True)).decode("utf-8", "replace"))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(removed, pa.int64()), pa.array(digests), pa.array(kept)], names=["doc_id", "n_removed", "kept_sha256", "kept_text"])
 
     return run

@@ -63,10 +63,10 @@ _WORD_POWERS = {seed: _Powers(int(_random64(1, 20 + seed)[0])) for seed in (1, 2
 class Slice:
     """Some consecutive texts of one batch: bytes, text bounds, word bounds."""
 
-    def __init__(self, first: int, data: np.ndarray, bounds: np.ndarray):
+    def __init__(self, first: int, data: np.ndarray, bounds: np.ndarray, separator: np.ndarray = _SEPARATOR):
         self.first, self.data, self.bounds = first, data, bounds
         n = len(data)
-        inside = ~_SEPARATOR[data]
+        inside = ~separator[data]
         opens = np.zeros(n + 1, dtype=bool)
         opens[bounds] = True
         start = inside.copy()
@@ -117,8 +117,8 @@ def gram_hashes(words: np.ndarray, k: int, seed: int = 1) -> np.ndarray:
         return mix64((total[k:] - total[:-k]) * down[: len(words) - k + 1] + np.uint64(k))
 
 
-def slices(column: pa.Array | pa.ChunkedArray, limit: int = SLICE_BYTES) -> Iterator[Slice]:
-    """Cut a string column into slices; null counts as empty."""
+def slices(column: pa.Array | pa.ChunkedArray, limit: int = SLICE_BYTES, separator: np.ndarray = _SEPARATOR) -> Iterator[Slice]:
+    """Cut a string column into slices; null counts as empty.  ``separator`` flags the bytes outside words."""
     if isinstance(column, pa.ChunkedArray):
         column = column.combine_chunks()
     if not len(column):
@@ -133,11 +133,6 @@ def slices(column: pa.Array | pa.ChunkedArray, limit: int = SLICE_BYTES) -> Iter
     while i < len(column):
         j = int(np.searchsorted(offsets, offsets[i] + limit, "right")) - 1
         j = min(max(j, i + 1), len(column))
-        yield Slice(i, data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])
+        yield Slice(i, data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i], separator)
         i = j
 
-
-def tables(batch: pa.RecordBatch, rows: int = 2000) -> Iterator[pa.RecordBatch]:
-    """Smaller batches, so that what is derived from one stays small."""
-    for i in range(0, batch.num_rows, rows):
-        yield batch.slice(i, rows)
