@@ -17,6 +17,13 @@ def op1_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard_components(table(spark, sf_dir, "documents"), k=4, num=85, den=100)
 
 
+def op7_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Main text of all pages."""
+    from refweft.llm.html_text import extract_pages
+
+    return extract_pages(table(spark, sf_dir, "pages"))
+
+
 def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Base counts and divergence verdict of all documents."""
     from refweft.llm.quality import assess
@@ -80,7 +87,7 @@ QUERIES = {
     f.__name__: f
     for f in (
         op1_ngram_jaccard, op2_token_files, op3_media_tiles, op4_length_buckets, op5_licence_scan, op6_warc_reassembly,
-        op8_quality_rules, op9_mix_sources, op10_substring_dedup,
+        op7_html_extraction, op8_quality_rules, op9_mix_sources, op10_substring_dedup,
     )
 }
 SQL: dict[str, str] = {}
