@@ -6,7 +6,7 @@ filters are candidates, and each candidate pair is verified once on whole texts.
 
 What is returned is the components of the similarity graph, which needs every
 link between different components but not every link inside one.  So pairs are
-tried in rounds: first each set against a few hubs of each shared shingle (linear
+tried in two rounds: first each set against two hubs of each shared shingle (linear
 in the index), then, exactly, every remaining pair whose two sets are still in
 different components.  A group of n near copies thus costs a multiple of n, not
 n squared, and no link that matters is lost.
@@ -20,6 +20,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from refweft.llm.components import components
 from refweft.llm.store import materialise
@@ -85,7 +86,7 @@ def prefix_length(n: int, num: int, den: int) -> int:
 
 
 def _index(k: int, lower: bool, num: int, den: int, counts):
-    """Pass 2: the rarest shingles of each set with their place, and its counts by token range."""
+    """Pass 2: the rarest shingles of each set with their place."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         often = counts.value
@@ -144,26 +145,33 @@ def _verify(k: int, lower: bool, num: int, den: int):
     return run
 
 
-def _signature(k: int, lower: bool):
+def _parts(k: int, lower: bool):
+    """Counts of each set's shingles by range of the token universe."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             rows = []
             for s in slices(batch.column(1)):
                 for x in shingle_sets(s, k, lower):
                     rows.append(np.bincount((x >> np.uint64(59)).astype(np.int64), minlength=PARTS).tolist())
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(rows, pa.list_(pa.int32()))], names=["doc_id", "parts"])
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(rows, pa.list_(pa.int32()))], names=["key", "text", "n", "parts"])
 
     return run
 
 
 def _passes(num: int, den: int) -> Column:
-    """Length and positional filter of two index rows l and r that share a token."""
+    """Length and positional filter of two index rows l and r that share a token.
+
+    ``m`` is the set's size without shingles that no other set indexes or holds
+    back, ``place`` the rank among its shared ones: what precedes the common
+    token shares at most the lesser rank, what follows the lesser remainder.
+    """
     small, large = F.least("l.n", "r.n"), F.greatest("l.n", "r.n")
-    best = F.least("l.place", "r.place") + F.least(F.col("l.n") - F.col("l.place"), F.col("r.n") - F.col("r.place"))
+    best = F.least("l.place", "r.place") + F.least(F.col("l.m") - F.col("l.place"), F.col("r.m") - F.col("r.place"))
     return (small * den >= large * num) & (best * (den + num) >= (F.col("l.n") + F.col("r.n")) * num)
 
 
-def jaccard_components(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100, lower: bool = True, hub_rounds: int = 2, lane_rows: int = 500) -> DataFrame:
+def jaccard_components(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100, lower: bool = True, lane_rows: int = 500) -> DataFrame:
     """One row per document: ``doc_id``, ``n_shingles``, ``component_id``, ``n_copies``.
 
     Two documents are linked when den * |A & B| >= num * |A | B| for their sets of
@@ -184,22 +192,21 @@ def jaccard_components(docs: DataFrame, k: int = 5, num: int = 80, den: int = 10
     sets = seen.where("not is_count").groupBy("doc_id").agg(F.min(F.struct("key", "n")).alias("s")).select("doc_id", "s.key", "s.n")
     reps = materialise(sets.where("n > 0").groupBy("key", "n").agg(F.min("doc_id").alias("rep"), F.count("*").alias("n_copies")), "sets")
 
-    rows = (
-        docs.select("text").mapInArrow(_index(k, lower, num, den, counts), "token long, key long, n long, place long")
-        .groupBy("token", "key", "n").agg(F.min("place").alias("place"))
-    )
-    rows = materialise(rows, "prefixes")
-    shared = rows.groupBy("token").agg(F.count("*").alias("sets")).where("sets > 1").select("token")
-    index = materialise(rows.join(shared, "token", "left_semi"), "index")
-
-    links = spark.createDataFrame([], "a long, b long")
-    tried = spark.createDataFrame([], "a long, b long")
-    for step in range(hub_rounds + 1):
-        labels = components(links) if step else None
-        pairs = _hub_pairs(index, labels, step, num, den) if step < hub_rounds else _remaining_pairs(index, labels, num, den)
-        pairs = materialise(pairs.join(tried, ["a", "b"], "left_anti"), "pairs")
-        found = _linked(docs, pairs, reps, k, lower, num, den, lane_rows)
-        tried, links = tried.unionByName(pairs), materialise(links.unionByName(found), "links")
+    rows = docs.select("text").mapInArrow(_index(k, lower, num, den, counts), "token long, key long, n long, place long").repartition("token").dropDuplicates(["token", "key", "n"])
+    shared = rows.withColumn("sets", F.count("*").over(Window.partitionBy("token"))).where("sets > 1").drop("sets")
+    # prefix shingles that one set alone has can be in no overlap
+    own = Window.partitionBy("key", "n")
+    alone = F.col("n") - F.ceil(F.col("n") * num / den) + 1 - F.count("*").over(own)
+    index = shared.withColumn("m", F.col("n") - alone).withColumn("place", F.row_number().over(own.orderBy("place", "token")) - 1)
+    index = materialise(index.where(F.col("m") * den >= F.col("n") * num), "index")
+    busy = reps.join(index.select("key", "n").distinct(), ["key", "n"]).select(F.col("rep").alias("doc_id"), "key", "n")
+    texts = docs.join(busy, "doc_id").dropDuplicates(["key", "n"]).select("key", "text", "n").mapInArrow(_parts(k, lower), "key long, text string, n long, parts array<int>")
+    texts = materialise(texts, "texts")
+
+    hubs = materialise(_hub_pairs(index, num, den), "hub_pairs")
+    links = materialise(_linked(texts, hubs, k, lower, num, den, lane_rows), "links")
+    rest = _remaining_pairs(index, components(links), num, den).join(hubs, ["a", "b"], "left_anti")
+    links = links.unionByName(materialise(_linked(texts, materialise(rest, "pairs"), k, lower, num, den, lane_rows), "links"))
     by_doc = components(
         links.join(reps.select(F.col("key").alias("a"), F.col("rep").alias("x")), "a").join(reps.select(F.col("key").alias("b"), F.col("rep").alias("y")), "b"), "x", "y"
     ).select(F.col("node").alias("rep"), "label")
@@ -209,27 +216,20 @@ def jaccard_components(docs: DataFrame, k: int = 5, num: int = 80, den: int = 10
     )
 
 
-def _labelled(index: DataFrame, labels: DataFrame | None) -> DataFrame:
-    """Index rows with their component, without tokens whose sets are all in one already."""
-    if labels is None:
-        return index.withColumn("comp", F.col("key"))
-    rows = index.join(labels.select(F.col("node").alias("key"), "label"), "key", "left").withColumn("comp", F.coalesce("label", "key")).drop("label")
-    mixed = rows.groupBy("token").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo != hi").select("token")
-    return rows.join(mixed, "token", "left_semi")
-
-
 def _ordered(pairs: DataFrame) -> DataFrame:
     return pairs.select(F.col("l.key").alias("a"), F.col("r.key").alias("b")).distinct()
 
 
-def _hub_pairs(index: DataFrame, labels: DataFrame | None, step: int, num: int, den: int) -> DataFrame:
-    """Each set of a token against two hubs of it: the shortest set and one by hash."""
-    rows = materialise(_labelled(index, labels), "rows")
-    chance = F.xxhash64("key", F.lit(step))
-    whole = F.struct("n", "key", "place", "comp")
-    hubs = rows.groupBy("token").agg(F.min(whole).alias("h0"), F.min_by(whole, chance).alias("h1"))
+def _hub_pairs(index: DataFrame, num: int, den: int) -> DataFrame:
+    """Each set of a token against two hubs of it: the set with the least of its own, and one by hash.
+
+    In a group of near copies the first is the copy with the fewest edits, which
+    the others resemble more than they resemble each other.
+    """
+    whole = F.struct("n", "key", "place", "m")
+    hubs = index.groupBy("token").agg(F.min_by(whole, F.struct(1 - F.col("m") / F.col("n"), F.xxhash64("key"))).alias("h0"), F.min_by(whole, F.xxhash64("key")).alias("h1"))
     hubs = hubs.select("token", F.explode(F.array_distinct(F.array("h0", "h1"))).alias("h")).select("token", "h.*")
-    return _ordered(hubs.alias("l").join(rows.alias("r"), "token").where((F.col("l.comp") != F.col("r.comp")) & _passes(num, den)))
+    return _ordered(hubs.alias("l").join(index.alias("r"), "token").where((F.col("l.key") != F.col("r.key")) & _passes(num, den)))
 
 
 def _remaining_pairs(index: DataFrame, labels: DataFrame, num: int, den: int) -> DataFrame:
@@ -238,35 +238,31 @@ def _remaining_pairs(index: DataFrame, labels: DataFrame, num: int, den: int) ->
     At each token the rows outside its largest component meet all rows: of two
     rows in different components at least one is outside.
     """
-    rows = materialise(_labelled(index, labels), "rows")
-    largest = rows.groupBy("token", "comp").agg(F.count("*").alias("c")).groupBy("token").agg(F.max(F.struct("c", "comp")).alias("m")).select("token", F.col("m.comp").alias("main"))
-    few = rows.join(largest, "token").where("comp != main")
+    rows = index.join(labels.select(F.col("node").alias("key"), "label"), "key", "left").withColumn("comp", F.coalesce("label", "key")).drop("label")
+    rows = materialise(rows, "rows")
+    main = rows.groupBy("token", "comp").agg(F.count("*").alias("c")).groupBy("token").agg(F.max(F.struct("c", "comp")).alias("m"), F.count("*").alias("comps"))
+    main = main.where("comps > 1").select("token", F.col("m.comp").alias("main"))
+    few = rows.join(main, "token").where("comp != main")
     apart = (F.col("l.comp") != F.col("r.comp")) & ((F.col("r.comp") == F.col("l.main")) | (F.col("l.key") < F.col("r.key")))
     return _ordered(few.alias("l").join(rows.alias("r"), "token").where(apart & _passes(num, den)))
 
 
-def _linked(docs: DataFrame, pairs: DataFrame, reps: DataFrame, k: int, lower: bool, num: int, den: int, lane_rows: int) -> DataFrame:
+def _linked(texts: DataFrame, pairs: DataFrame, k: int, lower: bool, num: int, den: int, lane_rows: int) -> DataFrame:
     """The pairs (hub a, set b) that are similar, decided on whole texts.
 
     The suffix filter bounds the overlap by the smaller count in each range of
     the token universe before any text is paired.  A hub's texts are spread over
     lanes of about ``lane_rows`` rows and streamed past the hub in key order.
     """
-    rep_a, rep_b = (reps.select(F.col("key").alias(x), F.col("rep").alias("doc_" + x), F.col("n").alias("n_" + x)) for x in "ab")
-    named = pairs.join(rep_a, "a").join(rep_b, "b")
-    needed = named.select(F.col("doc_a").alias("doc_id")).unionByName(named.select(F.col("doc_b").alias("doc_id"))).distinct()
-    texts = materialise(docs.join(needed, "doc_id", "left_semi").dropDuplicates(["doc_id"]), "texts")
-    parts = materialise(texts.mapInArrow(_signature(k, lower), "doc_id long, parts array<int>"), "parts")
+    sides = {x: texts.select(F.col("key").alias(x), F.col("n").alias("n_" + x), F.col("parts").alias("parts_" + x)) for x in "ab"}
     bound = F.aggregate(F.zip_with("parts_a", "parts_b", lambda x, y: F.least(x, y)), F.lit(0), lambda t, x: t + x)
-    named = (
-        named.join(parts.select(F.col("doc_id").alias("doc_a"), F.col("parts").alias("parts_a")), "doc_a")
-        .join(parts.select(F.col("doc_id").alias("doc_b"), F.col("parts").alias("parts_b")), "doc_b")
-        .where(bound * (den + num) >= (F.col("n_a") + F.col("n_b")) * num)
-        .select("a", "b", "doc_a", "doc_b")
-    )
+    named = pairs.join(sides["a"], "a").join(sides["b"], "b").where(bound * (den + num) >= (F.col("n_a") + F.col("n_b")) * num).select("a", "b")
+    named = materialise(named, "filtered")
     load = named.groupBy("a").agg(F.ceil(F.count("*") / lane_rows).cast("int").alias("lanes"))
-    named = materialise(named.join(load, "a").withColumn("lane", F.pmod(F.xxhash64("b"), "lanes").cast("int")), "filtered")
-    members = named.join(texts.withColumnRenamed("doc_id", "doc_b"), "doc_b").select("a", "b", F.lit(1).alias("role"), "text", "lane")
-    hubs = named.select("a", "lane", "doc_a").distinct().join(texts.withColumnRenamed("doc_id", "doc_a"), "doc_a").select("a", F.col("a").alias("b"), F.lit(0).alias("role"), "text", "lane")
+    named = named.join(load, "a").withColumn("lane", F.pmod(F.xxhash64("b"), "lanes").cast("int"))
+    text = texts.select("key", "text")
+    members = named.join(text.withColumnRenamed("key", "b"), "b").select("a", "b", F.lit(1).alias("role"), "text", "lane")
+    lanes = load.select("a", F.explode(F.sequence(F.lit(0), F.col("lanes") - 1)).alias("lane"))
+    hubs = lanes.join(text.withColumnRenamed("key", "a"), "a").select("a", F.col("a").alias("b"), F.lit(0).alias("role"), "text", "lane")
     rows = hubs.unionByName(members).repartition("a", "lane").sortWithinPartitions("a", "lane", "role", "b")
     return rows.select("a", "b", "role", "text").mapInArrow(_verify(k, lower, num, den), "a long, b long")
