@@ -9,7 +9,7 @@ memory and only one number per round reaches the driver.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from refweft.llm.store import materialise
@@ -33,10 +33,9 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 6
             .select("node", F.col("label").alias("old"), F.least("label", "near").alias("label"))
         )
         jump = state.select(F.col("node").alias("label"), F.col("label").alias("root"))
-        new = materialise(
-            hop.join(jump, "label", "left").select("node", "old", F.least("label", "root").alias("label")), "labels"
-        )
-        state = new.select("node", "label")
-        if not new.where("label != old").limit(1).count():
+        new = hop.join(jump, "label", "left").select("node", "old", F.least("label", "root").alias("label"))
+        seen = Observation()
+        state = materialise(new.observe(seen, F.count_if(F.col("label") != F.col("old")).alias("changed")), "labels").select("node", "label")
+        if not seen.get["changed"]:
             return state
     raise RuntimeError(f"components: no fixed point in {max_rounds} rounds")
