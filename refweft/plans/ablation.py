@@ -1,0 +1,32 @@
+"""The grid of evidence levels and modes."""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+from pyspark.sql.window import Window
+
+from refweft.config import MODES, ReconConfig
+from refweft.operators.metrics import accuracy, gap_reduction
+from refweft.plans.reconcile import reconcile
+from refweft.sources.worlds import ReferenceSet
+
+
+def run_grid(refs: ReferenceSet, base: ReconConfig = ReconConfig(), levels: tuple[int, ...] = (1, 2, 3, 4), modes: tuple[str, ...] = tuple(MODES), constraints: tuple[tuple[str, ...], ...] = ((),), cls: str = "Person") -> DataFrame:
+    """evidence, mode, constrained, partitions, entities, precision, recall and gap reductions.
+
+    ``along_evidence`` compares a cell with the first level of its mode,
+    ``along_mode`` with the traditional mode of its level.
+    """
+    out = None
+    for rules in constraints:
+        for mode in modes:
+            for level in levels:
+                found = reconcile(refs, base.with_(evidence=level, mode=mode, constraints=rules))
+                cell = accuracy(found.clusters.where(F.col("cls") == cls), refs.gold.where(F.col("cls") == cls), ("cls",))
+                cell = cell.select(F.lit(level).alias("evidence"), F.lit(mode).alias("mode"), F.lit(bool(rules)).alias("constrained"), "partitions", "entities", "precision", "recall")
+                out = cell if out is None else out.unionByName(cell)
+    p = F.col("partitions")
+    start = F.min_by("partitions", "evidence").over(Window.partitionBy("mode", "constrained"))
+    plain = F.max(F.when(F.col("mode") == "traditional", p)).over(Window.partitionBy("evidence", "constrained"))
+    return out.withColumn("along_evidence", gap_reduction(start, p, F.col("entities"))).withColumn("along_mode", gap_reduction(plain, p, F.col("entities")))
