@@ -200,7 +200,8 @@ def jaccard_components(docs: DataFrame, k: int = 5, num: int = 80, den: int = 10
     index = shared.withColumn("m", F.col("n") - alone).withColumn("place", F.row_number().over(own.orderBy("place", "token")) - 1)
     index = materialise(index.where(F.col("m") * den >= F.col("n") * num), "index")
     busy = reps.join(index.select("key", "n").distinct(), ["key", "n"]).select(F.col("rep").alias("doc_id"), "key", "n")
-    texts = docs.join(busy, "doc_id").dropDuplicates(["key", "n"]).select("key", "text", "n").mapInArrow(_parts(k, lower), "key long, text string, n long, parts array<int>")
+    # what grows with the corpus is not broadcast, so texts meet ids by a merge join at every size
+    texts = docs.join(busy.hint("merge"), "doc_id").dropDuplicates(["doc_id", "key", "n"]).select("key", "text", "n").mapInArrow(_parts(k, lower), "key long, text string, n long, parts array<int>")
     texts = materialise(texts, "texts")
 
     hubs = materialise(_hub_pairs(index, num, den), "hub_pairs")
@@ -261,7 +262,7 @@ def _linked(texts: DataFrame, pairs: DataFrame, k: int, lower: bool, num: int, d
     load = named.groupBy("a").agg(F.ceil(F.count("*") / lane_rows).cast("int").alias("lanes"))
     named = named.join(load, "a").withColumn("lane", F.pmod(F.xxhash64("b"), "lanes").cast("int"))
     text = texts.select("key", "text")
-    members = named.join(text.withColumnRenamed("key", "b"), "b").select("a", "b", F.lit(1).alias("role"), "text", "lane")
+    members = named.hint("merge").join(text.withColumnRenamed("key", "b"), "b").select("a", "b", F.lit(1).alias("role"), "text", "lane")
     lanes = load.select("a", F.explode(F.sequence(F.lit(0), F.col("lanes") - 1)).alias("lane"))
     hubs = lanes.join(text.withColumnRenamed("key", "a"), "a").select("a", F.col("a").alias("b"), F.lit(0).alias("role"), "text", "lane")
     rows = hubs.unionByName(members).repartition("a", "lane").sortWithinPartitions("a", "lane", "role", "b")
