@@ -13,9 +13,10 @@ from __future__ import annotations
 
 import mmap
 import os
-import re
 import shutil
+import sys
 import tempfile
+import types
 import zlib
 from collections.abc import Iterator
 
@@ -27,41 +28,125 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from refweft.llm.store import local_path, materialise, new_dir, open_shared, publish
+from refweft.llm.words import Slice, slices, span_hashes
 
 MAGIC = 0x31_58_44_49_4B_4F_54  # "TOKIDX1"
-_CUT = re.compile(r"(?<=\S) (?=\S)")
+_ASCII_SPACE = np.zeros(256, dtype=bool)
+_ASCII_SPACE[[*range(9, 14), *range(28, 33)]] = True
+_ALNUM = np.zeros(256, dtype=bool)
+_ALNUM[[*range(48, 58), *range(65, 91), *range(97, 123)]] = True
+_MARK = np.zeros(256, dtype=bool)
+_MARK[33:127] = True
+_MARK &= ~_ALNUM
+
+
+def _spaces(data: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Per byte of UTF-8: whether a white-space character ends there, and whether one starts there."""
+    ends = _ASCII_SPACE[data]
+    starts = ends.copy()
+    if len(data) > 2 and np.isin(data, (0xC2, 0xE1, 0xE2, 0xE3)).any():
+        a, b, c = data[:-2], data[1:-1], data[2:]
+        two = (data[:-1] == 0xC2) & ((data[1:] == 0x85) | (data[1:] == 0xA0))
+        three = (
+            ((a == 0xE1) & (b == 0x9A) & (c == 0x80))
+            | ((a == 0xE2) & (b == 0x80) & (((c >= 0x80) & (c <= 0x8A)) | (c == 0xA8) | (c == 0xA9) | (c == 0xAF)))
+            | ((a == 0xE2) & (b == 0x81) & (c == 0x9F))
+            | ((a == 0xE3) & (b == 0x80) & (c == 0x80))
+        )
+        ends[1:] |= two
+        starts[:-1] |= two
+        ends[2:] |= three
+        starts[:-2] |= three
+    return ends, starts
 
 
 class PieceEncoder:
     """Encodes texts through the tokenizers library, each distinct piece once.
 
-    A byte-level BPE never merges across the start of a word that follows one
-    space, so a text may be cut at every single space between two non-space
-    characters; the space belongs to the piece after it.  Known pieces come
-    from a cache of at most ``limit`` entries, emptied when full.
+    A byte-level BPE never merges across the bounds of its pre-tokens.  So a text
+    may be cut before a single space between two non-space characters, around a
+    single line end between two such, and between an ASCII letter or digit and a
+    mark after it.  Pieces are told apart by
+    a 64-bit hash that includes their length.  Known ones are kept in flat arrays
+    of about 20 bytes a piece; at ``limit`` pieces the table starts anew.
     """
 
-    def __init__(self, path: str, dtype: np.dtype, limit: int = 200_000):
+    def __init__(self, path: str, dtype: np.dtype, limit: int = 3_000_000):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True  # their strings in a text are ordinary text
-        self.dtype, self.limit, self.known = dtype, limit, {}
-
-    def __call__(self, texts: list[str]) -> list[bytes]:
-        """The ids of each text as bytes of ``dtype``."""
-        split = []
-        for t in texts:
-            first, *rest = _CUT.split(t)
-            split.append([first, *(" " + x for x in rest)])
-        unknown = list({x for pieces in split for x in pieces} - self.known.keys())
-        if len(self.known) + len(unknown) > self.limit:
-            self.known = {}
-            unknown = list({x for pieces in split for x in pieces})
-        for piece, e in zip(unknown, self.tokenizer.encode_batch(unknown, add_special_tokens=False), strict=True):
-            self.known[piece] = np.array(e.ids, dtype=self.dtype).tobytes()
-        known = self.known
-        return [b"".join([known[x] for x in pieces]) for pieces in split]
+        self.dtype, self.limit = dtype, limit
+        self._clear()
+
+    def _clear(self) -> None:
+        self.keys = np.zeros(0, dtype=np.uint64)
+        self.at = np.zeros(0, dtype=np.int64)
+        self.n = np.zeros(0, dtype=np.int32)
+        self.size = 0
+        self.flat = np.zeros(0, dtype=self.dtype)
+
+    def _learn(self, keys: np.ndarray, pieces: list[str]) -> None:
+        ids: list[list[int]] = []
+        for i in range(0, len(pieces), 5000):
+            ids += [e.ids for e in self.tokenizer.encode_batch_fast(pieces[i : i + 5000], add_special_tokens=False)]
+        n = np.array([len(x) for x in ids], dtype=np.int32)
+        flat = np.array([y for x in ids for y in x], dtype=self.dtype)
+        at = self.size + np.cumsum(n) - n
+        where = np.searchsorted(self.keys, keys)
+        self.keys, self.at, self.n = np.insert(self.keys, where, keys), np.insert(self.at, where, at), np.insert(self.n, where, n)
+        self.flat = np.concatenate((self.flat, flat))
+        self.size += len(flat)
+
+    def __call__(self, s: Slice, end_id: int | None = None) -> tuple[np.ndarray, np.ndarray]:
+        """The ids of a slice's texts one after the other (each closed by ``end_id``), and how many each has."""
+        data, bounds = s.data, s.bounds
+        extra = 0 if end_id is None else 1
+        ends, starts = _spaces(data)
+        cut = np.zeros(len(data), dtype=bool)
+        cut[1:-1] = (data[1:-1] == 32) & ~ends[:-2] & ~starts[2:]
+        head = bounds[:-1][np.diff(bounds) > 0]
+        edge = np.zeros(len(data) + 1, dtype=bool)
+        edge[bounds] = True
+        cut &= ~(edge[:-1] | edge[1:])  # a space at either end of a text stays with its neighbour
+        cut[1:] |= _ALNUM[data[:-1]] & _MARK[data[1:]]
+        line = np.zeros(len(data) + 1, dtype=bool)
+        line[1:-2] = (data[1:-1] == 10) & ~ends[:-2] & ~starts[2:]
+        line[:-1] &= ~(edge[:-1] | edge[1:])
+        cut |= line[:-1]
+        cut[1:] |= line[:-2]
+        cut[head] = True
+        a = np.flatnonzero(cut)
+        b = np.append(a[1:], len(data)) if len(a) else a
+        keys = span_hashes(data, a, b)
+        place = np.minimum(np.searchsorted(self.keys, keys), max(len(self.keys) - 1, 0))
+        new = np.flatnonzero(self.keys[place] != keys) if len(self.keys) else np.arange(len(keys))
+        if len(new):
+            fresh, first = np.unique(keys[new], return_index=True)
+            at = new[first]
+            if len(self.keys) + len(fresh) > self.limit:
+                self._clear()
+                fresh, at = np.unique(keys, return_index=True)
+            self._learn(fresh, [data[i:j].tobytes().decode() for i, j in zip(a[at], b[at], strict=True)])
+            place = np.searchsorted(self.keys, keys)
+        n = self.n[place].astype(np.int64) if len(keys) else np.zeros(0, dtype=np.int64)
+        before = np.concatenate(([0], np.cumsum(n)))
+        lengths = np.diff(before[np.searchsorted(a, bounds)])
+        source = np.repeat(self.at[place] - before[:-1], n) + np.arange(before[-1]) if len(keys) else np.zeros(0, dtype=np.int64)
+        out = np.full(int(before[-1]) + extra * s.n, end_id or 0, dtype=self.dtype)
+        out[np.arange(before[-1]) + extra * np.repeat(np.arange(s.n), lengths)] = self.flat[source]
+        return out, lengths + extra
+
+
+def _encoder(path: str, dtype: np.dtype) -> PieceEncoder:
+    """One encoder for all tasks of a worker process, so that what it has learnt serves the next task."""
+    home = sys.modules.setdefault("_refweft_encoders", types.ModuleType("_refweft_encoders"))
+    key = (path, dtype.str)
+    found = home.__dict__.get(key)
+    if found is None:
+        home.__dict__.clear()
+        found = home.__dict__[key] = PieceEncoder(path, dtype)
+    return found
 
 
 def _id_type(width: int) -> np.dtype:
@@ -71,19 +156,16 @@ def _id_type(width: int) -> np.dtype:
 def _write(tokenizer: str, folder: str, width: int, end_id: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shard = TaskContext.get().partitionId()
-        encode, end = PieceEncoder(tokenizer, _id_type(width)), np.array([end_id], dtype=_id_type(width)).tobytes()
+        encode = _encoder(tokenizer, _id_type(width))
         ids, nulls, lengths = [], [], []
         with tempfile.TemporaryFile() as spool:  # freed with the task, even if it is lost
             for batch in batches:
-                for i in range(0, batch.num_rows, 256):
-                    part = batch.slice(i, 256)
-                    done = encode(part.column(1).fill_null("").to_pylist())
-                    for x in done:
-                        spool.write(x)
-                        spool.write(end)
-                    lengths.append(np.array([len(x) // width + 1 for x in done], dtype=np.int64))
-                    nulls.append(part.column(0).is_null().to_numpy(zero_copy_only=False).astype(np.uint8))
-                    ids.append(part.column(0).fill_null(0).to_numpy(zero_copy_only=False))
+                for s in slices(batch.column(1)):
+                    flat, n = encode(s, end_id)
+                    spool.write(flat.tobytes())
+                    lengths.append(n)
+                nulls.append(batch.column(0).is_null().to_numpy(zero_copy_only=False).astype(np.uint8))
+                ids.append(batch.column(0).fill_null(0).to_numpy(zero_copy_only=False))
             if not ids:
                 return
             n_docs, offsets = sum(map(len, ids)), np.concatenate(([0], np.cumsum(np.concatenate(lengths))))

@@ -103,6 +103,15 @@ class Slice:
             return mix64((total[self.ends] - total[self.starts]) * down[self.starts])
 
 
+def span_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, seed: int = 1) -> np.ndarray:
+    """Hash of each byte span, its length included."""
+    up, down = _BYTE_POWERS[seed].to(len(data) + 1)
+    with np.errstate(over="ignore"):
+        total = np.zeros(len(data) + 1, dtype=np.uint64)
+        np.cumsum(_BYTES[seed][data] * up[: len(data)], out=total[1:])
+        return mix64((total[ends] - total[starts]) * down[starts] + mix64((ends - starts).astype(np.uint64)))
+
+
 def gram_hashes(words: np.ndarray, k: int, seed: int = 1) -> np.ndarray:
     """Hash of each run of ``k`` consecutive word hashes, len(words) - k + 1 of them.
 
