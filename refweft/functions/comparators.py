@@ -13,7 +13,7 @@ from refweft.config import ONE
 
 
 def ratio(num: Column, den: Column) -> Column:
-    return F.floor(num * ONE / den).cast("long")
+    return F.floor(num.cast("long") * ONE / den).cast("long")
 
 
 def edit_ratio(a: Column, b: Column) -> Column:
@@ -134,9 +134,15 @@ def cmp_location(a: Column, b: Column) -> Column:
 
 
 def shingles(text: Column, k: int = 5) -> Column:
-    """Distinct k-word shingles of lower-case text."""
+    """Distinct k-word shingles of lower-case text; a shorter text is one shingle.
+
+    k shifted copies of the word array are zipped, so the text is split k times,
+    not once for every shingle.
+    """
     w = F.split(F.lower(text), " ")
-    return F.array_distinct(F.transform(F.sequence(F.lit(1), F.greatest(F.size(w) - (k - 1), F.lit(1))), lambda i: F.array_join(F.slice(w, i, k), " ")))
+    n = F.greatest(F.size(w) - (k - 1), F.lit(1))
+    shifted = F.arrays_zip(*[F.slice(w, i + 1, n).alias(f"w{i}") for i in range(k)])
+    return F.array_distinct(F.transform(shifted, lambda x: F.concat_ws(" ", *[x[f"w{i}"] for i in range(k)])))
 
 
 def cmp_shingle(a: Column, b: Column) -> Column:

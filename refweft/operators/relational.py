@@ -76,12 +76,9 @@ def shingle_pairs(docs: DataFrame, k: int = 5, most: int = 50, threshold: int =
 
 def quoted_passages(docs: DataFrame, passages: DataFrame, k: int = 8) -> DataFrame:
     """Documents that quote a passage whole: they meet on its first k words, then the text decides."""
-    def words(c: str) -> Column:
-        return F.split(F.lower(c), r"\s+")
-
-    p = passages.select("item_id", F.col("text").alias("passage"), F.array_join(F.slice(words("text"), 1, k), " ").alias("g"))
-    w = docs.select("doc_id", "text", words("text").alias("w"))
-    rows = w.select("doc_id", "text", F.explode(F.array_distinct(F.transform(F.sequence(F.lit(1), F.greatest(F.size("w") - (k - 1), F.lit(1))), lambda i: F.array_join(F.slice("w", i, k), " ")))).alias("g"))
+    w = F.split(F.lower("text"), " ")
+    p = passages.select("item_id", F.col("text").alias("passage"), F.array_join(F.slice(w, 1, k), " ").alias("g"))
+    rows = docs.select("doc_id", "text", F.explode(C.shingles(F.col("text"), k)).alias("g"))
     hit = rows.join(p, "g").where(F.contains(F.lower("text"), F.lower("passage")))
     return hit.select("doc_id", "item_id").distinct()
 
