@@ -109,15 +109,30 @@ def _alias_members(refs: ReferenceSet, nodes: DataFrame, cfg: ReconConfig) -> Da
     return materialise(rows.select("cls", "ds", "lo", "hi", "x1", F.least("p", "q").alias("a"), F.greatest("p", "q").alias("b")), "names")
 
 
-def reconcile(refs: ReferenceSet, cfg: ReconConfig = ReconConfig(), user_rules: DataFrame | None = None) -> Reconciliation:
-    """Run the procedure under ``cfg``; raises if ``max_rounds`` do not reach the fixed point."""
+def prepare(refs: ReferenceSet, cfg: ReconConfig) -> tuple[ReferenceSet, DataFrame | None]:
+    """References after the key premerge, materialised, and the folded pairs."""
+    if not cfg.premerge:
+        return refs, None
+    small, folded = premerged(refs, cfg)
+    return replace(small, **{x: materialise(getattr(small, x), x) for x in ("persons", "venues", "authored", "published", "contacts")}), folded
+
+
+def reconcile(
+    refs: ReferenceSet,
+    cfg: ReconConfig = ReconConfig(),
+    user_rules: DataFrame | None = None,
+    prepared: tuple[ReferenceSet, DataFrame | None] | None = None,
+    graph: tuple[DataFrame, DataFrame, DataFrame] | None = None,
+) -> Reconciliation:
+    """Run the procedure under ``cfg``; raises if ``max_rounds`` do not reach the fixed point.
+
+    Runs that differ in mode or parameters only may share what ``prepare`` and
+    ``build`` gave for the same references, evidence and rules.
+    """
     spark = refs.persons.sparkSession
     whole = refs
-    folded = None
-    if cfg.premerge:
-        refs, folded = premerged(refs, cfg)
-        refs = replace(refs, **{x: materialise(getattr(refs, x), x) for x in ("persons", "venues", "authored", "published", "contacts")})
-    first, edges, rules = build(refs, cfg, user_rules)
+    refs, folded = prepared or prepare(refs, cfg)
+    first, edges, rules = graph or build(refs, cfg, user_rules)
     members = _alias_members(refs, first, cfg)
     degrees = G.contact_lists(refs, cfg).groupBy("person").agg(F.count("*").alias("n")) if cfg.wb_shape == "relative" else None
     nodes, active = P.write_state(P.initial_state(first, rules, cfg, degrees))
