@@ -74,13 +74,16 @@ def written_name(given: Column, family: Column, variant: Column) -> Column:
     )
 
 
-def article_base(spark: SparkSession, sf_dir: str, step: int = 10) -> DataFrame:
-    """One row per article reference: ok, ln, ref_id, ds, order date and the buyer's nation."""
-    lines = load(spark, sf_dir, "lineitem").where(F.col("l_orderkey") % step == 0).select(F.col("l_orderkey").alias("ok"), F.col("l_linenumber").alias("ln")).distinct()
+def article_base(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One row per article reference: ok, ln, ref_id, ds, order date and the buyer's nation.
+
+    All orders take part; the order key only deals them to data sets.
+    """
+    lines = load(spark, sf_dir, "lineitem").select(F.col("l_orderkey").alias("ok"), F.col("l_linenumber").alias("ln")).distinct()
     orders = load(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("ok"), F.col("o_custkey").alias("ck"), F.year("o_orderdate").alias("oyear"))
     buyers = load(spark, sf_dir, "customer").select(F.col("c_custkey").alias("ck"), F.col("c_nationkey").alias("nk"))
     rows = lines.join(orders, "ok").join(buyers, "ck")
-    return rows.withColumn("ref_id", F.col("ok") * 8 + F.col("ln")).withColumn("ds", pick(SLICES, _div(F.col("ok"), 10 if step == 10 else 100) % 4))
+    return rows.withColumn("ref_id", F.col("ok") * 8 + F.col("ln")).withColumn("ds", pick(SLICES, _div(F.col("ok"), 10) % 4))
 
 
 def _titles(base: DataFrame, with_year: bool) -> DataFrame:
@@ -127,7 +130,7 @@ def mail_persons(spark: SparkSession, sf_dir: str) -> DataFrame:
     events = load(spark, sf_dir, "events")
     users = events.agg(F.countDistinct("user_id")).first()[0]
     e = F.col("event_id")
-    rows = events.where(e % 10 == 0).withColumn("ds", pick(SLICES, _div(e, 40) % 4))
+    rows = events.withColumn("ds", pick(SLICES, _div(e, 40) % 4))
     owner = (F.col("ds") == "D") & (F.col("user_id") != 0) & (_div(e, 160) % 2 == 0)
     recipient = F.when(owner, F.lit(0)).otherwise((F.col("user_id") + 1 + _div(e, 10) % 3) % users).cast("long")
     rows = rows.select("ds", "event_id", "ts", F.posexplode(F.array("user_id", recipient)).alias("side", "ent"))
@@ -163,15 +166,15 @@ def _assemble(authors: DataFrame, mail: DataFrame | None, articles: DataFrame, v
 
 
 def personal_world(spark: SparkSession, sf_dir: str) -> ReferenceSet:
-    """Articles, authors and venues of a tenth of the orders, and the persons of a tenth of the events."""
+    """Articles, authors and venues of all orders, and the persons of all events."""
     base = article_base(spark, sf_dir)
     n = load(spark, sf_dir, "customer").count()
     return _assemble(article_persons(base, n), mail_persons(spark, sf_dir), _titles(base, True), _venues(spark, sf_dir, base, False))
 
 
 def citation_world(spark: SparkSession, sf_dir: str) -> ReferenceSet:
-    """Citations of a hundredth of the orders: no e-mail, no article year, some wrong venues; one data set."""
-    base = article_base(spark, sf_dir, 100).withColumn("ds", F.lit("A"))
+    """Citations of all orders: no e-mail, no article year, some wrong venues; one data set."""
+    base = article_base(spark, sf_dir).withColumn("ds", F.lit("A"))
     n = load(spark, sf_dir, "customer").count()
     articles, venues, authors = _titles(base, False), _venues(spark, sf_dir, base, True), article_persons(base, n)
     return _assemble(*(x.withColumn("ds", F.lit("cite")) if x is not None else None for x in (authors, None, articles, venues)))
