@@ -162,12 +162,12 @@ def _parts(k: int, lower: bool):
 def _passes(num: int, den: int) -> Column:
     """Length and positional filter of two index rows l and r that share a token.
 
-    ``m`` is the set's size without shingles that no other set indexes or holds
-    back, ``place`` the rank among its shared ones: what precedes the common
-    token shares at most the lesser rank, what follows the lesser remainder.
+    ``place`` is the token's rank in its whole set in the common rare-first order:
+    what precedes the common token shares at most the lesser rank, what follows
+    the lesser remainder of the full sizes.
     """
     small, large = F.least("l.n", "r.n"), F.greatest("l.n", "r.n")
-    best = F.least("l.place", "r.place") + F.least(F.col("l.m") - F.col("l.place"), F.col("r.m") - F.col("r.place"))
+    best = F.least("l.place", "r.place") + F.least(F.col("l.n") - F.col("l.place"), F.col("r.n") - F.col("r.place"))
     return (small * den >= large * num) & (best * (den + num) >= (F.col("l.n") + F.col("r.n")) * num)
 
 
@@ -194,11 +194,9 @@ def jaccard_components(docs: DataFrame, k: int = 5, num: int = 80, den: int = 10
 
     rows = docs.select("text").mapInArrow(_index(k, lower, num, den, counts), "token long, key long, n long, place long").repartition("token").dropDuplicates(["token", "key", "n"])
     shared = rows.withColumn("sets", F.count("*").over(Window.partitionBy("token"))).where("sets > 1").drop("sets")
-    # prefix shingles that one set alone has can be in no overlap
-    own = Window.partitionBy("key", "n")
-    alone = F.col("n") - F.ceil(F.col("n") * num / den) + 1 - F.count("*").over(own)
-    index = shared.withColumn("m", F.col("n") - alone).withColumn("place", F.row_number().over(own.orderBy("place", "token")) - 1)
-    index = materialise(index.where(F.col("m") * den >= F.col("n") * num), "index")
+    # how many prefix shingles no other set indexes: one may still lie in another set past its prefix, so this only chooses hubs
+    alone = F.col("n") - F.ceil(F.col("n") * num / den) + 1 - F.count("*").over(Window.partitionBy("key", "n"))
+    index = materialise(shared.withColumn("alone", alone), "index")
     busy = reps.join(index.select("key", "n").distinct(), ["key", "n"]).select(F.col("rep").alias("doc_id"), "key", "n")
     # what grows with the corpus is not broadcast, so texts meet ids by a merge join at every size
     texts = docs.join(busy.hint("merge"), "doc_id").dropDuplicates(["doc_id", "key", "n"]).select("key", "text", "n").mapInArrow(_parts(k, lower), "key long, text string, n long, parts array<int>")
@@ -227,8 +225,8 @@ def _hub_pairs(index: DataFrame, num: int, den: int) -> DataFrame:
     In a group of near copies the first is the copy with the fewest edits, which
     the others resemble more than they resemble each other.
     """
-    whole = F.struct("n", "key", "place", "m")
-    hubs = index.groupBy("token").agg(F.min_by(whole, F.struct(1 - F.col("m") / F.col("n"), F.xxhash64("key"))).alias("h0"), F.min_by(whole, F.xxhash64("key")).alias("h1"))
+    whole = F.struct("n", "key", "place")
+    hubs = index.groupBy("token").agg(F.min_by(whole, F.struct(F.col("alone") / F.col("n"), F.xxhash64("key"))).alias("h0"), F.min_by(whole, F.xxhash64("key")).alias("h1"))
     hubs = hubs.select("token", F.explode(F.array_distinct(F.array("h0", "h1"))).alias("h")).select("token", "h.*")
     return _ordered(hubs.alias("l").join(index.alias("r"), "token").where((F.col("l.key") != F.col("r.key")) & _passes(num, den)))
 
