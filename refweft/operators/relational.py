@@ -57,19 +57,21 @@ def exact_copies(docs: DataFrame) -> DataFrame:
     return docs.groupBy(F.md5("text").alias("digest")).agg(F.count("*").alias("copies"), F.min("doc_id").alias("first_id"))
 
 
-def shingle_pairs(docs: DataFrame, k: int = 5, most: int = 50, threshold: int = 500_000) -> DataFrame:
-    """Pairs of distinct texts whose k-word shingle sets reach the threshold.
+def shingle_pairs(docs: DataFrame, k: int = 5, threshold: int = 500_000) -> DataFrame:
+    """Pairs of distinct texts whose k-word shingle sets score above the threshold.
 
-    Pairs arise from shared shingles that fewer than ``most`` texts have, an
-    inverted index with a frequency limit; overlap counts come from all shared
-    shingles of a candidate pair.
+    Each set offers its rarest shingles, as many as leave too few others for a
+    score above the threshold; two such sets share one they offer, however many
+    texts have it.  Overlap counts come from all shingles of a candidate pair.
     """
     texts = docs.where("text is not null").groupBy("text").agg(F.min("doc_id").alias("id"))
     sets = texts.select("id", C.shingles(F.col("text"), k).alias("s"))
-    rows = sets.select("id", F.explode("s").alias("g"))
-    n = rows.groupBy("g").agg(F.count("*").alias("n")).where((F.col("n") > 1) & (F.col("n") < most)).select("g")
-    few = rows.join(n, "g").select("g", "id")
-    pairs = few.select("g", F.col("id").alias("lo")).join(few.select("g", F.col("id").alias("hi")), "g").where("lo < hi").select("lo", "hi").distinct()
+    rows = sets.select("id", F.size("s").cast("long").alias("n"), F.explode("s").alias("g"))
+    often = rows.groupBy("g").agg(F.count("*").alias("often"))
+    rank = F.row_number().over(Window.partitionBy("id").orderBy("often", "g"))
+    few = rows.join(often, "g").withColumn("rank", rank).where((F.col("rank") <= F.col("n") - F.ceil(F.col("n") * threshold / 1_000_000) + 1) & (F.col("often") > 1)).select("g", "id", "n")
+    near = F.least("n_lo", "n_hi") * 1_000_000 >= F.greatest("n_lo", "n_hi") * threshold
+    pairs = few.select("g", F.col("id").alias("lo"), F.col("n").alias("n_lo")).join(few.select("g", F.col("id").alias("hi"), F.col("n").alias("n_hi")), "g").where((F.col("lo") < F.col("hi")) & near).select("lo", "hi").distinct()
     x, y = (sets.select(F.col("id").alias(c), F.col("s").alias("s_" + c)) for c in ("lo", "hi"))
     return pairs.join(x, "lo").join(y, "hi").withColumn("sim", C.cmp_shingle(F.col("s_lo"), F.col("s_hi"))).where(F.col("sim") > threshold).select("lo", "hi", "sim")
 

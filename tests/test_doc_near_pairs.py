@@ -1,0 +1,21 @@
+"""Near copies of documents are found however many texts share their shingles."""
+
+import itertools
+
+from refweft.operators.relational import shingle_pairs
+
+
+def test_large_groups_of_near_copies_equal_brute_force(spark):
+    common = [f"c{i}" for i in range(20)]
+    texts = [" ".join([*common, *(f"u{d}x{i}" for i in range(d % 9))]) + f" e{d}" for d in range(60)]
+    texts += [" ".join(f"s{d // 2}x{i}" for i in range(12 + 4 * (d % 2))) for d in range(6)] + ["a", "a b", "a b c d e"]
+
+    def shingles(t):
+        w = t.split(" ")
+        return {tuple(w[i : i + 5]) for i in range(max(len(w) - 4, 1))}
+
+    sets = [shingles(t) for t in texts]
+    want = {(a, b): sim for a, b in itertools.combinations(range(len(sets)), 2) if (sim := len(sets[a] & sets[b]) * 1_000_000 // len(sets[a] | sets[b])) > 500_000}
+    assert len(want) > 1_000
+    got = shingle_pairs(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()
+    assert {(r.lo, r.hi): r.sim for r in got} == want and len(got) == len(want)
