@@ -85,7 +85,7 @@ class ReconConfig:
     require_atomic: bool = True
     alias_classes: tuple[str, ...] = ("Venue",)
     premerge: bool = True
-    max_contacts: int = 5_000  # widest contact list that gives weak evidence; wider ones are counted in the statistics
+    max_contacts: int = 5_000  # contacts of one person that meet pairs under one join key; wider lists are dealt to several
     max_rounds: int = 40
     checkpoint_every: int = 3
     score_overrides: tuple[tuple[str, Callable], ...] = field(default=(), compare=False)

@@ -161,10 +161,20 @@ def atomic_nodes(refs: ReferenceSet, cfg: ReconConfig) -> DataFrame:
 
 
 def contact_lists(refs: ReferenceSet, cfg: ReconConfig) -> DataFrame:
-    """(person, contact), distinct, of lists no wider than ``cfg.max_contacts``."""
-    c = refs.contacts.distinct()
-    wide = c.groupBy("person").agg(F.count("*").alias("n")).where(F.col("n") > cfg.max_contacts).select("person")
-    return c.join(wide, "person", "left_anti")
+    """(person, contact), distinct, of any width."""
+    return refs.contacts.distinct()
+
+
+def spread(pairs: DataFrame, side: str, lists: DataFrame, width: int) -> DataFrame:
+    """Pairs with the ``target`` of each row (``side``, target) of their own list.
+
+    A list wider than ``width`` meets its pairs in slices of about that width, so
+    that no join key holds a whole wide list; every row counts.
+    """
+    slices = lists.groupBy(side).agg(F.ceil(F.count("*") / width).cast("int").alias("slices"))
+    rows = lists.join(slices, side).withColumn("slice", F.pmod(F.xxhash64("target"), "slices").cast("int")).drop("slices")
+    dealt = pairs.join(slices, side).withColumn("slice", F.explode(F.sequence(F.lit(0), F.col("slices") - 1))).drop("slices")
+    return dealt.join(rows, [side, "slice"]).drop("slice")
 
 
 def association_edges(refs: ReferenceSet, nodes: DataFrame, cfg: ReconConfig) -> DataFrame:
@@ -181,9 +191,13 @@ def association_edges(refs: ReferenceSet, nodes: DataFrame, cfg: ReconConfig) ->
     def linked(cls: str, assoc: DataFrame, own: str, target: str, target_cls: str) -> DataFrame:
         """Pairs of ``cls`` with the existing or identical pairs of their targets."""
         p = pair.where(F.col("cls") == cls).select("lo", "hi")
-        x = assoc.select(F.col(own).alias("lo"), F.col(target).alias("u"))
-        y = assoc.select(F.col(own).alias("hi"), F.col(target).alias("v"))
-        rows = p.join(x, "lo").join(y, "hi").select("lo", "hi", F.least("u", "v").alias("t_lo"), F.greatest("u", "v").alias("t_hi")).distinct()
+        x = assoc.select(F.col(own).alias("lo"), F.col(target).alias("target"))
+        y = assoc.select(F.col(own).alias("hi"), F.col(target).alias("target"))
+        if cls == "Person":
+            met = spread(spread(p, "lo", x, cfg.max_contacts).withColumnRenamed("target", "u"), "hi", y, cfg.max_contacts).withColumnRenamed("target", "v")
+        else:
+            met = p.join(x.withColumnRenamed("target", "u"), "lo").join(y.withColumnRenamed("target", "v"), "hi")
+        rows = met.select("lo", "hi", F.least("u", "v").alias("t_lo"), F.greatest("u", "v").alias("t_hi")).distinct()
         known = pair.where(F.col("cls") == target_cls).select(F.col("lo").alias("t_lo"), F.col("hi").alias("t_hi"))
         return rows.where("t_lo != t_hi").join(known, ["t_lo", "t_hi"]).select("lo", "hi", "t_lo", "t_hi").unionByName(rows.where("t_lo = t_hi"))
 
