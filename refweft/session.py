@@ -10,7 +10,12 @@ from pyspark.sql import Column, DataFrame, Observation, SparkSession
 
 
 def shared_root(spark: SparkSession) -> str:
-    """``spark.checkpoint.dir``; a temporary folder only where it is unset in local mode, as in tests."""
+    """The folder in ``spark.checkpoint.dir``.
+
+    Only a session in local mode that has none (tests, notebooks) gets a
+    temporary folder of this machine; a cluster without the setting is refused,
+    since executors could not see each other's files.
+    """
     root = spark.conf.get("spark.checkpoint.dir", None)
     if root:
         return root.rstrip("/")
@@ -19,11 +24,23 @@ def shared_root(spark: SparkSession) -> str:
     return "file://" + os.path.join(tempfile.gettempdir(), "refweft_shared")
 
 
+def new_dir(spark: SparkSession, tag: str) -> str:
+    """A path of its own below the shared folder; nothing is created yet."""
+    return f"{shared_root(spark)}/refweft/{tag}-{uuid.uuid4().hex}"
+
+
 def materialise(df: DataFrame, tag: str) -> DataFrame:
-    """Write ``df`` to the shared folder and read it back: a checkpoint that is columnar and survives lost executors."""
-    path = f"{shared_root(df.sparkSession)}/refweft/{tag}-{uuid.uuid4().hex}"
+    """Write ``df`` once to the shared folder and read it back.
+
+    This cuts the lineage like a reliable checkpoint, survives lost executors,
+    and is columnar and compressed, so later steps prune its columns.
+    """
+    spark = df.sparkSession
+    path = new_dir(spark, tag)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.stored_at = path
+    return out
 
 
 def materialise_counting(df: DataFrame, tag: str, **counts: Column) -> tuple[DataFrame, dict[str, int]]:
@@ -31,3 +48,16 @@ def materialise_counting(df: DataFrame, tag: str, **counts: Column) -> tuple[Dat
     seen = Observation()
     out = materialise(df.observe(seen, *[c.alias(n) for n, c in counts.items()]), tag)
     return out, {n: v or 0 for n, v in seen.get.items()}
+
+
+def remove(spark: SparkSession, path: str) -> None:
+    """Delete a file or folder of the shared folder; it may be gone already."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).delete(at, True)
+
+
+def release(*frames: DataFrame) -> None:
+    """Delete what ``materialise`` wrote for frames that nothing reads any more."""
+    for df in frames:
+        if path := getattr(df, "stored_at", None):
+            remove(df.sparkSession, path)
