@@ -1,41 +1,13 @@
-"""Connected components of a distributed edge list, for groups of any size.
-
-Every round lets each node take the least label among its neighbours and
-itself (one hop) and then jumps to the label of its label (pointer doubling), so
-long chains close in a logarithmic number of rounds.  A round is two grouped
-minima with map-side combining; no node's neighbours ever meet in one task's
-memory and only one number per round reaches the driver.
-"""
+"""Connected components of a distributed edge list, for groups of any size."""
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Observation
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from refweft.llm.store import materialise
+from refweft.operators.closure import label_components
 
 
 def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 60) -> DataFrame:
-    """``(node, label)`` for each node of ``edges``; label is the least node it reaches.
-
-    Null ends are ignored, loops and repeated edges are harmless, no edges give
-    no rows.  Raises if ``max_rounds`` do not reach a fixed point.
-    """
-    e = edges.select(F.col(a).alias("x"), F.col(b).alias("y")).where("x is not null and y is not null")
-    e = materialise(e.unionByName(e.select(F.col("y").alias("x"), F.col("x").alias("y"))).distinct(), "edges")
-    state = materialise(e.groupBy("x").agg(F.least("x", F.min("y")).alias("label")).withColumnRenamed("x", "node"), "labels")
-    for _ in range(max_rounds):
-        hop = (
-            e.join(state.withColumnRenamed("node", "y"), "y")
-            .groupBy(F.col("x").alias("node"))
-            .agg(F.min("label").alias("near"))
-            .join(state, "node")
-            .select("node", F.col("label").alias("old"), F.least("label", "near").alias("label"))
-        )
-        jump = state.select(F.col("node").alias("label"), F.col("label").alias("root"))
-        new = hop.join(jump, "label", "left").select("node", "old", F.least("label", "root").alias("label"))
-        seen = Observation()
-        state = materialise(new.observe(seen, F.count_if(F.col("label") != F.col("old")).alias("changed")), "labels").select("node", "label")
-        if not seen.get["changed"]:
-            return state
-    raise RuntimeError(f"components: no fixed point in {max_rounds} rounds")
+    """``(node, label)`` for each node of ``edges``; label is the least node it reaches."""
+    return label_components(edges.select(F.col(a).alias("a"), F.col(b).alias("b")), (), max_rounds)

@@ -3,42 +3,36 @@
 from __future__ import annotations
 
 import os
-import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame
+from pyspark.sql import functions as F
 
+from refweft.session import materialise, materialise_counting, new_dir, release, remove, shared_root
 
-def shared_root(spark: SparkSession) -> str:
-    """The folder in ``spark.checkpoint.dir``.
+__all__ = ["materialise", "materialise_counting", "new_dir", "release", "remove", "shared_root", "open_shared", "local_path", "publish", "keep_frequent", "row_key"]
 
-    Only a session in local mode that has none (tests, notebooks) gets a
-    temporary folder of this machine; a cluster without the setting is refused,
-    since executors could not see each other's files.
-    """
-    root = spark.conf.get("spark.checkpoint.dir", None)
-    if root:
-        return root.rstrip("/")
-    if not spark.sparkContext.master.startswith("local"):
-        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
-    return "file://" + os.path.join(tempfile.gettempdir(), "refweft_shared")
 
+def row_key(docs: DataFrame) -> list[Column]:
+    """Columns ``id0`` and ``text_hash`` that tell the rows of documents apart.
 
-def new_dir(spark: SparkSession, tag: str) -> str:
-    """A path of its own below the shared folder; nothing is created yet."""
-    return f"{shared_root(spark)}/refweft/{tag}-{uuid.uuid4().hex}"
+    Rows with equal values have equal texts (64 bits of hash), whatever their
+    doc_id: null counts as 0, and a repeated id keeps its texts apart.
+    """
+    return [F.coalesce("doc_id", F.lit(0).cast("long")).alias("id0"), F.xxhash64("text").alias("text_hash")]
 
 
-def materialise(df: DataFrame, tag: str) -> DataFrame:
-    """Write ``df`` once to the shared folder and read it back.
+def keep_frequent(rows: DataFrame, often: DataFrame, keys: list[str], deal_by: list[str], total: int, share: int = 1000, lanes: int = 64) -> DataFrame:
+    """The rows whose ``keys`` stand in ``often`` (keys, n), one row there a key.
 
-    This cuts the lineage like a reliable checkpoint, survives lost executors,
-    and is columnar and compressed, so later steps prune its columns.
+    A key with more than one in ``share`` of the ``total`` rows (so fewer than
+    ``share`` keys: a list of proven size, broadcast) is dealt to ``lanes`` join
+    keys by a hash of ``deal_by``; no task holds all rows of a hot key.
     """
-    spark = df.sparkSession
-    path = new_dir(spark, tag)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    hot = often.where(F.col("n") * share > total).select(*keys, F.lit(lanes).alias("lanes_"))
+    rows = rows.join(F.broadcast(hot), keys, "left").withColumn("lane_", F.coalesce(F.pmod(F.xxhash64(*deal_by), "lanes_").cast("int"), F.lit(0))).drop("lanes_")
+    often = often.select(*keys).join(F.broadcast(hot), keys, "left").withColumn("lane_", F.explode(F.sequence(F.lit(0), F.coalesce("lanes_", F.lit(1)) - 1))).drop("lanes_")
+    return rows.join(often.hint("merge"), [*keys, "lane_"], "left_semi").drop("lane_")
 
 
 def open_shared(path: str, mode: str = "rb"):
