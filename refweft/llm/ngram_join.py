@@ -23,11 +23,12 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from refweft.llm.components import components
-from refweft.llm.store import materialise
+from refweft.llm.store import materialise, release, row_key
 from refweft.llm.words import Slice, gram_hashes, mix64, slices
 
 SKETCH = 1 << 17  # counters of the frequency sketch, whatever the input's size
 PARTS = 32  # ranges of the token universe in the suffix filter
+HOT_SHARE, LANES = 2_000, 64  # at most 2,000 counters are hot; their shingles are dealt to 64 join keys
 
 
 def shingle_sets(s: Slice, k: int, lower: bool) -> Iterator[np.ndarray]:
@@ -55,14 +56,14 @@ def set_key(tokens: np.ndarray) -> int:
 
 
 def _describe(k: int, lower: bool):
-    """Pass 1: (doc_id, n, key) for each text, and counts of shingles seen twice or more in a batch."""
+    """Pass 1: (doc_id, id0, text_hash, n, key) for each text, and counts of shingles seen twice or more in a batch (slot in doc_id)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counters = np.zeros(SKETCH, dtype=np.int64)
-        empty = pa.array([], pa.int64())
+        names = ["is_count", "doc_id", "id0", "text_hash", "n", "key"]
         for batch in batches:
             sizes, keys, tokens = [], [], []
-            for s in slices(batch.column(1)):
+            for s in slices(batch.column(3)):
                 for x in shingle_sets(s, k, lower):
                     sizes.append(len(x))
                     keys.append(set_key(x) if len(x) else 0)
@@ -73,9 +74,10 @@ def _describe(k: int, lower: bool):
                 n = np.diff(np.append(first, len(every)))
                 often = n > 1
                 np.add.at(counters, (every[first[often]] % np.uint64(SKETCH)).astype(np.int64), n[often])
-            yield pa.RecordBatch.from_arrays([pa.array(np.zeros(batch.num_rows, dtype=bool)), batch.column(0), pa.array(sizes, pa.int64()), pa.array(keys, pa.int64())], names=["is_count", "doc_id", "n", "key"])
+            yield pa.RecordBatch.from_arrays([pa.array(np.zeros(batch.num_rows, dtype=bool)), *batch.columns[:3], pa.array(sizes, pa.int64()), pa.array(keys, pa.int64())], names=names)
         slot = np.flatnonzero(counters)
-        yield pa.RecordBatch.from_arrays([pa.array(np.ones(len(slot), dtype=bool)), pa.array(slot), pa.array(counters[slot]), pa.nulls(len(slot), empty.type)], names=["is_count", "doc_id", "n", "key"])
+        none = pa.nulls(len(slot), pa.int64())
+        yield pa.RecordBatch.from_arrays([pa.array(np.ones(len(slot), dtype=bool)), pa.array(slot), none, none, pa.array(counters[slot]), none], names=names)
 
     return run
 
@@ -86,10 +88,15 @@ def prefix_length(n: int, num: int, den: int) -> int:
 
 
 def _index(k: int, lower: bool, num: int, den: int, counts):
-    """Pass 2: the rarest shingles of each set with their place."""
+    """Pass 2: the rarest shingles of each set with their place and lane.
+
+    A shingle whose counter holds more than one in ``HOT_SHARE`` of all counts is
+    hot: its rows are dealt to lanes 1 to ``LANES`` by set; lane 0 is for all others.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         often = counts.value
+        hot = often * HOT_SHARE > often.sum()
         seen: set[int] = set()
         for batch in batches:
             out = []
@@ -108,9 +115,10 @@ def _index(k: int, lower: bool, num: int, den: int, counts):
                         part = np.argsort(weight, kind="stable")
                     if not weight.any():
                         part = np.arange(most)
-                    out.append((x[part].view(np.int64), np.full(most, key), np.full(most, n), np.arange(most)))
+                    lane = np.where(hot[(x[part] % np.uint64(SKETCH)).astype(np.int64)], 1 + key % LANES, 0).astype(np.int32)
+                    out.append((x[part].view(np.int64), np.full(most, key), np.full(most, n), np.arange(most), lane))
             if out:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([o[i] for o in out])) for i in range(4)], names=["token", "key", "n", "place"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([o[i] for o in out])) for i in range(5)], names=["token", "key", "n", "place", "lane"])
 
     return run
 
@@ -178,41 +186,60 @@ def jaccard_components(docs: DataFrame, k: int = 5, num: int = 80, den: int = 10
     distinct k-word shingles (a text with fewer words is one shingle); the
     component is named by its least doc_id.  ``n_copies`` counts the documents
     with an equal set.  Null or empty text has the empty set, is its own component
-    and links with nothing; rows with null doc_id are left out; of rows that
-    repeat a doc_id one is returned, for the set of the least key.  An empty
-    table gives no rows; other columns are not read.
+    and links with nothing.  Every row is a document: rows that repeat a doc_id
+    are compared by their own texts, and rows with a null doc_id take part too; a
+    component of such rows only has a null name.  An empty table gives no rows;
+    other columns are not read.
+    """
+    return _components(docs, k, num, den, lower, lane_rows).select("doc_id", "n_shingles", "component_id", "n_copies")
+
+
+def one_per_component(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100, **options) -> DataFrame:
+    """The rows of ``docs``, all columns, but of each component only those of its least doc_id.
+
+    Rows equal in id and shingles all stay, as they are one document; rows of a
+    component without any id all stay, and so do null and empty texts.
     """
+    found = _components(docs, k, num, den, **options)
+    gone = found.where("component_id is not null and not (doc_id <=> component_id)").select("id0", "text_hash").distinct()
+    rows = docs.select(F.struct(*docs.columns).alias("row"), *row_key(docs))
+    return rows.join(gone, ["id0", "text_hash"], "left_anti").select("row.*")
+
+
+def _components(docs: DataFrame, k: int, num: int, den: int, lower: bool = True, lane_rows: int = 500) -> DataFrame:
     spark = docs.sparkSession
-    docs = docs.select("doc_id", "text").where("doc_id is not null")
-    seen = materialise(docs.mapInArrow(_describe(k, lower), "is_count boolean, doc_id long, n long, key long"), "described")
+    docs = docs.select("doc_id", *row_key(docs), "text")
+    seen = materialise(docs.mapInArrow(_describe(k, lower), "is_count boolean, doc_id long, id0 long, text_hash long, n long, key long"), "described")
     counters = np.zeros(SKETCH, dtype=np.int64)
     for slot, n in seen.where("is_count").groupBy("doc_id").agg(F.sum("n")).collect():  # at most SKETCH rows
         counters[slot] = n
     counts = spark.sparkContext.broadcast(counters)
-    sets = seen.where("not is_count").groupBy("doc_id").agg(F.min(F.struct("key", "n")).alias("s")).select("doc_id", "s.key", "s.n")
-    reps = materialise(sets.where("n > 0").groupBy("key", "n").agg(F.min("doc_id").alias("rep"), F.count("*").alias("n_copies")), "sets")
+    sets = seen.where("not is_count").drop("is_count")
+    # id0 and text_hash of one row of each set stand for its text
+    reps = materialise(sets.where("n > 0").groupBy("key", "n").agg(F.min("doc_id").alias("rep"), F.min("id0").alias("id0"), F.min_by("text_hash", "id0").alias("text_hash"), F.count("*").alias("n_copies")), "sets")
 
-    rows = docs.select("text").mapInArrow(_index(k, lower, num, den, counts), "token long, key long, n long, place long").repartition("token").dropDuplicates(["token", "key", "n"])
-    shared = rows.withColumn("sets", F.count("*").over(Window.partitionBy("token"))).where("sets > 1").drop("sets")
+    rows = docs.select("text").mapInArrow(_index(k, lower, num, den, counts), "token long, key long, n long, place long, lane int").repartition("token", "lane").dropDuplicates(["token", "lane", "key", "n"])
+    shared = rows.withColumn("sets", F.count("*").over(Window.partitionBy("token", "lane"))).where("sets > 1 or lane > 0").drop("sets")
     # how many prefix shingles no other set indexes: one may still lie in another set past its prefix, so this only chooses hubs
     alone = F.col("n") - F.ceil(F.col("n") * num / den) + 1 - F.count("*").over(Window.partitionBy("key", "n"))
     index = materialise(shared.withColumn("alone", alone), "index")
-    busy = reps.join(index.select("key", "n").distinct(), ["key", "n"]).select(F.col("rep").alias("doc_id"), "key", "n")
+    busy = reps.join(index.select("key", "n").distinct(), ["key", "n"]).select("id0", "text_hash", "key", "n")
     # what grows with the corpus is not broadcast, so texts meet ids by a merge join at every size
-    texts = docs.join(busy.hint("merge"), "doc_id").dropDuplicates(["doc_id", "key", "n"]).select("key", "text", "n").mapInArrow(_parts(k, lower), "key long, text string, n long, parts array<int>")
+    texts = docs.join(busy.hint("merge"), ["id0", "text_hash"]).dropDuplicates(["id0", "text_hash"]).select("key", "text", "n").mapInArrow(_parts(k, lower), "key long, text string, n long, parts array<int>")
     texts = materialise(texts, "texts")
 
     hubs = materialise(_hub_pairs(index, num, den), "hub_pairs")
     links = materialise(_linked(texts, hubs, k, lower, num, den, lane_rows), "links")
-    rest = _remaining_pairs(index, components(links), num, den).join(hubs, ["a", "b"], "left_anti")
-    links = links.unionByName(materialise(_linked(texts, materialise(rest, "pairs"), k, lower, num, den, lane_rows), "links"))
-    by_doc = components(
-        links.join(reps.select(F.col("key").alias("a"), F.col("rep").alias("x")), "a").join(reps.select(F.col("key").alias("b"), F.col("rep").alias("y")), "b"), "x", "y"
-    ).select(F.col("node").alias("rep"), "label")
-    return (
-        sets.join(reps.join(by_doc, "rep", "left"), ["key", "n"], "left")
-        .select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("label", "rep", "doc_id").alias("component_id"), F.coalesce("n_copies", F.lit(1)).alias("n_copies"))
-    )
+    rest = materialise(_remaining_pairs(index, components(links), num, den).join(hubs, ["a", "b"], "left_anti"), "pairs")
+    more = materialise(_linked(texts, rest, k, lower, num, den, lane_rows), "links")
+    label = components(links.unionByName(more))
+    named = reps.join(label.withColumnRenamed("node", "key"), "key", "left").withColumn("label", F.coalesce("label", "key"))
+    least = named.groupBy("label").agg(F.min("rep").alias("component_id"))
+    named = materialise(named.join(least, "label").select("key", "n", "component_id", "n_copies"), "named")
+    release(index, texts, hubs, links, rest, more)
+    return sets.join(named, ["key", "n"], "left").select(
+        "doc_id", "id0", "text_hash", F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"), F.coalesce("n_copies", F.lit(1)).alias("n_copies")
+    )
 
 
 def _ordered(pairs: DataFrame) -> DataFrame:
@@ -226,24 +253,31 @@ def _hub_pairs(index: DataFrame, num: int, den: int) -> DataFrame:
     the others resemble more than they resemble each other.
     """
     whole = F.struct("n", "key", "place")
-    hubs = index.groupBy("token").agg(F.min_by(whole, F.struct(F.col("alone") / F.col("n"), F.xxhash64("key"))).alias("h0"), F.min_by(whole, F.xxhash64("key")).alias("h1"))
-    hubs = hubs.select("token", F.explode(F.array_distinct(F.array("h0", "h1"))).alias("h")).select("token", "h.*")
-    return _ordered(hubs.alias("l").join(index.alias("r"), "token").where((F.col("l.key") != F.col("r.key")) & _passes(num, den)))
+    hubs = index.groupBy("token").agg(F.min_by(whole, F.struct(F.col("alone") / F.col("n"), F.xxhash64("key"))).alias("h0"), F.min_by(whole, F.xxhash64("key")).alias("h1"), F.max("lane").alias("last"))
+    hubs = hubs.select("token", _lanes(F.col("last")).alias("lane"), F.array_distinct(F.array("h0", "h1")).alias("h")).select("token", "lane", F.explode("h").alias("h")).select("token", "lane", "h.*")
+    return _ordered(hubs.alias("l").join(index.alias("r"), ["token", "lane"]).where((F.col("l.key") != F.col("r.key")) & _passes(num, den)))
+
+
+def _lanes(last: Column) -> Column:
+    """The lanes of a token as rows: 0 alone, or those of a hot one."""
+    return F.explode(F.when(last == 0, F.array(F.lit(0))).otherwise(F.sequence(F.lit(1), F.lit(LANES))))
 
 
 def _remaining_pairs(index: DataFrame, labels: DataFrame, num: int, den: int) -> DataFrame:
     """All candidate pairs between different components.
 
     At each token the rows outside its largest component meet all rows: of two
-    rows in different components at least one is outside.
+    rows in different components at least one is outside.  The rows outside of a
+    hot token go to each of its lanes, where a part of all its rows is.
     """
     rows = index.join(labels.select(F.col("node").alias("key"), "label"), "key", "left").withColumn("comp", F.coalesce("label", "key")).drop("label")
     rows = materialise(rows, "rows")
-    main = rows.groupBy("token", "comp").agg(F.count("*").alias("c")).groupBy("token").agg(F.max(F.struct("c", "comp")).alias("m"), F.count("*").alias("comps"))
-    main = main.where("comps > 1").select("token", F.col("m.comp").alias("main"))
-    few = rows.join(main, "token").where("comp != main")
+    main = rows.groupBy("token", "comp").agg(F.count("*").alias("c"), F.max("lane").alias("last")).groupBy("token").agg(F.max(F.struct("c", "comp")).alias("m"), F.count("*").alias("comps"), F.max("last").alias("last"))
+    main = main.where("comps > 1").select("token", F.col("m.comp").alias("main"), _lanes(F.col("last")).alias("lane"))
+    few = rows.join(main, ["token", "lane"]).where("comp != main")
+    few = few.select("token", "key", "n", "place", "comp", "main", _lanes(F.col("lane")).alias("lane"))
     apart = (F.col("l.comp") != F.col("r.comp")) & ((F.col("r.comp") == F.col("l.main")) | (F.col("l.key") < F.col("r.key")))
-    return _ordered(few.alias("l").join(rows.alias("r"), "token").where(apart & _passes(num, den)))
+    return _ordered(few.alias("l").join(rows.alias("r"), ["token", "lane"]).where(apart & _passes(num, den)))
 
 
 def _linked(texts: DataFrame, pairs: DataFrame, k: int, lower: bool, num: int, den: int, lane_rows: int) -> DataFrame:
