@@ -66,16 +66,18 @@ class PieceEncoder:
     A byte-level BPE never merges across the bounds of its pre-tokens.  So a text
     may be cut before a single space between two non-space characters, around a
     single line end between two such, and between an ASCII letter or digit and a
-    mark after it.  Pieces are told apart by
-    a 64-bit hash that includes their length.  Known ones are kept in flat arrays
-    of about 20 bytes a piece; at ``limit`` pieces the table starts anew.
+    mark after it.  A text that holds the string of an added token (such as an
+    end mark) is not cut, since the library takes those out first.  Pieces are
+    told apart by a 64-bit hash that includes their length.  Known ones are kept
+    in flat arrays of about 20 bytes a piece; at ``limit`` pieces the table
+    starts anew.
     """
 
     def __init__(self, path: str, dtype: np.dtype, limit: int = 3_000_000):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True  # their strings in a text are ordinary text
+        self.added = [t.content.encode() for t in self.tokenizer.get_added_tokens_decoder().values()]
         self.dtype, self.limit = dtype, limit
         self._clear()
 
@@ -98,6 +100,18 @@ class PieceEncoder:
         self.flat = np.concatenate((self.flat, flat))
         self.size += len(flat)
 
+    def _with_added(self, data: np.ndarray, bounds: np.ndarray) -> set[int]:
+        """Texts of a slice that hold the string of an added token."""
+        raw, found = data.tobytes(), set()
+        for mark in self.added:
+            at = raw.find(mark)
+            while at >= 0:
+                i = int(np.searchsorted(bounds, at, "right")) - 1
+                if at + len(mark) <= bounds[i + 1]:
+                    found.add(i)
+                at = raw.find(mark, at + 1)
+        return found
+
     def __call__(self, s: Slice, end_id: int | None = None) -> tuple[np.ndarray, np.ndarray]:
         """The ids of a slice's texts one after the other (each closed by ``end_id``), and how many each has."""
         data, bounds = s.data, s.bounds
@@ -115,6 +129,8 @@ class PieceEncoder:
         line[:-1] &= ~(edge[:-1] | edge[1:])
         cut |= line[:-1]
         cut[1:] |= line[:-2]
+        for i in self._with_added(data, bounds):
+            cut[bounds[i] : bounds[i + 1]] = False
         cut[head] = True
         a = np.flatnonzero(cut)
         b = np.append(a[1:], len(data)) if len(a) else a
@@ -180,15 +196,24 @@ def _write(tokenizer: str, folder: str, width: int, end_id: int):
     return run
 
 
-def write_token_files(docs: DataFrame, tokenizer: str, end_id: int = 0, vocabulary: int = 50_257, folder: str | None = None) -> tuple[str, DataFrame]:
+def id_width(tokenizer: str) -> int:
+    """Bytes an id needs: two if every id of the tokenizer, added tokens included, fits, else four."""
+    from tokenizers import Tokenizer
+
+    return 2 if max(Tokenizer.from_file(tokenizer).get_vocab(with_added_tokens=True).values()) < 1 << 16 else 4
+
+
+def write_token_files(docs: DataFrame, tokenizer: str, end_id: int = 0, folder: str | None = None) -> tuple[str, DataFrame]:
     """Encode ``docs`` (doc_id, text) into shards; returns the folder and its manifest.
 
+    Ids are those of the library on the whole text with its default settings.
+
     The manifest has one row per shard: shard, n_docs, n_ids, base.  Documents
     ascend in doc_id, null first; ties of a repeated doc_id ascend by text.  Null
     text counts as empty and is one end id; an empty table makes no shard.
     """
     folder = folder or new_dir(docs.sparkSession, "tokens")
-    width = 2 if vocabulary <= 1 << 16 else 4
+    width = id_width(tokenizer)
     rows = docs.select("doc_id", "text").repartitionByRange("doc_id").sortWithinPartitions("doc_id", "text")
     shards = materialise(rows.mapInArrow(_write(tokenizer, folder, width, end_id), "shard long, n_docs long, n_ids long"), "manifest")
     before = Window.orderBy("shard").rowsBetween(Window.unboundedPreceding, -1)  # one row a shard
@@ -224,7 +249,12 @@ class TokenShard:
 
 
 def read_token_files(folder: str, manifest: DataFrame) -> DataFrame:
-    """One row per document in the files: doc_id, start, n_tokens, ids_crc32."""
+    """One row per document in the files: doc_id, start, n_tokens, ids_crc32.
+
+    Null and repeated doc_ids come back as written, each with a row of its own;
+    an empty manifest gives no rows.  Raises ValueError if a shard's files do not
+    fit each other.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
