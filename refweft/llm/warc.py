@@ -11,8 +11,9 @@ from __future__ import annotations
 
 import gzip
 import hashlib
-import tempfile
+import io
 import shutil
+import tempfile
 import uuid
 import zlib
 from collections.abc import Iterator
@@ -57,23 +58,36 @@ def record(headers: list[tuple[str, object]], block: bytes) -> bytes:
     return gzip.compress("\r\n".join(lines).encode() + _END + block + _END, compresslevel=4, mtime=0)
 
 
-def records(data: bytes) -> Iterator[tuple[dict[str, str], bytes]]:
-    """Headers (names in lower case) and block of each record of an archive of gzip members."""
+def records(source, piece: int = 1 << 16) -> Iterator[tuple[dict[str, str], bytes]]:
+    """Headers (names in lower case) and block of each record of an archive of gzip members.
+
+    ``source`` is a binary file, or bytes; it is read in pieces, so memory is one
+    member and one piece, and time is in proportion to its size.
+    """
+    source = io.BytesIO(source) if isinstance(source, bytes) else source
+    data = source.read(piece)
     while data:
-        member = zlib.decompressobj(31)
-        raw = member.decompress(data)
-        if not member.eof:
-            raise ValueError("archive ends inside a record")
-        data = member.unused_data
-        while raw:
-            split = raw.index(_END)
-            lines = raw[:split].decode("utf-8").split("\r\n")
-            if not lines[0].startswith("WARC/"):
-                raise ValueError("not a WARC record")
-            headers = {k.lower(): v for k, v in (x.split(": ", 1) for x in lines[1:])}
-            n = int(headers["content-length"])
-            yield headers, raw[split + 4 : split + 4 + n]
-            raw = raw[split + 8 + n :]
+        member, parts = zlib.decompressobj(31), []
+        while not member.eof:
+            if not data:
+                raise ValueError("archive ends inside a record")
+            parts.append(member.decompress(data))
+            data = member.unused_data if member.eof else source.read(piece)
+        yield from _in_member(b"".join(parts))
+        data = data or source.read(piece)
+
+
+def _in_member(raw: bytes) -> Iterator[tuple[dict[str, str], bytes]]:
+    at = 0
+    while at < len(raw):
+        split = raw.index(_END, at)
+        lines = raw[at:split].decode("utf-8").split("\r\n")
+        if not lines[0].startswith("WARC/"):
+            raise ValueError("not a WARC record")
+        headers = {k.lower(): v for k, v in (x.split(": ", 1) for x in lines[1:])}
+        at = split + 4 + int(headers["content-length"])
+        yield headers, raw[split + 4 : at]
+        at += len(_END)
 
 
 def _clean(value: str | None) -> str | None:
@@ -152,16 +166,15 @@ def _read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
     for batch in batches:
         for path in batch.column(0).to_pylist():
-            with open_shared(path) as f:
-                data = f.read()
             rows, size = [], 0
-            for h, block in records(data):
-                digest = h.get("warc-payload-digest", "").removeprefix("sha1:") or None
-                rows.append((h.get("warc-segment-origin-id", h["warc-record-id"]), number(h, "warc-segment-number") or 1, number(h, "warc-segment-total-length"), h["warc-type"], number(h, "x-page-id"), h.get("warc-target-uri"), digest, number(h, "x-refers-to-page"), block))
-                size += len(block)
-                if size > 1 << 22:
-                    yield pa.RecordBatch.from_pylist([dict(zip(schema.names, r, strict=True)) for r in rows], schema)
-                    rows, size = [], 0
+            with open_shared(path) as f:
+                for h, block in records(f):
+                    digest = h.get("warc-payload-digest", "").removeprefix("sha1:") or None
+                    rows.append((h.get("warc-segment-origin-id", h["warc-record-id"]), number(h, "warc-segment-number") or 1, number(h, "warc-segment-total-length"), h["warc-type"], number(h, "x-page-id"), h.get("warc-target-uri"), digest, number(h, "x-refers-to-page"), block))
+                    size += len(block)
+                    if size > 1 << 22:
+                        yield pa.RecordBatch.from_pylist([dict(zip(schema.names, r, strict=True)) for r in rows], schema)
+                        rows, size = [], 0
             if rows:
                 yield pa.RecordBatch.from_pylist([dict(zip(schema.names, r, strict=True)) for r in rows], schema)
 
@@ -220,6 +233,8 @@ def read_archives(archives: DataFrame, keep_payload: bool = True) -> DataFrame:
 
     Records of one origin meet by a shuffle, wherever their segments lie, and
     stream past in segment order; one page's segments are in memory at a time.
+    Null and repeated page_ids come back as written, an archive table without
+    rows gives none.
     Raises ValueError on a missing segment, a wrong total length, broken chunk
     framing or a payload that differs from its digest.
     """
