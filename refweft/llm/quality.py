@@ -3,10 +3,9 @@ from the profile of its language, by the Jensen-Shannon distance.
 
 References are computed over *all* texts: per language, the counts of every
 character class and of every word; the most frequent words form the common-word
-vocabulary.  What reaches the driver is one row of class counts and ``n_common``
-words per language, a size set by parameters (``max_languages`` languages at
-most; the texts of the rest, the smallest ones, are judged against the pooled
-reference of all languages).
+vocabulary.  The references of the ``broadcast_languages`` largest languages are
+broadcast, a size set by parameters; texts of any others meet theirs by a join,
+under the same rules.
 """
 
 from __future__ import annotations
@@ -147,10 +146,13 @@ def _collect_profile(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBat
             )
 
 
-def language_references(docs: DataFrame, n_common: int = 64, max_languages: int = 256) -> dict[str, tuple[np.ndarray, np.ndarray, np.ndarray]]:
-    """Per language: class counts, hashes of the common words, counts of those plus the rest.
+REFERENCE = "lang string, classes array<long>, vocab array<long>, counts array<long>"
 
-    The key "" holds the pooled reference, used for null and rare languages.
+
+def language_references(docs: DataFrame, n_common: int = 64) -> DataFrame:
+    """``(lang, classes, vocab, counts)``: class counts, hashes of the common words in order, their counts and that of the rest.
+
+    The language "" is the pooled reference of all texts, used for null languages.
     """
     counts = materialise(
         docs.select("text", "lang")
@@ -159,31 +161,34 @@ def language_references(docs: DataFrame, n_common: int = 64, max_languages: int
         .agg(F.sum("n").alias("n")),
         "profiles",
     )
-    sizes = counts.where("kind = 1").groupBy("lang").agg(F.sum("n").alias("size"))
-    large = [r.lang for r in sizes.where("lang != ''").orderBy(F.desc("size"), "lang").limit(max_languages).collect()]
-    pooled = counts.withColumn("lang", F.lit("")).groupBy("lang", "kind", "key").agg(F.sum("n").alias("n"))
-    chosen = counts.where(F.col("lang").isin(large)).unionByName(pooled)
-    totals = {r.lang: r.size for r in chosen.where("kind = 1").groupBy("lang").agg(F.sum("n").alias("size")).collect()}
-    top = Window.partitionBy("lang").orderBy(F.desc("n"), "key")
-    found: dict = {}
-    for r in (
-        chosen.where("kind = 1").withColumn("place", F.row_number().over(top)).where(F.col("place") <= n_common)
-        .unionByName(chosen.where("kind = 0").withColumn("place", F.lit(0)))
-        .collect()
-    ):
-        classes, words = found.setdefault(r.lang, (np.zeros(len(CLASSES), dtype=np.int64), []))
-        if r.kind:
-            words.append((r.key, r.n))
-        else:
-            classes[r.key] = r.n
-    out = {}
-    for name, (classes, words) in found.items():
-        words.sort()
-        keys = np.array([k for k, _ in words], dtype=np.int64).view(np.uint64)
-        order = np.argsort(keys)
-        n = np.array([n for _, n in words], dtype=np.int64)[order]
-        out[name] = (classes, keys[order], np.append(n, totals.get(name, 0) - n.sum()))
-    return out
+    pooled = counts.groupBy("kind", "key").agg(F.sum("n").alias("n")).select(F.lit("").alias("lang"), "kind", "key", "n")
+    every = counts.where("lang != ''").unionByName(pooled)
+    words = every.where("kind = 1")
+    totals = words.groupBy("lang").agg(F.sum("n").alias("total"))
+    # the best of each part of a language first, so that no language's words meet in one task
+    part = F.pmod("key", F.lit(64))
+    first = Window.partitionBy("lang", "part").orderBy(F.desc("n"), "key")
+    best = words.withColumn("part", part).withColumn("place", F.row_number().over(first)).where(F.col("place") <= n_common)
+    best = best.withColumn("place", F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), "key"))).where(F.col("place") <= n_common)
+    vocab = best.groupBy("lang").agg(F.sort_array(F.collect_list(F.struct("key", "n"))).alias("w"), F.sum("n").alias("common"))
+    classes = every.where("kind = 0").groupBy("lang").agg(*[F.sum(F.when(F.col("key") == i, F.col("n")).otherwise(0)).alias(f"c{i}") for i in range(len(CLASSES))])
+    rows = classes.join(vocab, "lang", "left").join(totals, "lang", "left")
+    none = F.array().cast("array<long>")
+    rest = F.coalesce("total", F.lit(0)) - F.coalesce("common", F.lit(0))
+    return materialise(
+        rows.select(
+            "lang", F.array(*[f"c{i}" for i in range(len(CLASSES))]).alias("classes"), F.coalesce("w.key", none).alias("vocab"),
+            F.concat(F.coalesce("w.n", none), F.array(rest)).alias("counts"), F.coalesce("total", F.lit(0)).alias("total"),
+        ),
+        "references",
+    )
+
+
+def _as_arrays(classes, vocab, counts) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """A reference with the common words in unsigned order, as they are looked up."""
+    keys, n = np.array(vocab, dtype=np.int64).view(np.uint64), np.array(counts, dtype=np.int64)
+    order = np.argsort(keys)
+    return np.array(classes, dtype=np.int64), keys[order], np.append(n[:-1][order], n[-1])
 
 
 RESULT = T.StructType(
@@ -193,74 +198,89 @@ RESULT = T.StructType(
 )
 
 
-RULES = {"max_char_js": 0.30, "max_word_js": 0.42, "min_chars": 200, "min_words": 100, "n_common": 64}
+RULES = {"max_char_js": 0.30, "max_word_js": 0.42, "min_chars": 200, "min_words": 100, "n_common": 64, "broadcast_languages": 256}
 
 
-def assess(
-    docs: DataFrame,
-    max_char_js: float = 0.30,
-    max_word_js: float = 0.42,
-    min_chars: int = 200,
-    min_words: int = 100,
-    n_common: int = 64,
-) -> DataFrame:
-    """One row per document: the base counts, both distances and the verdict.
+def assess(docs: DataFrame, **rules) -> DataFrame:
+    """One row per document: the base counts, both distances and the verdict, under ``RULES`` and changes to them.
 
     A document is rejected if its class profile is farther than ``max_char_js``
     from its language, or its common-word profile farther than ``max_word_js``.
     Guards: a profile of fewer than ``min_chars`` code points or ``min_words``
     words is noise, so that distance is null and not judged.  Null text counts
-    as empty, null or unknown language as the pooled reference, repeated ids as
+    as empty, null or empty language as the pooled reference, repeated ids as
     separate rows, an empty table gives no rows; other columns are not read.
     """
-    judge = _judge(docs, max_char_js, max_word_js, min_chars, min_words, n_common)
+    docs = docs.select("doc_id", "text", "lang")
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for s, columns in judge(batch.column(1), batch.column(2)):
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(s.first, s.n), *columns], names=RESULT.names)
+    def emit(batch: pa.RecordBatch, s: Slice, columns: list[pa.Array]) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([batch.column(0).slice(s.first, s.n), *columns], names=RESULT.names)
 
-    return docs.select("doc_id", "text", "lang").mapInArrow(run, RESULT)
+    return _judged(docs, rules, emit, RESULT)
 
 
 def keep_passing(docs: DataFrame, **rules) -> DataFrame:
-    """The rows of ``docs``, all columns, that ``assess`` keeps under the same rules; no shuffle."""
-    judge = _judge(docs, **RULES | rules)
-    text, lang = docs.columns.index("text"), docs.columns.index("lang")
+    """The rows of ``docs``, all columns, that ``assess`` keeps under the same rules.
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for s, columns in judge(batch.column(text), batch.column(lang)):
-                yield batch.slice(s.first, s.n).filter(columns[-1])
+    Null, empty and repeated rows, unknown languages and empty tables as there; columns of
+    any other name and type pass through.  No shuffle of the texts of the large languages.
+    """
+    return _judged(docs, rules, lambda batch, s, columns: batch.slice(s.first, s.n).filter(columns[-1]), docs.schema)
 
-    return docs.mapInArrow(run, docs.schema)
 
+def _judged(docs: DataFrame, rules: dict, emit, schema) -> DataFrame:
+    rules = RULES | rules
+    references = language_references(docs, rules["n_common"])
+    top = references.where("lang != ''").orderBy(F.desc("total"), "lang").limit(rules["broadcast_languages"])
+    large = {r.lang: _as_arrays(r.classes, r.vocab, r.counts) for r in top.unionByName(references.where("lang = ''")).collect()}
+    known = docs.sparkSession.sparkContext.broadcast(large)
+    text, lang = docs.columns.index("text"), docs.columns.index("lang")
 
-def _judge(docs: DataFrame, max_char_js: float, max_word_js: float, min_chars: int, min_words: int, n_common: int):
-    references = docs.sparkSession.sparkContext.broadcast(language_references(docs, n_common))
-    nothing = (np.zeros(len(CLASSES), dtype=np.int64), np.zeros(0, dtype=np.uint64), np.zeros(1, dtype=np.int64))
+    def by_broadcast(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for s, columns in judge(batch.column(text), batch.column(lang), known.value, rules):
+                yield emit(batch, s, columns)
 
-    def judge(texts: pa.Array, languages: pa.Array) -> Iterator[tuple[Slice, list[pa.Array]]]:
-        known = references.value
-        langs = languages.fill_null("").to_pylist()
-        for s in slices(texts):
-            base, classes = base_counts(s), class_counts(s)
-            hashes, owner = s.word_hashes(lower=True), s.text_of_word()
-            names = np.array([x if x in known else "" for x in langs[s.first : s.first + s.n]], dtype=object)
-            char_js, word_js = np.zeros(s.n), np.zeros(s.n)
-            for name in set(names):
-                mine = names == name
-                ref_classes, vocab, ref_words = known.get(name, nothing)
-                char_js[mine] = js_distance(classes[mine], ref_classes)
-                chosen = mine[owner]
-                place = np.minimum(np.searchsorted(vocab, hashes[chosen]), max(len(vocab) - 1, 0))
-                slot = np.where(vocab[place] == hashes[chosen], place, len(vocab)) if len(vocab) else place
-                rows = (np.cumsum(mine) - 1)[owner[chosen]]
-                table = np.bincount(rows * (len(vocab) + 1) + slot, minlength=int(mine.sum()) * (len(vocab) + 1))
-                word_js[mine] = js_distance(table.reshape(-1, len(vocab) + 1), ref_words)
-            short_chars, short_words = classes.sum(axis=1) < min_chars, base["n_words"] < min_words
-            failed = (base["n_words"] < 50) | (100 * base["n_repeat_words"] > 50 * base["n_words"])
-            far = (~short_chars & (char_js > max_char_js)) | (~short_words & (word_js > max_word_js))
-            yield s, [*(pa.array(base[x], pa.int64()) for x in BASE), pa.array(failed), pa.array(char_js, mask=short_chars), pa.array(word_js, mask=short_words), pa.array(~failed & ~far)]
-
-    return judge
+    if references.count() <= len(large):
+        return docs.mapInArrow(by_broadcast, schema)
+
+    def by_join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            mine = batch.column(batch.num_columns - 1).to_pylist()
+            found = {r["lang"]: _as_arrays(r["classes"], r["vocab"], r["counts"]) for r in {r["lang"]: r for r in mine}.values()}
+            own = pa.RecordBatch.from_arrays(batch.columns[:-1], schema=pa.schema([batch.schema.field(i) for i in range(batch.num_columns - 1)]))
+            for s, columns in judge(own.column(text), own.column(lang), found, rules):
+                yield emit(own, s, columns)
+
+    names = [x for x in large if x]
+    common = F.coalesce(F.col("lang"), F.lit("")).isin([*names, ""])
+    rare = references.select(F.col("lang").alias("refweft_lang"), F.struct("lang", "classes", "vocab", "counts").alias("refweft_reference"))
+    joined = docs.where(~common).join(rare, F.col("lang") == F.col("refweft_lang")).drop("refweft_lang")
+    return docs.where(common).mapInArrow(by_broadcast, schema).unionByName(joined.mapInArrow(by_join, schema))
+
+
+_NOTHING = (np.zeros(len(CLASSES), dtype=np.int64), np.zeros(0, dtype=np.uint64), np.zeros(1, dtype=np.int64))
+
+
+def judge(texts: pa.Array, languages: pa.Array, known: dict, rules: dict) -> Iterator[tuple[Slice, list[pa.Array]]]:
+    """Slices of ``texts`` with their result columns but doc_id, held against the references ``known``."""
+    langs = languages.fill_null("").to_pylist()
+    for s in slices(texts):
+        base, classes = base_counts(s), class_counts(s)
+        hashes, owner = s.word_hashes(lower=True), s.text_of_word()
+        names = np.array(langs[s.first : s.first + s.n], dtype=object)
+        char_js, word_js = np.zeros(s.n), np.zeros(s.n)
+        for name in set(names):
+            mine = names == name
+            ref_classes, vocab, ref_words = known.get(name, _NOTHING)
+            char_js[mine] = js_distance(classes[mine], ref_classes)
+            chosen = mine[owner]
+            place = np.minimum(np.searchsorted(vocab, hashes[chosen]), max(len(vocab) - 1, 0))
+            slot = np.where(vocab[place] == hashes[chosen], place, len(vocab)) if len(vocab) else place
+            rows = (np.cumsum(mine) - 1)[owner[chosen]]
+            table = np.bincount(rows * (len(vocab) + 1) + slot, minlength=int(mine.sum()) * (len(vocab) + 1))
+            word_js[mine] = js_distance(table.reshape(-1, len(vocab) + 1), ref_words)
+        short_chars, short_words = classes.sum(axis=1) < rules["min_chars"], base["n_words"] < rules["min_words"]
+        failed = (base["n_words"] < 50) | (100 * base["n_repeat_words"] > 50 * base["n_words"])
+        far = (~short_chars & (char_js > rules["max_char_js"])) | (~short_words & (word_js > rules["max_word_js"]))
+        yield s, [*(pa.array(base[x], pa.int64()) for x in BASE), pa.array(failed), pa.array(char_js, mask=short_chars), pa.array(word_js, mask=short_words), pa.array(~failed & ~far)]
