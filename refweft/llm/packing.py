@@ -78,13 +78,13 @@ def pack(docs: DataFrame, length: Column, n_buckets: int = 8, budget: int = 65_5
     ``length`` is an expression over ``docs``; null counts as 0, and rows of
     length 0 go to the smallest bucket.  A batch holds max(1, budget // bucket_len)
     rows, the last one of a bucket fewer; batch ids are unique over all buckets.
-    Order inside a bucket is by a hash of doc_id, then doc_id and length, so it
-    is repeatable; null and repeated ids are ordinary rows; an empty table
-    gives no rows.  Places in a bucket come from prefix sums over shards of it,
+    Order inside a bucket is by a hash of the whole row, then doc_id, so it is
+    repeatable and rows of one repeated or null id are spread like all others;
+    an empty table gives no rows.  Places in a bucket come from prefix sums over shards of it,
     so no bucket meets in one task.
     """
     spark = docs.sparkSession
-    rows = docs.select("doc_id", F.coalesce(length, F.lit(0)).cast("long").alias("length"), *keep)
+    rows = docs.select("doc_id", F.coalesce(length, F.lit(0)).cast("long").alias("length"), F.xxhash64(*[F.col(f"`{c}`") for c, t in docs.dtypes if "map<" not in t and "variant" not in t]).alias("order"), *keep)
     rows = materialise(rows.withColumn("bin", length_bin(F.col("length"))), "lengths")
     hist = sorted((r.bin, r.n) for r in rows.groupBy("bin").agg(F.count("*").alias("n")).collect())  # bounded, see length_bin
     bounds = optimal_bounds(np.array([b for b, _ in hist], dtype=np.int64), np.array([n for _, n in hist], dtype=np.int64), n_buckets) if hist else [0]
@@ -98,8 +98,7 @@ def pack(docs: DataFrame, length: Column, n_buckets: int = 8, budget: int = 65_5
         first += -(-size[b] // per[b])
     facts = spark.createDataFrame(facts, "bucket_len long, per long, first_batch long, shards long")  # n_buckets rows
     bucket = F.element_at(F.filter(F.array(*map(F.lit, bounds)), lambda x: x >= F.col("bin")), 1).cast("long")
-    order = F.xxhash64("doc_id")
-    rows = rows.withColumn("bucket_len", bucket).join(F.broadcast(facts), "bucket_len").withColumn("order", order)
+    rows = rows.withColumn("bucket_len", bucket).join(F.broadcast(facts), "bucket_len")
     # shards cut the range of the hash evenly, so shard order is hash order
     rows = rows.withColumn("shard", F.least(F.floor((F.col("order") / float(1 << 64) + 0.5) * F.col("shards")), F.col("shards") - 1))
     shards = rows.groupBy("bucket_len", "shard").agg(F.count("*").alias("n"))
