@@ -99,18 +99,53 @@ def test_repeats_equal_brute_force(docs, texts, window):
         assert r.kept_text is None or WORD.findall(r.kept_text) == kept
 
 
-def test_fingerprint_index_compacts_and_reopens(spark):
+def test_batches_are_held_against_sorted_runs(spark):
+    """Postings found batch by batch equal those of all batches at once, with compaction and reopening in between."""
     from refweft.llm.substrings import FingerprintIndex
 
-    index = FingerprintIndex(spark, fanout=3)
-    for b in range(5):
-        index.append(spark.createDataFrame([(b, b, 0), (100, b, 1)], "fp long, key long, place int"))
-    assert max(level for level, _ in index.runs) == 1 and len(index.runs) == 3
-    again = FingerprintIndex.reopen(spark, index.path, 3)
-    assert sorted(again.runs) == sorted(index.runs)
-    assert {(r.fp, r.key) for r in again.repeated().collect()} == {(100, b) for b in range(5)}
-    batch = spark.createDataFrame([(7, 9, 0)], "fp long, key long, place int")
-    assert again.repeated(batch).count() == 0
+    rnd = random.Random(2)
+    batches = [[(rnd.randrange(60), 100 * b + rnd.randrange(9), rnd.randrange(4)) for _ in range(40)] for b in range(5)]
+    batches.append([(7, 900 + i, 0) for i in range(3000)])  # a hot fingerprint
+    batches[2] += batches[2][:5]  # repeated rows are one posting
+    index, got = FingerprintIndex(spark, fanout=2, buckets=3), set()
+    for i, rows in enumerate(batches):
+        got |= {(r.key, r.place) for r in index.append(spark.createDataFrame(rows, "fp long, key long, place int")).collect()}
+        if i == 2:
+            assert sorted(level for level, _ in index.runs) == [0, 1]
+            index = FingerprintIndex.reopen(spark, index.path)
+    by = collections.defaultdict(set)
+    for fp, key, place in (x for rows in batches for x in rows):
+        by[fp].add((key, place))
+    assert got == {x for v in by.values() if len(v) > 1 for x in v}
+    assert len(index.runs) == 2 and 7 in index.hot
+    plan = index.run(index.runs[0][1]).join(index.run(index.runs[1][1]).hint("merge"), "fp")._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange" not in plan
+    index.drop()
+
+
+def test_repeats_do_not_hang_on_ids(spark):
+    from refweft.llm.substrings import remove_repeats, without_repeats
+
+    p, q = " ".join(f"p{i}" for i in range(60)), " ".join(f"q{i}" for i in range(60))
+    rows = [(1, f"{p} one", "k"), (2, f"{p} two", "k"), (None, f"{p} three", "k"), (5, "other", "k"), (5, f"head {p}", "k"), (None, q, "k"), (6, f"{q} x {q}", "k"), (7, None, "k"), (8, "", "k"), (None, "lone text", "k")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, kept_text string")
+    got = sorted((r.doc_id or 0, r.n_words, r.n_removed) for r in remove_repeats(docs, 50).collect())
+    assert got == sorted([(1, 61, 60), (2, 61, 60), (0, 61, 60), (5, 1, 0), (5, 61, 60), (0, 60, 60), (6, 121, 120), (7, 0, 0), (8, 0, 0), (0, 2, 0)])
+    left = sorted((r.doc_id or 0, r.text or "", r.kept_text) for r in without_repeats(docs, 50).collect())
+    assert left == sorted([(1, "one", "k"), (2, "two", "k"), (0, "three", "k"), (5, "other", "k"), (5, "head", "k"), (6, "x", "k"), (7, "", "k"), (8, "", "k"), (0, "lone text", "k")])
+
+
+def test_links_do_not_hang_on_ids(spark):
+    from refweft.llm.ngram_join import jaccard_components, one_per_component
+
+    a, b = " ".join(f"a{i}" for i in range(60)), " ".join(f"b{i}" for i in range(60))
+    rows = [(1, a), (1, b), (2, f"{a} x"), (3, f"{b} y"), (None, a), (None, "sole one two three four"), (4, None), (4, ""), (9, "c"), (9, "c")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").withColumn("row", F.lit(1)).withColumn("component_id", F.lit("x"))
+    got = sorted(((r.doc_id or 0, r.n_shingles, r.component_id or 0) for r in jaccard_components(docs).collect()))
+    assert got == sorted([(1, 56, 1), (1, 56, 1), (2, 57, 1), (3, 57, 1), (0, 56, 1), (0, 1, 0), (4, 0, 4), (4, 0, 4), (9, 1, 9), (9, 1, 9)])
+    stay = one_per_component(docs)
+    assert stay.columns == docs.columns
+    assert sorted((r.doc_id or 0, r.text or "") for r in stay.collect()) == sorted([(1, a), (1, b), (0, "sole one two three four"), (4, ""), (4, ""), (9, "c"), (9, "c")])
 
 
 def test_quality_counts_and_guards(docs, texts, no_docs):
@@ -164,8 +199,8 @@ def test_targets_by_water_filling(spark):
 def test_mix_is_whole_repeatable_and_near_its_targets(docs, texts, no_docs):
     from refweft.llm.mixing import mix
 
-    rows = mix(docs, bin_rows=7).collect()
-    assert sorted(map(tuple, rows)) == sorted(map(tuple, mix(docs.repartition(2), bin_rows=7).collect()))
+    rows = mix(docs, sort_rows=7, bins=4).collect()
+    assert sorted(map(tuple, rows)) == sorted(map(tuple, mix(docs.repartition(2), sort_rows=7, bins=4).collect()))
     assert sorted(r.doc_id for r in rows) == list(range(len(texts)))
     by = collections.defaultdict(list)
     for r in rows:
@@ -239,7 +274,6 @@ def test_pieces_equal_whole_texts():
 
     path = _tokenizer_assets.path("byte_bpe_50k.json")
     library = Tokenizer.from_file(path)
-    library.encode_special_tokens = True
     rnd = random.Random(3)
     parts = ["a", "b", " ", " ", "\n", " ", "é", "'s", "1", "　", "\x1c", "!", "<|endoftext|>", " ", "日", "\x85"]
     texts = ["", " ", "a ", None] + ["".join(rnd.choice(parts) for _ in range(rnd.randint(0, 40))) for _ in range(1500)]
