@@ -9,44 +9,59 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from refweft.llm.mixing import mix, n_words
-from refweft.llm.ngram_join import jaccard_components
+from refweft.llm.mixing import n_words, repeated_by_mix
+from refweft.llm.ngram_join import one_per_component
 from refweft.llm.packing import pack
 from refweft.llm.quality import keep_passing
 from refweft.llm.store import materialise
-from refweft.llm.substrings import remove_repeats
+from refweft.llm.substrings import without_repeats
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Rejected documents go."""
+    """Rejected documents go.
+
+    Null and empty texts have no words and are rejected; null languages are held
+    against the profile of all texts; rows that repeat an id, or whole rows, are
+    judged each; an empty table stays empty; other columns pass through.
+    """
     return keep_passing(docs)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each component of near duplicates the document with the least id stays; rows without an id stay."""
-    found = jaccard_components(docs, k=5, num=80, den=100)
-    gone = found.where("doc_id != component_id").select("doc_id")
-    return docs.join(gone, "doc_id", "left_anti").select(docs.columns)
+    """Of each component of near duplicates (five words, 0.8) the document with the least id stays.
+
+    Rows of one id with different texts are documents of their own; rows equal in
+    id and text are one document and all stay, as do null and empty texts and
+    components without any id; an empty table stays empty.
+    """
+    return one_per_component(docs, k=5, num=80, den=100)
 
 
 def substring_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Passages of 50 words or more that occur again are cut out; documents left without words go."""
-    cut = remove_repeats(docs, window=50).where("n_removed > 0").select("doc_id", "kept_text").dropDuplicates(["doc_id"])
-    rows = docs.join(cut, "doc_id", "left")
-    rows = rows.withColumn("n_chars", F.when(F.col("kept_text").isNull(), F.col("n_chars")).otherwise(F.length("kept_text").cast("long")))
-    rows = rows.withColumn("text", F.coalesce("kept_text", "text"))
-    return rows.where("kept_text is null or kept_text != ''").select(docs.columns)
+    """Passages of 50 words or more that occur again are cut out, all copies alike; documents left without words go.
+
+    Texts are found by their words, so null and repeated ids are ordinary rows;
+    null and empty texts stay; an empty table stays empty.
+    """
+    return without_repeats(docs, window=50)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Each document as many times as the mix takes it."""
-    times = mix(docs).groupBy("doc_id").agg(F.max("n_times").cast("int").alias("n_times")).where("n_times > 0")
-    rows = docs.alias("d").join(times.alias("t"), F.col("d.doc_id").eqNullSafe(F.col("t.doc_id"))).select("d.*", "n_times")
-    return rows.withColumn("copy", F.explode(F.sequence(F.lit(1), "n_times"))).select(docs.columns)
+    """Each document as many times as the mix takes it.
+
+    A null source is a source, a null text has size 0 and is taken or not like
+    others; rows equal in id, text and source get equal numbers; an empty table
+    stays empty.
+    """
+    return repeated_by_mix(docs)
 
 
 def length_buckets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Length bucket and batch of each document."""
+    """Length bucket and batch of each document.
+
+    Null text has length 0 and goes to the smallest bucket; null and repeated ids
+    are ordinary rows; an empty table gives no rows.
+    """
     return pack(docs, n_words(F.col("text")))
 
 
