@@ -380,20 +380,44 @@ def test_archive_faults_are_found():
 PAGE = "<html><head><title>t</title><style>p{{}}</style></head><body><header>Site</header><nav><a>m</a></nav><div class='cookie-notice'>We</div>{extra}<main><h1>T &amp; {n}</h1><p>One<br>two <b>three {n}</b><p>Four</main><div class=comments><p>c</p></div><form>f</form><footer>x</footer></body></html>"
 
 
-def test_main_text_and_wrappers(spark):
-    from refweft.llm.html_text import extract, extract_pages
+def test_main_text_of_single_pages():
+    from refweft.llm.html_text import extract
 
     assert extract(PAGE.format(extra="", n=1), None) == "T & 1\n\nOne two three 1\n\nFour"
     assert extract("", None) == "" and extract("plain <b>t", None) == "plain t"
     assert extract("<div><p>a<div>b</div>c</div><p", None) == "a\n\nb\n\nc"
     assert extract("<div>" * 5000 + "deep", None) == "deep"
-    plain = "<body><div class=box>Same on all pages of the host</div><div class=text><p>Story number {n} tells it.</p></div></body>"
+    inside = "<article><header class=entry-header><h1>T</h1></header><p class=promo-lead>lead</p><p id=comment-policy>policy</p><p>x <math><mi>y</mi></math></p><div class=related-header>kept</div><div class=share-buttons>s</div><aside>a</aside><section id=comments><article class=comment>no</article></section></article>"
+    assert extract(f"<body><nav>n</nav>{inside}</body>", None) == "T\n\nlead\n\npolicy\n\nx y\n\nkept"
+    assert extract("<header>Site</header><div class=post><header class=post-header><h1>H</h1></header><p>words</p></div><div class=footer>f</div>", None) == "H\n\nwords"
+
+
+def test_wrappers_are_induced(spark):
+    from refweft.llm.html_text import extract, extract_pages
+
+    plain = "<body><div class=box>Same on all pages of the host</div><div class=text><p>Story number {n} tells it.</p><p>Read on tomorrow</p><p>End {n}</p></div><div class=tags>t{n}</div></body>"
     rows = [(i, "http://a.example/x", plain.format(n=i)) for i in range(8)] + [(90, None, None), (91, "nohost", ""), (91, "http://b.example", "<p>x</p>")]
+    rows += [(100 + i, "http://copy.example", plain.format(n=0)) for i in range(5)]  # copies of one page tell nothing
     got = collections.defaultdict(list)
     for r in extract_pages(spark.createDataFrame(rows, "page_id long, url string, html string").repartition(3)).collect():
         got[r.page_id].append((r.text, r.n_chars))
-    assert got[3] == [("Story number 3 tells it.", 24)]
+    assert got[3] == [("Story number 3 tells it.\n\nEnd 3", 31)]
     assert got[90] == [("", 0)] and sorted(got[91]) == [("", 0), ("x", 1)]
+    assert got[100] == got[104] and got[100][0][0] == extract(plain.format(n=0), None) != got[3][0][0]
+
+
+def test_induction_finds_the_article_without_names(spark):
+    """Pages whose tags and classes say nothing: wrappers give what the marked pages give."""
+    from refweft.llm.html_text import extract, extract_pages
+
+    pages = [r for r in spark.read.parquet("/root/testdata/sf0.01/pages.parquet").collect() if r.html]
+    bare = [(r.page_id, r.url, re.sub(r"<(/?)(article|nav|footer)>", r"<\1div>", r.html).replace('class="ad"', 'class="z"')) for r in pages]
+    want = {r.page_id: extract(r.html, None) for r in pages}
+    alone = {i: extract(html, None) for i, _, html in bare}
+    got = {r.page_id: r.text for r in extract_pages(spark.createDataFrame(bare, "page_id long, url string, html string")).collect()}
+    right = sum(got[i] == want[i] for i in want)
+    assert sum(got[i] != alone[i] for i in want) > len(want) // 20
+    assert right > sum(alone[i] == want[i] for i in want) and right >= 0.9 * len(want), (right, len(want))
 
 
 def test_simple_tree_matching():
@@ -402,7 +426,7 @@ def test_simple_tree_matching():
     a = skeleton(parse("<body><div class=a>x</div><ul><li>1</li><li>2</li></ul><p>k</p></body>"))[0]
     b = skeleton(parse("<body><ul><li>1</li></ul><h1>new</h1><p>k</p></body>"))[0]
     size, pairs = align(a, b)
-    assert size == 5 and [same for *_, same in pairs].count(True) >= 1
+    assert size == 5 == len(pairs)
     assert align(a, a)[0] == len(align(a, a)[1])
 
 
