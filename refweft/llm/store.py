@@ -22,17 +22,29 @@ def row_key(docs: DataFrame) -> list[Column]:
     return [F.coalesce("doc_id", F.lit(0).cast("long")).alias("id0"), F.xxhash64("text").alias("text_hash")]
 
 
-def keep_frequent(rows: DataFrame, often: DataFrame, keys: list[str], deal_by: list[str], total: int, share: int = 1000, lanes: int = 64) -> DataFrame:
-    """The rows whose ``keys`` stand in ``often`` (keys, n), one row there a key.
+def keep_frequent(rows: DataFrame, often: DataFrame, keys: list[str], total: int, share: int = 1000) -> DataFrame:
+    """The rows whose one or two ``keys`` stand in ``often`` (keys, n), one row there a key.
 
-    A key with more than one in ``share`` of the ``total`` rows (so fewer than
-    ``share`` keys: a list of proven size, broadcast) is dealt to ``lanes`` join
-    keys by a hash of ``deal_by``; no task holds all rows of a hot key.
+    Rows of keys with more than one in ``share`` of the ``total`` rows are known by
+    a list of those keys, fewer than ``share``, wherever they are; only rows of
+    other keys move to meet ``often``, so no task holds all rows of a hot key.
     """
-    hot = often.where(F.col("n") * share > total).select(*keys, F.lit(lanes).alias("lanes_"))
-    rows = rows.join(F.broadcast(hot), keys, "left").withColumn("lane_", F.coalesce(F.pmod(F.xxhash64(*deal_by), "lanes_").cast("int"), F.lit(0))).drop("lanes_")
-    often = often.select(*keys).join(F.broadcast(hot), keys, "left").withColumn("lane_", F.explode(F.sequence(F.lit(0), F.coalesce("lanes_", F.lit(1)) - 1))).drop("lanes_")
-    return rows.join(often.hint("merge"), [*keys, "lane_"], "left_semi").drop("lane_")
+    hot = often.where(F.col("n") * share > total).select(*keys).collect()
+    rest = often.where(F.col("n") * share <= total).select(*keys).hint("merge")
+    if not hot:
+        return rows.join(rest, keys, "left_semi")
+    listed = F.col(keys[0]).isin([r[0] for r in hot])
+    if len(keys) == 2:
+        pairs: dict = {}
+        for a, b in hot:
+            pairs.setdefault(a, []).append(b)
+        known = F.lit(False)
+        for n in {len(v) for v in pairs.values()}:
+            some = {a: v for a, v in pairs.items() if len(v) == n}
+            seconds = F.create_map(*[x for a, v in some.items() for x in (F.lit(a), F.array(*map(F.lit, v)))])
+            known = known | (F.col(keys[0]).isin(list(some)) & F.coalesce(F.array_contains(seconds[F.col(keys[0])], F.col(keys[1])), F.lit(False)))
+        listed = known
+    return rows.where(listed).unionByName(rows.where(~listed).join(rest, keys, "left_semi"))
 
 
 def open_shared(path: str, mode: str = "rb"):

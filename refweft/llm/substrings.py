@@ -9,7 +9,7 @@ are compacted into one of the next.  Anchors that occur once prove their windows
 unique.  The windows of the others are verified on the texts by 96 bits of hash.
 
 A run has one row a fingerprint, so a passage that a third of all documents
-share is one row there; its postings are dealt to many tasks.
+share is one row there, and its postings are known without meeting.
 """
 
 from __future__ import annotations
@@ -189,7 +189,7 @@ class FingerprintIndex:
         many = batch.where("many").select("fp", "n")
         total = batch.agg(F.sum("n")).first()[0] or 0
         self.hot |= {r.fp for r in many.where(F.col("n") * SHARE > total).select("fp").collect()}
-        found.append(keep_frequent(postings, many, ["fp"], ["key", "place"], total, SHARE).select("key", "place"))
+        found.append(keep_frequent(postings, many, ["fp"], total, SHARE).select("key", "place"))
         out = found[0]
         for x in found[1:]:
             out = out.unionByName(x)
@@ -305,7 +305,7 @@ def repeated_spans(texts: DataFrame, window: int, gram: int, hot: set[int] = fro
     ``places`` gives the repeated anchors of a text; only windows that hang on
     those are hashed.  A window that many texts share has an anchor that many
     share: windows of the ``hot`` anchors are counted before they meet, and
-    those of one window are dealt to many tasks; the others meet by window.
+    very common ones are known by a list; the others meet by window.
     """
     def hashed(wanted: bool) -> DataFrame:
         rows = texts.select("key", "text", "places").mapInArrow(_window_rows(window, gram, hot, wanted), "fp long, packed long, key long")
@@ -316,7 +316,7 @@ def repeated_spans(texts: DataFrame, window: int, gram: int, hot: set[int] = fro
         common = materialise(hashed(True), "windows")
         often = materialise(common.groupBy("fp", "hi").agg(F.count("*").alias("n")).where("n > 1"), "often")
         total = often.agg(F.sum("n")).first()[0] or 0
-        rows = rows.unionByName(keep_frequent(common, often, ["fp", "hi"], ["key", "packed"], total).select("key", "packed"))
+        rows = rows.unionByName(keep_frequent(common, often, ["fp", "hi"], total, SHARE).select("key", "packed"))
     return rows.groupBy("key").agg(F.collect_list(F.col("packed").bitwiseAND(F.lit(0xFFFFFFFF)).cast("int")).alias("places"))
 
 
