@@ -170,12 +170,13 @@ def _parts(k: int, lower: bool):
 def _passes(num: int, den: int) -> Column:
     """Length and positional filter of two index rows l and r that share a token.
 
-    ``place`` is the token's rank in its whole set in the common rare-first order:
-    what precedes the common token shares at most the lesser rank, what follows
-    the lesser remainder of the full sizes.
+    ``place`` is the token's rank in its whole set in the common rare-first order.
+    It is enough that a similar pair passes at its first common token: nothing
+    before that one is shared, so the overlap is at most the lesser remainder of
+    the full sizes.  That token lies in both prefixes.
     """
     small, large = F.least("l.n", "r.n"), F.greatest("l.n", "r.n")
-    best = F.least("l.place", "r.place") + F.least(F.col("l.n") - F.col("l.place"), F.col("r.n") - F.col("r.place"))
+    best = F.least(F.col("l.n") - F.col("l.place"), F.col("r.n") - F.col("r.place"))
     return (small * den >= large * num) & (best * (den + num) >= (F.col("l.n") + F.col("r.n")) * num)
 
 
