@@ -57,6 +57,9 @@ class ReconConfig:
 
     evidence: 1 attribute-wise, 2 + names against e-mails, 3 + articles, 4 + contacts.
     mode: traditional, propagation, enrichment or full.
+    premerge_keys: by class, the attributes whose equal values unite references
+    before the graph is built; (("Person", ("email",)),) folds by address alone, and
+    a folded reference then has the values of its least member.
     policy: "typed" wakes real-valued neighbours on a rise and boolean ones on a
     merge, "basic" wakes all.  order: "strata", "priority" (strong first) or "none".
     """
@@ -85,9 +88,10 @@ class ReconConfig:
     require_atomic: bool = True
     alias_classes: tuple[str, ...] = ("Venue",)
     premerge: bool = True
+    premerge_keys: tuple[tuple[str, tuple[str, ...]], ...] = (("Person", ("email", "name")), ("Venue", ("name", "year", "location")))
+    derived_non_merge: tuple[tuple[str, str], ...] = ()  # (source, target) classes: a non-merge real-valued source keeps the target apart
     max_contacts: int = 5_000  # contacts of one person that meet pairs under one join key; wider lists are dealt to several
     max_rounds: int = 40
-    checkpoint_every: int = 3
     score_overrides: tuple[tuple[str, Callable], ...] = field(default=(), compare=False)
 
     def with_(self, **changes) -> ReconConfig:

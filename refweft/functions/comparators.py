@@ -95,8 +95,12 @@ def jaccard(a: Column, b: Column) -> Column:
 
 
 def cmp_title(a: Column, b: Column) -> Column:
-    """1 for equal titles in any case, else the tokens' Jaccard coefficient."""
-    return F.when(F.lower(a) == F.lower(b), F.lit(ONE).cast("long")).otherwise(jaccard(tokens(a), tokens(b)))
+    """1 for equal titles in any case, 0.9 if one lacks words of the other, else the better of token overlap and edit ratio."""
+    ta, tb = tokens(a), tokens(b)
+    short = F.least(F.size(ta), F.size(tb))
+    inside = (short >= 3) & (F.size(F.array_intersect(ta, tb)) == short)
+    spelt = F.greatest(jaccard(ta, tb), edit_ratio(F.lower(a), F.lower(b)))
+    return F.when(F.lower(a) == F.lower(b), F.lit(ONE).cast("long")).when(inside, F.lit(900_000).cast("long")).otherwise(spelt)
 
 
 def cmp_pages(a: Column, b: Column) -> Column:
@@ -129,7 +133,8 @@ def acronym_of(short: Column, long: Column) -> Column:
     return (F.size(words) > 1) & (F.instr(short, " ") == 0) & (F.length(letters) > 1) & F.startswith(heads, letters)
 
 
-def cmp_location(a: Column, b: Column) -> Column:
+def cmp_same(a: Column, b: Column) -> Column:
+    """Locations, and years of venues: equal or not."""
     return F.when(a == b, ONE).otherwise(0).cast("long")
 
 

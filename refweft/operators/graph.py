@@ -37,9 +37,10 @@ class EvidenceType:
 
 
 def name_keys(name: Column) -> Column:
-    """Vowel-free family; names of one word meet by that word."""
+    """First consonants of the family with the initial; names of one word meet by that word."""
     family = C.family_part(name)
-    return F.array(F.when(family.isNull(), F.concat(F.lit("1:"), F.lower(name))).otherwise(F.concat(F.lit("f:"), C.skeleton(family))))
+    whole = F.concat(F.lit("f:"), F.substring(C.skeleton(family), 1, 4), F.substring(C.given_part(name), 1, 1))
+    return F.array(F.when(family.isNull(), F.concat(F.lit("1:"), F.lower(name))).otherwise(whole))
 
 
 def name_account_keys(name: Column) -> Column:
@@ -47,11 +48,14 @@ def name_account_keys(name: Column) -> Column:
 
 
 def account_keys(email: Column) -> Column:
-    return F.array_distinct(F.transform(F.split(C.account(email), "_"), lambda p: F.substring(C.skeleton(p), 1, 4)))
+    """First four consonants of each part of the account, and the first two, which is all that a short family has."""
+    parts = F.split(C.account(email), "_")
+    return F.array_distinct(F.concat(F.transform(parts, lambda p: F.substring(C.skeleton(p), 1, 4)), F.transform(parts, lambda p: F.substring(C.skeleton(p), 1, 2))))
 
 
 def email_keys(email: Column) -> Column:
-    return F.array(C.account(email))
+    """First four consonants of each part of the account."""
+    return F.array_distinct(F.transform(F.split(C.account(email), "_"), lambda p: F.substring(C.skeleton(p), 1, 4)))
 
 
 def title_keys(title: Column) -> Column:
@@ -65,11 +69,11 @@ def pages_keys(pages: Column) -> Column:
 
 
 def venue_keys(name: Column) -> Column:
-    """Last word, and the first letters of all words but the last (an acronym: its letters)."""
+    """Last word, and the first three initials (an acronym: its first three letters)."""
     words = F.split(F.lower(name), " ")
-    heads = F.array_join(F.transform(F.slice(words, 1, F.greatest(F.size(words) - 1, F.lit(1))), lambda w: F.substring(w, 1, 1)), "")
-    letters = F.translate(F.lower(name), "0123456789", "")
-    return F.array_distinct(F.array(F.concat(F.lit("w:"), F.element_at(words, -1)), F.when(F.size(words) > 1, F.concat(F.lit("a:"), heads)).otherwise(F.concat(F.lit("a:"), letters))))
+    heads = F.substring(F.array_join(F.transform(words, lambda w: F.substring(w, 1, 1)), ""), 1, 3)
+    letters = F.substring(F.translate(F.lower(name), "0123456789", ""), 1, 3)
+    return F.array_distinct(F.array(F.concat(F.lit("w:"), F.element_at(words, -1)), F.concat(F.lit("a:"), F.when(F.size(words) > 1, heads).otherwise(letters))))
 
 
 EVIDENCE = (
@@ -150,8 +154,8 @@ def atomic_nodes(refs: ReferenceSet, cfg: ReconConfig) -> DataFrame:
     nodes = nodes.where((F.col("cls") != "Venue") | F.col("l2").isNull() | F.col("h2").isNull() | (F.abs(F.col("l2").cast("int") - F.col("h2").cast("int")) <= 1))
     both = {i: F.col(f"l{i}").isNotNull() & F.col(f"h{i}").isNotNull() for i in (1, 2, 3)}
     cross = (F.col("l1").isNotNull() & F.col("h2").isNotNull()) | (F.col("h1").isNotNull() & F.col("l2").isNotNull())
-    year = F.when(F.col("cls") == "Article", C.cmp_year(F.col("l3").cast("int"), F.col("h3").cast("int"))).when(F.col("cls") == "Venue", C.cmp_location(F.col("l3"), F.col("h3")))
-    venue_year = F.when(F.col("cls") == "Venue", C.cmp_year(F.col("l2").cast("int"), F.col("h2").cast("int")))
+    year = F.when(F.col("cls") == "Article", C.cmp_year(F.col("l3").cast("int"), F.col("h3").cast("int"))).when(F.col("cls") == "Venue", C.cmp_same(F.col("l3"), F.col("h3")))
+    venue_year = F.when(F.col("cls") == "Venue", C.cmp_same(F.col("l2"), F.col("h2")))
     return nodes.select(
         "cls", "ds", "lo", "hi", "x1",
         F.when(F.col("cls") == "Venue", F.when(both[2], venue_year)).otherwise(F.col("x2")).alias("x2"),

@@ -113,8 +113,8 @@ def conversation_contacts(turns: DataFrame) -> DataFrame:
 
 def running_contacts(mail: DataFrame) -> DataFrame:
     """Messages of each person so far, in order of the message."""
-    w = Window.partitionBy("ent").orderBy("event_id", "side").rowsBetween(Window.unboundedPreceding, 0)
-    return mail.select("ent", "event_id", "side", F.count("*").over(w).alias("so_far"))
+    w = Window.partitionBy("ds", "ent").orderBy("event_id", "side").rowsBetween(Window.unboundedPreceding, 0)
+    return mail.select("ds", "ent", "event_id", "side", F.count("*").over(w).alias("so_far"))
 
 
 def previous_message(events: DataFrame) -> DataFrame:

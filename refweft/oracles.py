@@ -21,52 +21,56 @@ def family_of(k: str) -> str:
     return f"({pick(FAMILY_1, f'({k} // 24) % 16')} || {pick(FAMILY_2, f'({k} // 384) % 16')} || {pick(FAMILY_3, f'({k} // 6144) % 8')})"
 
 
-def base(step: int = 10) -> str:
-    ds = f"{pick('A B C D', '(ok // 10) % 4')}" if step == 10 else "'cite'"
-    return f"""
-lines as (select distinct l_orderkey ok, cast(l_linenumber as bigint) ln from lineitem where l_orderkey % {step} = 0),
-base as (select ok, ln, ok * 8 + ln ref_id, {ds} ds, o_custkey ck, year(o_orderdate) oyear, c_nationkey nk
+BASE = f"""
+lines as materialized (select distinct l_orderkey ok, l_linenumber::bigint ln from lineitem),
+base as (select ok, ln, ok * 8 + ln ref_id, ok // 60 blk, {pick('A B C D', '(ok // 60) % 4')} || (ok // 60)::varchar ds, o_custkey % 80 pk, year(o_orderdate) oyear, (c_nationkey % 10 + ok // 60 // 4 % 4 * 5)::bigint nk
   from lines join orders on ok = o_orderkey join customer on c_custkey = o_custkey)"""
 
-
 ARTICLES = f"""
-tw as (select *, {pick(TITLE_WORDS, "ok % 32")} w1, {pick(TITLE_WORDS, "(ok // 32) % 32")} w2, {pick(TITLE_WORDS, "(ok // 1024) % 32")} w3, {pick(TITLE_WORDS, "(ok // 32768) % 32")} w4 from base),
+tm as (select *, ok * 40503 % 1048576 t from base),
+tw as (select *, {pick(TITLE_WORDS, "t % 32")} w1, {pick(TITLE_WORDS, "(t // 32) % 32")} w2, {pick(TITLE_WORDS, "(t // 1024) % 32")} w3, {pick(TITLE_WORDS, "(t // 32768) % 32")} w4 from tm),
 tc as (select *, upper(substr(w1, 1, 1)) || substr(w1, 2) cap from tw),
-articles as (select ds, ref_id,
-  case ((ok // 10) + ln) % 4 when 0 then cap || ' ' || w2 || ' ' || w3 || ' ' || w4 when 1 then w1 || ' ' || w2 || ' ' || w3 || ' ' || w4
+articles as materialized (select ds, ref_id,
+  case (ok + ln) % 4 when 0 then cap || ' ' || w2 || ' ' || w3 || ' ' || w4 when 1 then w1 || ' ' || w2 || ' ' || w3 || ' ' || w4
     when 2 then cap || ' ' || w2 || ' ' || w3 else substr(cap, 1, 2) || substr(cap, 2, 1) || substr(cap, 3) || ' ' || w2 || ' ' || w3 || ' ' || w4 end title,
   case when ln % 3 <> 0 then (ok % 400)::varchar || '-' || (ok % 400 + 5 + ok % 17)::varchar end pages,
   case when ln % 4 <> 0 then oyear end as year, ok ent from tc)"""
 
-VENUES = """
-venues as (select ds, ref_id, case ln % 3 when 0 then n_name when 1 then 'Intl Conf ' || n_name else 'IC' || nk::varchar end as name,
-  case when ln % 5 <> 0 then oyear end as year, case when ln % 2 <> 0 then r_name end as location, nk::bigint * 10000 + oyear ent
-  from base join nation on nk = n_nationkey join region on n_regionkey = r_regionkey)"""
+VENUES = f"""
+vt as (select *, {pick(TITLE_WORDS, "nk")} topic from base join nation on nk = n_nationkey join region on n_regionkey = r_regionkey),
+vl as (select *, 'Intl Conf ' || upper(substr(topic, 1, 1)) || substr(topic, 2) long_name from vt),
+venues as materialized (select ds, ref_id, case ln % 3 when 0 then long_name || ' Series' when 1 then long_name else 'IC' || upper(substr(topic, 1, 1)) || nk::varchar end as name,
+  case when ln % 5 <> 0 then oyear end as year, case when ln % 2 <> 0 then r_name end as location, nk * 10000 + oyear ent from vl)"""
+
+
+def name_key(ent: str, blk: str, letter: str) -> str:
+    return f"(case when {letter} = 'C' and {ent} % 10 = 9 then {ent} - 1 else {ent} end * 7 % 80 * 8 + {blk} // 4 % 8)"
+
 
 PERSONS = f"""
-au as (select ds, ok, ln, oyear, ref_id article, unnest([0, 1, 2]) pos, unnest([ck, (ck + 1 + ok % 3) % (select count(*) from customer),
-  case when (ok // 40) % 2 = 0 then (ck + 5) % (select count(*) from customer) end]) ent from base),
-av as (select *, ((ok // 10) + 5 * ln + pos) % 6 v0 from au where ent is not null),
-aw as (select *, case when ds = 'B' then case when v0 < 3 then 0 else 5 end else v0 end v,
-  case when ds = 'C' then substr({given_of("ent")}, 1, 3) else {given_of("ent")} end g,
-  case when ds = 'C' then {pick(FAMILY_1, "(ent // 24) % 16")} when ds = 'D' and ent = 0 and oyear >= 1999 then {family_of("ent")} || 'ova' else {family_of("ent")} end f from av),
-authors as (select ds, article, pos, article * 4 + pos ref_id, ent,
+au as (select ds, ds[1] letter, blk, ok, ln, oyear, ref_id article, unnest([0, 1, 2]) pos, unnest([pk, (pk + 1 + ok % 3) % 80, case when (ok // 4) % 2 = 0 then (pk + 5) % 80 end]) ent from base),
+av as (select *, (ok + 5 * ln + pos) % 6 v0, {name_key("ent", "blk", "letter")} k from au where ent is not null),
+aw as (select *, case when letter = 'B' then case when v0 < 3 then 0 else 5 end else v0 end v,
+  case when letter = 'C' then substr({given_of("k")}, 1, 3) else {given_of("k")} end g,
+  case when letter = 'C' then {pick(FAMILY_1, "(k // 24) % 16")} when letter = 'D' and ent = 0 and oyear >= 1999 then {family_of("k")} || 'ova' else {family_of("k")} end f from av),
+authors as materialized (select ds, article, pos, article * 4 + pos ref_id, ent,
   case v when 0 then g || ' ' || f when 1 then f || ', ' || substr(g, 1, 1) || '.' when 2 then substr(g, 1, 1) || '. ' || f
     when 3 then g || ' ' || substr(f, 1, 1) || '. ' || f when 4 then g || ' ' || substr(f, 1, 2) || substr(f, 2, 1) || substr(f, 3) else f || ', ' || g end as name from aw)"""
 
 MAIL = f"""
-ev as (select event_id e, ts, user_id k, {pick("A B C D", "(event_id // 40) % 4")} ds from events where event_id % 10 = 0),
-ew as (select *, case when ds = 'D' and k <> 0 and (e // 160) % 2 = 0 then 0 else (k + 1 + (e // 10) % 3) % (select count(distinct user_id) from events) end r from ev),
-ex as (select ds, e, ts, unnest([0, 1]) side, unnest([k, r]) ent from ew),
-ey as (select *, {given_of("ent")} g, {family_of("ent")} || case when ds = 'D' and ent = 0 and ts >= timestamp '2024-01-16' then 'ova' else '' end f from ex),
-mail as (select ds, e, side, 1000000000000 + e * 2 + side ref_id, ent,
-  case (e // 10) % 3 when 1 then lower(substr(g, 1, 3)) when 2 then case when ds = 'C' then substr(g, 1, 3) || ' ' || {pick(FAMILY_1, "(ent // 24) % 16")} else g || ' ' || f end end as name,
-  case when (e // 10) % 4 = 3 and ds <> 'B' then lower(g) || '_' || lower(f) || '@post' || (ent % 5)::varchar || '.example.net'
-    else lower(f) || lower(g) || '@mail' || (ent % 7)::varchar || '.example.org' end email from ey)"""
-
-WORLD = f"""{base()}, {ARTICLES}, {VENUES}, {PERSONS}, {MAIL},
-persons as (select ds, ref_id, 'article' as source, name, null::varchar email, ent from authors union all select ds, ref_id, 'mail', name, email, ent from mail),
-contacts as (select distinct a.ref_id person, b.ref_id contact from authors a join authors b on a.article = b.article and a.ref_id <> b.ref_id
+ev as (select event_id e, event_id // 40 blk, user_id % 80 p, {pick("A B C D", "(event_id // 40) % 4")} letter from events),
+ew as (select *, letter || blk::varchar ds, case when letter = 'D' and p <> 0 and (e // 2) % 2 = 0 then 0 else (p + 1 + (e // 12) % 3) % 80 end q from ev),
+ex as (select ds, blk, letter, e, unnest([0, 1]) side, unnest([p, q]) ent from ew),
+ek as (select *, {name_key("ent", "blk", "letter")} k, case when letter = 'C' and ent % 10 = 9 then '2' else '' end mark from ex),
+ey as (select *, {given_of("k")} g, {family_of("k")} || case when letter = 'D' and ent = 0 and e % 40 >= 20 then 'ova' else '' end f from ek),
+mail as materialized (select ds, e, side, 1000000000000 + e * 2 + side ref_id, ent,
+  case e % 3 when 1 then lower(substr(g, 1, 3)) when 2 then case when letter = 'C' then substr(g, 1, 3) || ' ' || {pick(FAMILY_1, "(k // 24) % 16")} else g || ' ' || f end end as name,
+  case when (e // 3) % 4 = 3 and letter <> 'B' then lower(g) || '_' || lower(f) || mark || '@post' || (ent % 5)::varchar || '.example.net'
+    else lower(f) || lower(g) || mark || '@mail' || (ent % 7)::varchar || '.example.org' end email from ey)"""
+
+WORLD = f"""{BASE}, {ARTICLES}, {VENUES}, {PERSONS}, {MAIL},
+persons as materialized (select ds, ref_id, 'article' as source, name, null::varchar email, ent from authors union all select ds, ref_id, 'mail', name, email, ent from mail),
+contacts as materialized (select distinct a.ref_id person, b.ref_id contact from authors a join authors b on a.article = b.article and a.ref_id <> b.ref_id
   union select a.ref_id, b.ref_id from mail a join mail b on a.e = b.e and a.side <> b.side),
 gold as (select 'Person' cls, ds, ref_id, source, ent from persons union all select 'Article', ds, ref_id, 'article', ent from articles union all select 'Venue', ds, ref_id, 'article', ent from venues)"""
 
@@ -125,7 +129,9 @@ def jac(a: str, b: str) -> str:
 
 
 def cmp_title(a: str, b: str) -> str:
-    return f"cast(case when lower({a}) = lower({b}) then 1000000 else {jac(toks(a), toks(b))} end as bigint)"
+    ta, tb = toks(a), toks(b)
+    inside = f"(least(len({ta}), len({tb})) >= 3 and len(list_intersect({ta}, {tb})) = least(len({ta}), len({tb})))"
+    return f"cast(case when lower({a}) = lower({b}) then 1000000 when {inside} then 900000 else greatest({jac(ta, tb)}, {edit(f'lower({a})', f'lower({b})')}) end as bigint)"
 
 
 def cmp_pages(a: str, b: str) -> str:
@@ -146,8 +152,21 @@ def cmp_venue(a: str, b: str) -> str:
 
 def _venue_keys(x: str) -> str:
     words = f"string_split(lower({x}), ' ')"
-    heads = f"array_to_string(list_transform({words}[1:greatest(len({words}) - 1, 1)], lambda w: substr(w, 1, 1)), '')"
-    return f"list_distinct(['w:' || ({words})[-1], case when len({words}) > 1 then 'a:' || {heads} else 'a:' || translate(lower({x}), '0123456789', '') end])"
+    heads = f"substr(array_to_string(list_transform({words}, lambda w: substr(w, 1, 1)), ''), 1, 3)"
+    return f"list_distinct(['w:' || ({words})[-1], case when len({words}) > 1 then 'a:' || {heads} else 'a:' || substr(translate(lower({x}), '0123456789', ''), 1, 3) end])"
+
+
+def _name_keys(x: str) -> str:
+    return f"[case when {fam(x)} is null then '1:' || lower({x}) else 'f:' || substr({skel(fam(x))}, 1, 4) || substr({giv(x)}, 1, 1) end]"
+
+
+def _email_keys(x: str) -> str:
+    return f"list_distinct(list_transform(string_split({acc(x)}, '_'), lambda p: substr({skel('p')}, 1, 4)))"
+
+
+def _account_keys(x: str) -> str:
+    parts = f"string_split({acc(x)}, '_')"
+    return f"list_distinct(list_concat(list_transform({parts}, lambda p: substr({skel('p')}, 1, 4)), list_transform({parts}, lambda p: substr({skel('p')}, 1, 2))))"
 
 
 def _title_keys(x: str) -> str:
@@ -156,9 +175,9 @@ def _title_keys(x: str) -> str:
 
 
 KINDS = {
-    "name": ("persons", "name", "name", lambda x: f"[case when {fam(x)} is null then '1:' || lower({x}) else 'f:' || {skel(fam(x))} end]", None, cmp_name, "Person", 1),
-    "email": ("persons", "email", "email", lambda x: f"[{acc(x)}]", None, cmp_email, "Person", 2),
-    "name_email": ("persons", "name", "email", lambda x: f"[substr({skel(fam(x))}, 1, 4)]", lambda x: f"list_distinct(list_transform(string_split({acc(x)}, '_'), lambda p: substr({skel('p')}, 1, 4)))", cmp_name_email, "Person", 3),
+    "name": ("persons", "name", "name", _name_keys, None, cmp_name, "Person", 1),
+    "email": ("persons", "email", "email", _email_keys, None, cmp_email, "Person", 2),
+    "name_email": ("persons", "name", "email", lambda x: f"[substr({skel(fam(x))}, 1, 4)]", _account_keys, cmp_name_email, "Person", 3),
     "title": ("articles", "title", "title", _title_keys, None, cmp_title, "Article", 1),
     "pages": ("articles", "pages", "pages", lambda x: f"[split_part({x}, '-', 1)]", None, cmp_pages, "Article", 2),
     "venue": ("venues", "name", "name", _venue_keys, None, cmp_venue, "Venue", 1),
@@ -185,11 +204,11 @@ def nodes_cte(level: int = 4) -> str:
     kinds = [k for k in KINDS if level > 1 or k != "name_email"]
     year = "cast(case when {a} = {b} then 1000000 when abs({a} - {b}) = 1 then 500000 else 0 end as bigint)"
     return f"""{WORLD}, {", ".join(pairs_cte(k) for k in kinds)},
-evid as ({" union all ".join(lifted(k) for k in kinds)}),
+evid as materialized ({" union all ".join(lifted(k) for k in kinds)}),
 raw as (select cls, ds, lo, hi, max(case when slot = 1 then sim end) x1, max(case when slot = 2 then sim end) x2, max(case when slot = 3 then sim end) x3 from evid group by all),
 facts as (select 'Person' cls, ref_id, name v1, email v2, null::bigint y, null::varchar loc from persons union all select 'Article', ref_id, title, pages, year, null from articles union all select 'Venue', ref_id, name, null, year, location from venues),
-nodes as (select r.cls, r.ds, lo, hi, x1,
-    case when r.cls = 'Venue' then case when l.y is not null and h.y is not null then {year.format(a="l.y", b="h.y")} end else x2 end x2,
+nodes as materialized (select r.cls, r.ds, lo, hi, x1,
+    case when r.cls = 'Venue' then case when l.y is not null and h.y is not null then case when l.y = h.y then 1000000 else 0 end end else x2 end x2,
     case when r.cls = 'Person' then x3 when r.cls = 'Article' then case when l.y is not null and h.y is not null then {year.format(a="l.y", b="h.y")} end
       when l.loc is not null and h.loc is not null then case when l.loc = h.loc then 1000000 else 0 end end x3,
     l.v1 is not null and h.v1 is not null has1,
@@ -225,7 +244,7 @@ apk as (select ap.* from ap join nodes p on p.cls = 'Person' and p.lo = tl and p
 vpk as (select n.lo, n.hi from nodes n join nodes v on v.cls = 'Venue' and v.lo = n.lo and v.hi = n.hi where n.cls = 'Article'),
 cp as (select distinct n.lo, n.hi, least(x.contact, y.contact) tl, greatest(x.contact, y.contact) th from nodes n join contacts x on x.person = n.lo join contacts y on y.person = n.hi where n.cls = 'Person'),
 cpk as (select cp.* from cp join nodes p on p.cls = 'Person' and p.lo = tl and p.hi = th where tl <> th union all select * from cp where tl = th),
-edges as (select 'Article' d_cls, lo d_lo, hi d_hi, 'Person' s_cls, tl s_lo, th s_hi, 'rv' dep from apk
+edges as materialized (select 'Article' d_cls, lo d_lo, hi d_hi, 'Person' s_cls, tl s_lo, th s_hi, 'rv' dep from apk
   union all select 'Person', tl, th, 'Article', lo, hi, 'sb' from apk where tl <> th
   union all select 'Article', lo, hi, 'Venue', lo, hi, 'rv' from vpk union all select 'Venue', lo, hi, 'Article', lo, hi, 'sb' from vpk
   union all select 'Person', lo, hi, 'Person', tl, th, 'wb' from cpk where lo <> tl or hi <> th)"""
@@ -234,7 +253,7 @@ ROUND_1 = f"""
 ev1 as (select d_cls cls, d_lo lo, d_hi hi, count(*) filter (dep = 'wb' and s_lo = s_hi) n_wb, max(case when dep = 'rv' and s_cls = 'Person' then case when s_lo = s_hi then 1000000 else 0 end end) author,
   max(case when dep = 'rv' and s_cls = 'Venue' then 0 end) venue from edges group by all),
 s1a as (select n.*, coalesce(n_wb, 0) n_wb, {rv("author", "venue")} rv from nodes n left join ev1 using (cls, lo, hi)),
-s1 as (select *, {total("rv", "0", "n_wb")} sim from s1a)"""
+s1 as materialized (select *, {total("rv", "0", "n_wb")} sim from s1a)"""
 
 ROUND_2 = f"""
 ev2 as (select d_cls cls, d_lo lo, d_hi hi, count(*) filter (dep = 'sb' and s.sim >= 850000) n_sb, count(*) filter (dep = 'wb' and (s_lo = s_hi or s.sim >= 850000)) n_wb,
@@ -245,6 +264,27 @@ s2b as (select *, {rv("author", "venue")} rv2 from s2a),
 s2 as (select *, greatest(sim1, {total("rv2", "n_sb", "n_wb")}) sim2 from s2b)"""
 
 
+def later_round(k: int) -> str:
+    """Scores t{k} of all pairs after another round over the scores before; t1 is the first round."""
+    old = f"t{k - 1}"
+    return f"""
+u{k} as (select d_cls cls, d_lo lo, d_hi hi, count(*) filter (dep = 'sb' and p.sim >= 850000) n_sb, count(*) filter (dep = 'wb' and (s_lo = s_hi or p.sim >= 850000)) n_wb,
+  max(case when dep = 'rv' and s_cls = 'Person' then case when s_lo = s_hi then 1000000 else p.sim end end) author,
+  max(case when dep = 'rv' and s_cls = 'Venue' then p.sim end) venue from edges e left join {old} p on p.cls = e.s_cls and p.lo = e.s_lo and p.hi = e.s_hi group by all),
+v{k} as (select n.cls, n.ds, n.lo, n.hi, n.x1, n.x2, n.x3, n.has1, n.has2, n.has3, n.sim was, coalesce(e.n_sb, 0) n_sb, coalesce(e.n_wb, 0) n_wb, e.author, e.venue from {old} n left join u{k} e using (cls, lo, hi)),
+w{k} as (select *, {rv("author", "venue")} real_ from v{k}),
+t{k} as materialized (select cls, ds, lo, hi, x1, x2, x3, has1, has2, has3, greatest(was, {total("real_", "n_sb", "n_wb")}) sim from w{k})"""
+
+
+def fixed_point(rounds: int = 12) -> str:
+    """The last of ``rounds`` rounds as ``fixed``; a fixed point if fewer are enough."""
+    return f"{ROUND_1}, t1 as (select cls, ds, lo, hi, x1, x2, x3, has1, has2, has3, sim from s1)," + ",".join(later_round(k) for k in range(2, rounds + 1)) + f", fixed as (select * from t{rounds})"
+
+
+#: One pass by strata: venues and persons on their own evidence, articles on the scores of those.
+ONE_PASS = "select cls, lo, hi from s1 where cls <> 'Article' and sim >= 850000 union all select cls, lo, hi from s2 where cls = 'Article' and sim2 >= 850000"
+
+
 def closure(pairs: str, prefix: str = "") -> str:
     """Recursive closure of (cls, lo, hi) rows into clusters of all references in ``gold``."""
     return f"""
@@ -261,7 +301,7 @@ INDEP_PAIRS = f"select cls, lo, hi from (select cls, lo, hi, {rv()} rv from node
 def accuracy(clusters: str, by: str) -> str:
     """Measures per group from (cluster, entity) cells."""
     return f"""
-rows_ as (select c.cls, c.ds, c.ref_id, c.cluster_id, g.ent, g.source from {clusters} c join gold g using (cls, ds, ref_id)),
+rows_ as (select c.cls, c.ds, c.ds[1] slice, c.ref_id, c.cluster_id, g.ent, g.source from {clusters} c join gold g using (cls, ds, ref_id)),
 cell as (select {by}, cls c_, ds d_, cluster_id, ent, count(*) n from rows_ group by all),
 block as (select {by}, c_, d_, cluster_id, sum(n) n, count(*) ents from cell group by all),
 entity as (select {by}, c_, d_, ent, sum(n) n from cell group by all),

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass, replace
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from refweft.config import ReconConfig
@@ -12,7 +12,7 @@ from refweft.operators import constraints as K
 from refweft.operators import graph as G
 from refweft.operators import propagate as P
 from refweft.operators.closure import clusters_of
-from refweft.session import materialise, materialise_counting
+from refweft.session import materialise, materialise_counting, release
 from refweft.sources.worlds import ReferenceSet
 
 
@@ -37,17 +37,16 @@ def all_refs(refs: ReferenceSet, cfg: ReconConfig) -> DataFrame:
 
 
 def premerged(refs: ReferenceSet, cfg: ReconConfig) -> tuple[ReferenceSet, DataFrame]:
-    """References with equal key values folded first: persons by address and name, venues by all three values.
+    """References with equal key values (``cfg.premerge_keys``) folded first.
 
-    Returns the reduced set and (cls, lo, hi) of what was folded.  Persons must
-    also agree in name, so that a reference keeps one value per attribute.
+    Returns the reduced set and (cls, lo, hi) of what was folded.
     """
     out, pairs = refs, []
-    plan = {"Person": ("persons", ["email", "name"]), "Venue": ("venues", ["name", "year", "location"])}
+    plan = dict(cfg.premerge_keys)
     for cls in cfg.classes:
         if cls not in plan:
             continue
-        attr, keys = plan[cls]
+        attr, keys = {"Person": "persons", "Venue": "venues"}[cls], list(plan[cls])
         table = getattr(out, attr)
         m = materialise(G.premerge_by_key(table, keys), "premerge")
         pairs.append(m.where("ref_id != rep").select(F.lit(cls).alias("cls"), F.col("rep").alias("lo"), F.col("ref_id").alias("hi")))
@@ -82,7 +81,11 @@ def build(refs: ReferenceSet, cfg: ReconConfig, user_rules: DataFrame | None = N
         edges = spark.createDataFrame([], "d_cls string, d_lo long, d_hi long, s_cls string, s_lo long, s_hi long, dep string")
     edges = materialise(edges, "edges")
     rules = K.cannot_link(refs, nodes, cfg, user_rules) if cfg.constraints and "Person" in cfg.classes or user_rules is not None else spark.createDataFrame([], "cls string, lo long, hi long, rule string")
-    return nodes, edges, materialise(rules, "rules")
+    rules = materialise(rules, "rules")
+    if cfg.derived_non_merge:
+        derived = K.derive_non_merge(nodes, edges, rules, cfg.derived_non_merge).withColumn("rule", F.lit("derived"))
+        rules = materialise(rules.unionByName(derived), "rules")
+    return nodes, edges, rules
 
 
 def _alias(nodes: DataFrame, members: DataFrame, log: DataFrame, cfg: ReconConfig) -> DataFrame:
@@ -133,11 +136,11 @@ def reconcile(
     whole = refs
     refs, folded = prepared or prepare(refs, cfg)
     first, edges, rules = graph or build(refs, cfg, user_rules)
-    members = _alias_members(refs, first, cfg)
+    first_edges, members = edges, _alias_members(refs, first, cfg)
     degrees = G.contact_lists(refs, cfg).groupBy("person").agg(F.count("*").alias("n")) if cfg.wb_shape == "relative" else None
     nodes, active = P.write_state(P.initial_state(first, rules, cfg, degrees))
-    log = spark.createDataFrame([], "cls string, lo long, hi long, sim long, round int")
-    stats: list[tuple] = []
+    ruled = bool(cfg.constraints) or user_rules is not None
+    merged_by_round, cut_by_round, stats = [], [], []
     reps = spark.createDataFrame([], "cls string, ref long, rep long")
     step = 0
     while active:
@@ -147,28 +150,63 @@ def reconcile(
         counts = {"evaluated": F.count(F.lit(1)), "raised": F.count_if(F.col("new") > F.col("old")), "merges": F.count_if("merges")}
         delta, told = materialise_counting(P.decide(picked, P.gather(picked, nodes, edges), cfg), "delta", **counts)
         woken = P.wake(delta, edges, cfg) if cfg.propagates and (told["raised"] or told["merges"]) else None
-        nodes = P.apply_round(nodes, delta, woken, cfg)
-        log = log.unionByName(delta.where("merges").select(*P.KEY, F.col("new").alias("sim"), F.lit(step).alias("round")))
-        if cfg.propagates and members is not None and told["merges"]:
-            nodes = _learn(nodes, members, log, reps, cfg)
-        if cfg.enriches and told["merges"]:
-            nodes, edges, hooks, cut = _contract(materialise(nodes, "state"), edges, cfg)
-            log = log.join(cut, P.KEY, "left_anti")
-            reps = _compose(reps, hooks)
-        nodes, active = P.write_state(nodes)
-        if step % cfg.checkpoint_every == cfg.checkpoint_every - 1:
-            log = materialise(log, "log")
+        state, spent = P.apply_round(nodes, delta, woken, cfg), [nodes, delta]
+        if told["merges"]:
+            merged_by_round.append(materialise(delta.where("merges").select(*P.KEY, F.col("new").alias("sim"), F.lit(step).alias("round")), "log"))
+            if cfg.propagates and members is not None:
+                state = _learn(state, members, _log(spark, merged_by_round, cut_by_round), reps, cfg)
+            if cfg.enriches:
+                hooks, cut = _hooks(nodes, merged_by_round[-1], ruled)
+                if cut is not None:
+                    cut_by_round.append(cut)
+                    gone = F.coalesce("cut", F.lit(False))
+                    state = state.join(cut.withColumn("cut", F.lit(True)), P.KEY, "left")
+                    state = state.withColumn("banned", F.col("banned") | gone).withColumn("merged", F.col("merged") & ~gone).withColumn("lane", F.when(gone, P.INACTIVE).otherwise(F.col("lane")))
+                state = P.pooled_state(state.select(*P.NODE), hooks)
+                pooled = materialise(P.pooled_edges(edges, hooks), "edges")
+                reps, spent = _compose(reps, hooks), [*spent, reps, hooks]
+        fresh, active = P.write_state(state)
+        if told["merges"] and cfg.enriches:
+            if edges is not first_edges:
+                spent.append(edges)
+            edges = pooled
+        nodes = fresh
+        release(*spent)
         stats.append((step, told["evaluated"], told["raised"], told["merges"], sum(active.values())))
         step += 1
     stats_df = spark.createDataFrame(stats, "round int, evaluated long, raised long, merged long, active long")
-    log = materialise(log, "log")
-    kept = log
-    if cfg.constraints or user_rules is not None:
-        kept = _cut(log, nodes, rules, cfg)
+    log = materialise(_log(spark, merged_by_round, cut_by_round), "log")
+    release(*merged_by_round, *cut_by_round)
+    kept = _cut(log, nodes, rules, cfg) if ruled else log
     pairs = kept.select(*P.KEY)
     if folded is not None:
         pairs = pairs.unionByName(folded)
-    return Reconciliation(clusters_of(all_refs(whole, cfg), pairs), nodes, edges, kept, rules, stats_df)
+    return Reconciliation(materialise(clusters_of(all_refs(whole, cfg), pairs), "clusters"), nodes, edges, kept, rules, stats_df)
+
+
+def _log(spark: SparkSession, merged: list[DataFrame], cut: list[DataFrame]) -> DataFrame:
+    """All merges so far but those that were cut again."""
+    log = spark.createDataFrame([], "cls string, lo long, hi long, sim long, round int")
+    for m in merged:
+        log = log.unionByName(m)
+    for c in cut:
+        log = log.join(c, P.KEY, "left_anti")
+    return log
+
+
+def _hooks(nodes: DataFrame, fresh: DataFrame, ruled: bool) -> tuple[DataFrame, DataFrame | None]:
+    """What enrichment folds after a round, unless a rule keeps two of them apart, and the pairs cut for that.
+
+    Two merges that would join the two sides of a non-merge pair through one
+    common reference are not both made; the weaker is cut.
+    """
+    merged = nodes.where("merged and not banned").select(*P.KEY, "sim").unionByName(fresh.select(*P.KEY, "sim"))
+    cut = None
+    if ruled:
+        cut, told = materialise_counting(K.negative_pass(nodes.where("banned").select(*P.KEY), merged.withColumn("merged", F.lit(True)), "if_merged"), "cut", n=F.count(F.lit(1)))
+        cut = cut if told["n"] else None
+    kept = merged if cut is None else merged.join(cut, P.KEY, "left_anti")
+    return materialise(kept.groupBy("cls", F.col("hi").alias("ref")).agg(F.min("lo").alias("rep")), "hooks"), cut
 
 
 def _compose(reps: DataFrame, hooks: DataFrame) -> DataFrame:
@@ -191,25 +229,6 @@ def _learn(nodes: DataFrame, members: DataFrame, log: DataFrame, reps: DataFrame
     return rows.withColumn("x1", F.greatest("x1", "learnt")).select(*P.NODE)
 
 
-def _contract(nodes: DataFrame, edges: DataFrame, cfg: ReconConfig) -> tuple[DataFrame, DataFrame, DataFrame, DataFrame]:
-    """Enrichment: fold merged references into one, unless a rule keeps two of them apart.
-
-    Two merges of this round that would join the two sides of a non-merge pair
-    through one common reference are not both made; the weaker is cut.
-    """
-    cut = nodes.select(*P.KEY).limit(0)
-    if cfg.constraints:
-        banned = nodes.where("banned").select(*P.KEY)
-        merged = nodes.where("merged").select(*P.KEY, "sim", "merged")
-        cut = materialise(K.negative_pass(banned, merged, "if_merged"), "cut")
-        nodes = nodes.join(cut.withColumn("cut", F.lit(True)), P.KEY, "left")
-        gone = F.coalesce("cut", F.lit(False))
-        nodes = nodes.withColumn("banned", F.col("banned") | gone).withColumn("merged", F.col("merged") & ~gone)
-        nodes = materialise(nodes.withColumn("lane", F.when(gone, P.INACTIVE).otherwise(F.col("lane"))).select(*P.NODE), "state")
-    hooks = materialise(P.hooks_of(nodes), "hooks")
-    return P.pooled_state(nodes, hooks), materialise(P.pooled_edges(edges, hooks), "edges"), hooks, cut
-
-
 def _cut(log: DataFrame, nodes: DataFrame, rules: DataFrame, cfg: ReconConfig) -> DataFrame:
     """The merges that survive the negative pass over rules and pooled non-merge pairs."""
     bad = materialise(rules.select(*P.KEY).unionByName(nodes.where("banned").select(*P.KEY)).distinct(), "bad")

@@ -1,9 +1,12 @@
 """References derived from the given tables by integer arithmetic on their keys.
 
-The tables hold no misspelt persons, so persons, articles and venues are derived
-in four data sets of different character, with the table keys as gold standard.
-Every reference carries ``ds``, its data set; references of different data sets
-are never compared.
+The tables hold no misspelt persons, so persons, articles and venues are derived,
+with the table keys as gold standard.  All orders and events take part.  They are
+dealt to data sets as to desktops: a run of ``DESK_ORDERS`` orders and
+``DESK_MESSAGES`` events belongs to one user's desktop, of one of four characters
+A to D in turn.  Every reference carries ``ds``, its data set (letter and number);
+references of different data sets are never compared, so the work grows in
+proportion to the number of desktops.
 """
 
 from __future__ import annotations
@@ -22,6 +25,7 @@ FAMILY_1 = "Bar Cor Dal Fen Gor Hal Kar Lem Mor Nar Pel Rud Sol Tor Val Wen"
 FAMILY_2 = "an en ib ol ur ak et im os un ar el id on us at"
 FAMILY_3 = "der sky ton ley man ric vik zon"
 SLICES = "A B C D"
+DESK_ORDERS, DESK_MESSAGES, DESK_PERSONS = 60, 40, 80
 
 
 @dataclass(frozen=True)
@@ -60,6 +64,23 @@ def family_of(k: Column) -> Column:
     return F.concat(pick(FAMILY_1, _div(k, 24) % 16), pick(FAMILY_2, _div(k, 384) % 16), pick(FAMILY_3, _div(k, 6144) % 8))
 
 
+def desk_of(key: Column, size: int) -> list[Column]:
+    """Columns ``blk`` and ``ds`` of the desktop to which a key belongs."""
+    blk = _div(key, size)
+    return [blk.alias("blk"), F.concat(pick(SLICES, blk % 4), blk.cast("string")).alias("ds")]
+
+
+def slice_of(ds: Column) -> Column:
+    """The character of a data set."""
+    return F.substring(ds, 1, 1)
+
+
+def name_key(ent: Column, blk: Column, short: Column) -> Column:
+    """Key of a person's name: every eighth name of the list, neighbours far apart; in short lists some share all of it."""
+    own = F.when(short & (ent % 10 == 9), ent - 1).otherwise(ent)
+    return own * 7 % DESK_PERSONS * 8 + _div(blk, 4) % 8
+
+
 def written_name(given: Column, family: Column, variant: Column) -> Column:
     """A name in one of six spellings."""
     initial = F.substring(given, 1, 1)
@@ -75,23 +96,21 @@ def written_name(given: Column, family: Column, variant: Column) -> Column:
 
 
 def article_base(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """One row per article reference: ok, ln, ref_id, ds, order date and the buyer's nation.
-
-    All orders take part; the order key only deals them to data sets.
-    """
-    lines = load(spark, sf_dir, "lineitem").select(F.col("l_orderkey").alias("ok"), F.col("l_linenumber").alias("ln")).distinct()
+    """One row per article reference: ok, ln, ref_id, blk, ds, the buyer as a person of the desktop (pk), its venue (nk) and year."""
+    lines = load(spark, sf_dir, "lineitem").select(F.col("l_orderkey").alias("ok"), F.col("l_linenumber").cast("long").alias("ln")).distinct()
     orders = load(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("ok"), F.col("o_custkey").alias("ck"), F.year("o_orderdate").alias("oyear"))
-    buyers = load(spark, sf_dir, "customer").select(F.col("c_custkey").alias("ck"), F.col("c_nationkey").alias("nk"))
-    rows = lines.join(orders, "ok").join(buyers, "ck")
-    return rows.withColumn("ref_id", F.col("ok") * 8 + F.col("ln")).withColumn("ds", pick(SLICES, _div(F.col("ok"), 10) % 4))
+    buyers = load(spark, sf_dir, "customer").select(F.col("c_custkey").alias("ck"), F.col("c_nationkey").cast("long").alias("nation"))
+    rows = lines.join(orders, "ok").join(buyers, "ck").select("ok", "ln", (F.col("ok") * 8 + F.col("ln")).alias("ref_id"), *desk_of(F.col("ok"), DESK_ORDERS), (F.col("ck") % DESK_PERSONS).alias("pk"), "nation", "oyear")
+    return rows.withColumn("nk", F.col("nation") % 10 + _div(F.col("blk"), 4) % 4 * 5).drop("nation")
 
 
 def _titles(base: DataFrame, with_year: bool) -> DataFrame:
     ok, ln = F.col("ok"), F.col("ln")
-    w = [pick(TITLE_WORDS, _div(ok, d) % 32) for d in (1, 32, 1024, 32768)]
+    mixed = ok * 40503 % 1048576  # neighbouring orders get unlike words
+    w = [pick(TITLE_WORDS, _div(mixed, d) % 32) for d in (1, 32, 1024, 32768)]
     cap = F.concat(F.upper(F.substring(w[0], 1, 1)), F.substring(w[0], 2, 100))
     doubled = F.concat(F.substring(cap, 1, 2), F.substring(cap, 2, 1), F.substring(cap, 3, 100))
-    v = (_div(ok, 10) + ln) % 4
+    v = (ok + ln) % 4
     title = F.when(v == 0, F.concat_ws(" ", cap, *w[1:])).when(v == 1, F.concat_ws(" ", *w)).when(v == 2, F.concat_ws(" ", cap, w[1], w[2])).otherwise(F.concat_ws(" ", doubled, *w[1:]))
     pages = F.when(ln % 3 != 0, F.concat_ws("-", (ok % 400).cast("string"), (ok % 400 + 5 + ok % 17).cast("string")))
     year = F.when(ln % 4 != 0, F.col("oyear")) if with_year else F.lit(None).cast("int")
@@ -99,59 +118,65 @@ def _titles(base: DataFrame, with_year: bool) -> DataFrame:
 
 
 def _venues(spark: SparkSession, sf_dir: str, base: DataFrame, noise: bool) -> DataFrame:
-    nation = load(spark, sf_dir, "nation").join(load(spark, sf_dir, "region"), F.col("n_regionkey") == F.col("r_regionkey")).select(F.col("n_nationkey").alias("nk"), "n_name", "r_name")
-    if noise:
-        wrong = (_div(F.col("ok"), 100) + F.col("ln")) % 7 == 0
-        base = base.withColumn("nk", F.when(wrong, (F.col("nk") + 1) % 25).otherwise(F.col("nk")).cast("int"))
+    region = load(spark, sf_dir, "nation").join(load(spark, sf_dir, "region"), F.col("n_regionkey") == F.col("r_regionkey")).select(F.col("n_nationkey").cast("long").alias("nk"), "r_name")
     ln = F.col("ln")
-    name = F.when(ln % 3 == 0, F.col("n_name")).when(ln % 3 == 1, F.concat(F.lit("Intl Conf "), "n_name")).otherwise(F.concat(F.lit("IC"), F.col("nk").cast("string")))
-    return base.join(nation, "nk").select(
+    if noise:
+        wrong = (F.col("ok") + ln) % 7 == 0
+        base = base.withColumn("nk", F.when(wrong, (F.col("nk") + 1) % 25).otherwise(F.col("nk")))
+    topic = pick(TITLE_WORDS, F.col("nk"))
+    long = F.concat(F.lit("Intl Conf "), F.upper(F.substring(topic, 1, 1)), F.substring(topic, 2, 100))
+    name = F.when(ln % 3 == 0, F.concat(long, F.lit(" Series"))).when(ln % 3 == 1, long).otherwise(F.concat(F.lit("IC"), F.upper(F.substring(topic, 1, 1)), F.col("nk").cast("string")))
+    return base.join(region, "nk").select(
         "ds", "ref_id", name.alias("name"), F.when(ln % 5 != 0, F.col("oyear")).alias("year"), F.when(ln % 2 != 0, F.col("r_name")).alias("location"),
         (F.col("nk") * 10000 + F.col("oyear")).cast("long").alias("ent"),
     )
 
 
-def article_persons(base: DataFrame, n_customers: int) -> DataFrame:
+def article_persons(base: DataFrame) -> DataFrame:
     """Author references: ds, article, pos, ref_id, ent, name."""
-    ok, ck = F.col("ok"), F.col("ck")
-    ents = F.array(ck, (ck + 1 + ok % 3) % n_customers, F.when(_div(ok, 40) % 2 == 0, (ck + 5) % n_customers))
-    rows = base.select("ds", "ok", "ln", "oyear", F.col("ref_id").alias("article"), F.posexplode(ents).alias("pos", "ent")).where("ent is not null")
-    variant = (_div(F.col("ok"), 10) + 5 * F.col("ln") + F.col("pos")) % 6
-    variant = F.when(F.col("ds") == "B", F.when(variant < 3, 0).otherwise(5)).otherwise(variant)
-    short = F.col("ds") == "C"
-    family = F.when(short, pick(FAMILY_1, _div(F.col("ent"), 24) % 16)).otherwise(family_of(F.col("ent")))
-    family = F.when((F.col("ds") == "D") & (F.col("ent") == 0) & (F.col("oyear") >= 1999), F.concat(family, F.lit("ova"))).otherwise(family)
-    given = F.when(short, F.substring(given_of(F.col("ent")), 1, 3)).otherwise(given_of(F.col("ent")))
+    ok, pk = F.col("ok"), F.col("pk")
+    ents = F.array(pk, (pk + 1 + ok % 3) % DESK_PERSONS, F.when(_div(ok, 4) % 2 == 0, (pk + 5) % DESK_PERSONS))
+    rows = base.select("ds", "blk", "ok", "ln", "oyear", F.col("ref_id").alias("article"), F.posexplode(ents).alias("pos", "ent")).where("ent is not null")
+    variant = (F.col("ok") + 5 * F.col("ln") + F.col("pos")) % 6
+    variant = F.when(slice_of(F.col("ds")) == "B", F.when(variant < 3, 0).otherwise(5)).otherwise(variant)
+    short = slice_of(F.col("ds")) == "C"
+    key = name_key(F.col("ent"), F.col("blk"), short)
+    family = F.when(short, pick(FAMILY_1, _div(key, 24) % 16)).otherwise(family_of(key))
+    renamed = (slice_of(F.col("ds")) == "D") & (F.col("ent") == 0) & (F.col("oyear") >= 1999)
+    family = F.when(renamed, F.concat(family, F.lit("ova"))).otherwise(family)
+    given = F.when(short, F.substring(given_of(key), 1, 3)).otherwise(given_of(key))
     return rows.select("ds", "article", "pos", (F.col("article") * 4 + F.col("pos")).alias("ref_id"), "ent", written_name(given, family, variant).alias("name"))
 
 
 def mail_persons(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Sender and recipient references: ds, event_id, side, ref_id, ent, name, email."""
-    events = load(spark, sf_dir, "events")
-    users = events.agg(F.countDistinct("user_id")).first()[0]
-    e = F.col("event_id")
-    rows = events.withColumn("ds", pick(SLICES, _div(e, 40) % 4))
-    owner = (F.col("ds") == "D") & (F.col("user_id") != 0) & (_div(e, 160) % 2 == 0)
-    recipient = F.when(owner, F.lit(0)).otherwise((F.col("user_id") + 1 + _div(e, 10) % 3) % users).cast("long")
-    rows = rows.select("ds", "event_id", "ts", F.posexplode(F.array("user_id", recipient)).alias("side", "ent"))
-    k = F.col("ent")
-    renamed = (F.col("ds") == "D") & (k == 0) & (F.col("ts") >= F.lit("2024-01-16").cast("timestamp_ntz"))
-    family = F.when(renamed, F.concat(family_of(k), F.lit("ova"))).otherwise(family_of(k))
-    given = given_of(k)
-    shown_given = F.when(F.col("ds") == "C", F.substring(given, 1, 3)).otherwise(given)
-    shown_family = F.when(F.col("ds") == "C", pick(FAMILY_1, _div(k, 24) % 16)).otherwise(family)
-    name = F.when(_div(e, 10) % 3 == 1, F.lower(F.substring(given, 1, 3))).when(_div(e, 10) % 3 == 2, F.concat(shown_given, F.lit(" "), shown_family))
-    second = F.concat(F.lower(given), F.lit("_"), F.lower(family), F.lit("@post"), (k % 5).cast("string"), F.lit(".example.net"))
-    first = F.concat(F.lower(family), F.lower(given), F.lit("@mail"), (k % 7).cast("string"), F.lit(".example.org"))
-    email = F.when((_div(e, 10) % 4 == 3) & (F.col("ds") != "B"), second).otherwise(first)
+    e, k = F.col("event_id"), F.col("user_id") % DESK_PERSONS
+    rows = load(spark, sf_dir, "events").select("event_id", k.alias("k"), *desk_of(e, DESK_MESSAGES))
+    slice_ = slice_of(F.col("ds"))
+    owner = (slice_ == "D") & (F.col("k") != 0) & (_div(e, 2) % 2 == 0)
+    recipient = F.when(owner, F.lit(0).cast("long")).otherwise((F.col("k") + 1 + _div(e, 12) % 3) % DESK_PERSONS)
+    rows = rows.select("ds", "blk", "event_id", F.posexplode(F.array("k", recipient)).alias("side", "ent"))
+    short, ent = slice_ == "C", F.col("ent")
+    key = name_key(ent, F.col("blk"), short)
+    renamed = (slice_ == "D") & (ent == 0) & (e % DESK_MESSAGES >= DESK_MESSAGES // 2)
+    family = F.when(renamed, F.concat(family_of(key), F.lit("ova"))).otherwise(family_of(key))
+    given = given_of(key)
+    shown = F.when(short, F.concat_ws(" ", F.substring(given, 1, 3), pick(FAMILY_1, _div(key, 24) % 16))).otherwise(F.concat_ws(" ", given, family))
+    name = F.when(e % 3 == 1, F.lower(F.substring(given, 1, 3))).when(e % 3 == 2, shown)
+    mark = F.when(short & (ent % 10 == 9), F.lit("2")).otherwise(F.lit(""))  # namesakes have accounts of their own
+    second = F.concat(F.lower(given), F.lit("_"), F.lower(family), mark, F.lit("@post"), (ent % 5).cast("string"), F.lit(".example.net"))
+    first = F.concat(F.lower(family), F.lower(given), mark, F.lit("@mail"), (ent % 7).cast("string"), F.lit(".example.org"))
+    email = F.when((_div(e, 3) % 4 == 3) & (slice_ != "B"), second).otherwise(first)
     return rows.select("ds", "event_id", "side", (F.lit(10**12) + F.col("event_id") * 2 + F.col("side")).alias("ref_id"), "ent", name.alias("name"), email.alias("email"))
 
 
-def _assemble(authors: DataFrame, mail: DataFrame | None, articles: DataFrame, venues: DataFrame) -> ReferenceSet:
+def _assemble(store, authors: DataFrame, mail: DataFrame | None, articles: DataFrame, venues: DataFrame) -> ReferenceSet:
+    authors, articles, venues = store(authors, "authors"), store(articles, "articles"), store(venues, "venues")
     written = authors.select("ds", "ref_id", F.lit("article").alias("source"), "name", F.lit(None).cast("string").alias("email"), "ent")
     a, b = authors.select("article", F.col("ref_id").alias("person")), authors.select("article", F.col("ref_id").alias("contact"))
     contacts = a.join(b, "article").where("person != contact").select("person", "contact")
     if mail is not None:
+        mail = store(mail, "mail")
         written = written.unionByName(mail.select("ds", "ref_id", F.lit("mail").alias("source"), "name", "email", "ent"))
         x = mail.select("event_id", F.col("ref_id").alias("person"), "side")
         y = mail.select("event_id", F.col("ref_id").alias("contact"), F.col("side").alias("other"))
@@ -162,19 +187,23 @@ def _assemble(authors: DataFrame, mail: DataFrame | None, articles: DataFrame, v
 
     gold = golden(written, "Person", F.col("source")).unionByName(golden(articles, "Article", F.lit("article"))).unionByName(golden(venues, "Venue", F.lit("article")))
     authored = authors.select("article", "pos", F.col("ref_id").alias("person"))
-    return ReferenceSet(written.drop("ent"), articles.drop("ent"), venues.drop("ent"), authored, articles.select(F.col("ref_id").alias("article"), F.col("ref_id").alias("venue")), contacts, gold)
+    return ReferenceSet(written.drop("ent"), articles.drop("ent"), venues.drop("ent"), authored, articles.select(F.col("ref_id").alias("article"), F.col("ref_id").alias("venue")), store(contacts, "contacts"), gold)
+
 
+def _lazy(df: DataFrame, tag: str) -> DataFrame:
+    return df
 
-def personal_world(spark: SparkSession, sf_dir: str) -> ReferenceSet:
-    """Articles, authors and venues of all orders, and the persons of all events."""
-    base = article_base(spark, sf_dir)
-    n = load(spark, sf_dir, "customer").count()
-    return _assemble(article_persons(base, n), mail_persons(spark, sf_dir), _titles(base, True), _venues(spark, sf_dir, base, False))
+
+def personal_world(spark: SparkSession, sf_dir: str, store=_lazy) -> ReferenceSet:
+    """Articles, authors and venues of all orders, and the persons of all events.
+
+    ``store(df, tag)`` may write what several tables share, as ``materialise`` does.
+    """
+    base = store(article_base(spark, sf_dir), "base")
+    return _assemble(store, article_persons(base), mail_persons(spark, sf_dir), _titles(base, True), _venues(spark, sf_dir, base, False))
 
 
-def citation_world(spark: SparkSession, sf_dir: str) -> ReferenceSet:
-    """Citations of all orders: no e-mail, no article year, some wrong venues; one data set."""
-    base = article_base(spark, sf_dir).withColumn("ds", F.lit("A"))
-    n = load(spark, sf_dir, "customer").count()
-    articles, venues, authors = _titles(base, False), _venues(spark, sf_dir, base, True), article_persons(base, n)
-    return _assemble(*(x.withColumn("ds", F.lit("cite")) if x is not None else None for x in (authors, None, articles, venues)))
+def citation_world(spark: SparkSession, sf_dir: str, store=_lazy) -> ReferenceSet:
+    """Citations of all orders: no e-mail, no article year, some wrong venues; bibliographies of character A."""
+    base = store(article_base(spark, sf_dir).withColumn("ds", F.concat(F.lit("A"), F.col("blk").cast("string"))), "base")
+    return _assemble(store, article_persons(base), None, _titles(base, False), _venues(spark, sf_dir, base, True))

@@ -23,4 +23,7 @@ def test_references_keep_their_gold_over_all_orders(spark, sf_dir):
     refs = personal_world(spark, sf_dir)
     ids = refs.gold.groupBy("cls", "ref_id").count()
     assert ids.where("count > 1").count() == 0
-    assert {r.ds for r in refs.articles.select("ds").distinct().collect()} == set("ABCD")
+    names = {r.ds for r in refs.articles.select("ds").distinct().collect()}
+    assert {n[0] for n in names} == set("ABCD") and len(names) == 25
+    sizes = [r["count"] for r in refs.persons.groupBy("ds").count().collect()]
+    assert max(sizes) < 1_000  # data sets are bounded, whatever the scale
