@@ -138,19 +138,8 @@ def cmp_same(a: Column, b: Column) -> Column:
     return F.when(a == b, ONE).otherwise(0).cast("long")
 
 
-def shingles(text: Column, k: int = 5) -> Column:
-    """Distinct k-word shingles of lower-case text; a shorter text is one shingle.
-
-    k shifted copies of the word array are zipped, so the text is split k times,
-    not once for every shingle.
-    """
-    w = F.split(F.lower(text), " ")
-    n = F.greatest(F.size(w) - (k - 1), F.lit(1))
-    shifted = F.arrays_zip(*[F.slice(w, i + 1, n).alias(f"w{i}") for i in range(k)])
-    return F.array_distinct(F.transform(shifted, lambda x: F.concat_ws(" ", *[x[f"w{i}"] for i in range(k)])))
-
-
 def cmp_shingle(a: Column, b: Column) -> Column:
+    """Jaccard coefficient of two arrays of shingles."""
     return jaccard(a, b)
 
 

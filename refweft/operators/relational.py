@@ -57,31 +57,19 @@ def exact_copies(docs: DataFrame) -> DataFrame:
     return docs.groupBy(F.md5("text").alias("digest")).agg(F.count("*").alias("copies"), F.min("doc_id").alias("first_id"))
 
 
-def shingle_pairs(docs: DataFrame, k: int = 5, threshold: int = 500_000) -> DataFrame:
-    """Pairs of distinct texts whose k-word shingle sets score above the threshold.
+def quoted_passages(docs: DataFrame, passages: DataFrame, k: int = 8) -> DataFrame:
+    """Documents that quote a passage whole, word for word between blanks: they meet on its first words, then the text decides.
 
-    Each set offers its rarest shingles, as many as leave too few others for a
-    score above the threshold; two such sets share one they offer, however many
-    texts have it.  Overlap counts come from all shingles of a candidate pair.
+    Passages shorter than ``k`` words meet on all their words.
     """
-    texts = docs.where("text is not null").groupBy("text").agg(F.min("doc_id").alias("id"))
-    sets = texts.select("id", C.shingles(F.col("text"), k).alias("s"))
-    rows = sets.select("id", F.size("s").cast("long").alias("n"), F.explode("s").alias("g"))
-    often = rows.groupBy("g").agg(F.count("*").alias("often"))
-    rank = F.row_number().over(Window.partitionBy("id").orderBy("often", "g"))
-    few = rows.join(often, "g").withColumn("rank", rank).where((F.col("rank") <= F.col("n") - F.ceil(F.col("n") * threshold / 1_000_000) + 1) & (F.col("often") > 1)).select("g", "id", "n")
-    near = F.least("n_lo", "n_hi") * 1_000_000 >= F.greatest("n_lo", "n_hi") * threshold
-    pairs = few.select("g", F.col("id").alias("lo"), F.col("n").alias("n_lo")).join(few.select("g", F.col("id").alias("hi"), F.col("n").alias("n_hi")), "g").where((F.col("lo") < F.col("hi")) & near).select("lo", "hi").distinct()
-    x, y = (sets.select(F.col("id").alias(c), F.col("s").alias("s_" + c)) for c in ("lo", "hi"))
-    return pairs.join(x, "lo").join(y, "hi").withColumn("sim", C.cmp_shingle(F.col("s_lo"), F.col("s_hi"))).where(F.col("sim") > threshold).select("lo", "hi", "sim")
-
-
-def quoted_passages(docs: DataFrame, passages: DataFrame, k: int = 8) -> DataFrame:
-    """Documents that quote a passage whole: they meet on its first k words, then the text decides."""
     w = F.split(F.lower("text"), " ")
-    p = passages.select("item_id", F.col("text").alias("passage"), F.array_join(F.slice(w, 1, k), " ").alias("g"))
-    rows = docs.select("doc_id", "text", F.explode(C.shingles(F.col("text"), k)).alias("g"))
-    hit = rows.join(p, "g").where(F.contains(F.lower("text"), F.lower("passage")))
+    p = passages.select("item_id", F.lower("text").alias("passage"), w.alias("w")).withColumn("n", F.least(F.size("w"), F.lit(k)))
+    p = p.select("item_id", "passage", "n", F.xxhash64(F.array_join(F.expr("slice(w, 1, n)"), " ")).alias("g"))
+    lengths = sorted(r.n for r in p.select("n").distinct().collect())  # k values at most
+    rows = docs.select("doc_id", F.lower("text").alias("text"), F.explode(F.array(*map(F.lit, lengths)) if lengths else F.array().cast("array<int>")).alias("n"))
+    grams = F.expr("transform(sequence(1, greatest(size(w) - n + 1, 1)), i -> xxhash64(array_join(slice(w, i, n), ' ')))")
+    rows = rows.withColumn("w", F.split("text", " ")).withColumn("g", F.explode(F.array_distinct(grams)))
+    hit = rows.select("doc_id", "text", "n", "g").join(p, ["n", "g"]).where(F.contains(F.concat(F.lit(" "), "text", F.lit(" ")), F.concat(F.lit(" "), "passage", F.lit(" "))))
     return hit.select("doc_id", "item_id").distinct()
 
 
@@ -154,3 +142,33 @@ def interval_pairs(events: DataFrame, first: str, then: str, seconds: int = 3600
     a = e.where(F.col("event_type") == first).select("user_id", F.col("event_id").alias("first_id"), F.col("t").alias("ta"), F.explode(F.array("bin", F.col("bin") + 1)).alias("bin"))
     b = e.where(F.col("event_type") == then).select("user_id", F.col("event_id").alias("then_id"), F.col("t").alias("tb"), "bin")
     return a.join(b, ["user_id", "bin"]).where((F.col("tb") >= F.col("ta")) & (F.col("tb") <= F.col("ta") + seconds)).select("user_id", "first_id", "then_id")
+
+
+def richest_customers(nations: DataFrame, customers: DataFrame, k: int = 3) -> DataFrame:
+    """The k customers of each nation with the largest balance, by a lateral join."""
+    own = customers.where(F.col("c_nationkey") == F.col("n_nationkey").outer()).orderBy(F.desc("c_acctbal"), "c_custkey").limit(k)
+    return nations.lateralJoin(own).select("n_nationkey", "c_custkey", "c_acctbal")
+
+
+def contact_set_sizes(contacts: DataFrame, persons: DataFrame) -> DataFrame:
+    """Distinct contacts per data set: exact, and whether a HyperLogLog sketch, merged from parts, is within five per cent."""
+    rows = contacts.join(persons.select(F.col("ref_id").alias("person"), "ds"), "person")
+    exact = rows.groupBy("ds").agg(F.countDistinct("contact").alias("contacts"))
+    parts = rows.groupBy("ds", F.pmod("person", F.lit(4)).alias("part")).agg(F.hll_sketch_agg("contact").alias("sketch"))
+    told = parts.groupBy("ds").agg(F.hll_sketch_estimate(F.hll_union_agg("sketch")).alias("told"))
+    return exact.join(told, "ds").select("ds", "contacts", (F.abs(F.col("told") - F.col("contacts")) * 20 <= F.col("contacts")).alias("close"))
+
+
+def props_by_type(events: DataFrame) -> DataFrame:
+    """Events by type, with the sum of the number in their JSON properties."""
+    k = F.from_json("props", "k long")["k"]
+    return events.groupBy("event_type").agg(F.count("*").alias("n"), F.sum(k).alias("k_sum"), F.count(k).alias("with_k"))
+
+
+def recent_messages(events: DataFrame, seconds: int = 86_400) -> DataFrame:
+    """Messages of the same user in the time before each, by a range frame, and the quarter of the user's messages it is in."""
+    t = F.unix_timestamp(F.col("ts").cast("timestamp"))
+    own = Window.partitionBy("user_id").orderBy("t")
+    rows = events.select("event_id", "user_id", t.alias("t"))
+    rows = rows.withColumn("recent", F.count("*").over(own.rangeBetween(-seconds, 0)))
+    return rows.withColumn("quarter", F.ntile(4).over(Window.partitionBy("user_id").orderBy("t", "event_id"))).select("event_id", "user_id", "recent", "quarter")

@@ -4,12 +4,14 @@ from __future__ import annotations
 
 import uuid
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.state import GroupStateTimeout
 
 from refweft.operators.closure import connected_components
 from refweft.session import materialise, shared_root
-from refweft.sources.tables import SCHEMAS
+from refweft.sources.tables import SCHEMAS, load
 from refweft.sources.worlds import mail_persons
 
 
@@ -57,13 +59,76 @@ def _messages(spark: SparkSession, sf_dir: str) -> tuple[str, str]:
 
 
 def replay_hourly(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Hourly counts of a complete replay, in complete mode so that no hour stays open."""
+    """Hourly counts of a complete replay, in complete mode so that no hour stays open; the last batch's rows are the result."""
     path, schema = _messages(spark, sf_dir)
-    name = f"hourly_{uuid.uuid4().hex}"
-    out = hourly_counts(file_stream(spark, path, schema))
-    q = out.writeStream.outputMode("complete").format("memory").queryName(name).option("checkpointLocation", _folder(spark, "stream")).trigger(availableNow=True).start()
+    sink = _folder(spark, "hourly")
+    out = hourly_counts(file_stream(spark, path, schema)).writeStream.outputMode("complete")
+    drain(out.foreachBatch(lambda rows, _: rows.write.mode("overwrite").parquet(sink)).option("checkpointLocation", _folder(spark, "stream")).trigger(availableNow=True).start())
+    return spark.read.schema("hour_start long, user_id long, n long").parquet(sink)
+
+
+def _appended(spark: SparkSession, rows: DataFrame, schema: str) -> DataFrame:
+    """The rows that a stream appends until its source is used up."""
+    sink = _folder(spark, "appended")
+    drain(rows.writeStream.outputMode("append").format("parquet").option("checkpointLocation", _folder(spark, "stream")).trigger(availableNow=True).start(sink))
+    return spark.read.schema(schema).parquet(sink)
+
+
+def replay_interval_pairs(spark: SparkSession, sf_dir: str, first: str, then: str) -> DataFrame:
+    path, schema = _messages(spark, sf_dir)
+    return _appended(spark, interval_join(file_stream(spark, path, schema), first, then), "user_id long, first_id long, then_id long")
+
+
+def replay_directory(spark: SparkSession, sf_dir: str) -> DataFrame:
+    path, schema = _messages(spark, sf_dir)
+    rows = with_directory(file_stream(spark, path, schema), load(spark, sf_dir, "customer").select("c_custkey", "c_nationkey"))
+    return _appended(spark, rows.select("event_id", "user_id", "c_nationkey"), "event_id long, user_id long, c_nationkey int")
+
+
+def account_states(stream: DataFrame) -> DataFrame:
+    """Running (user_id, messages, last_event), one row for each account a batch touches; the state is two numbers an account."""
+
+    def step(key, frames, state):
+        messages, last = state.get if state.exists else (0, -1)
+        for f in frames:
+            messages, last = messages + len(f), max(last, int(f["event_id"].max()))
+        state.update((messages, last))
+        yield pd.DataFrame({"user_id": [key[0]], "messages": [messages], "last_event": [last]})
+
+    rows = stream.select("user_id", "event_id").groupBy("user_id")
+    return rows.applyInPandasWithState(step, "user_id long, messages long, last_event long", "messages long, last_event long", "update", GroupStateTimeout.NoTimeout)
+
+
+def replay_accounts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    path, schema = _messages(spark, sf_dir)
+    sink = _folder(spark, "accounts")
+
+    def keep(rows: DataFrame, batch: int) -> None:
+        rows.write.mode("overwrite").parquet(f"{sink}/batch={batch}")
+
+    out = account_states(file_stream(spark, path, schema)).writeStream.outputMode("update")
+    drain(out.foreachBatch(keep).option("checkpointLocation", _folder(spark, "stream")).trigger(availableNow=True).start())
+    told = spark.read.schema("user_id long, messages long, last_event long, batch int").parquet(sink)
+    return told.groupBy("user_id").agg(F.max("messages").alias("messages"), F.max("last_event").alias("last_event"))
+
+
+def replay_late(spark: SparkSession, sf_dir: str, watermark: str = "2 days") -> DataFrame:
+    """The latest message first, sent twice, then all others: counts all, and those behind the watermark, as the stream drops them.
+
+    A batch drops by the watermark with which the batch before it ran, so the second sending lets it take effect.
+    """
+    rows = materialise(spark.read.schema(SCHEMAS["events"]).parquet(f"{sf_dir}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp")).select("event_id", "ts"), "events")
+    last = rows.agg(F.max("ts")).first()[0]
+    source = _folder(spark, "late")
+    for part in (rows.where(F.col("ts") == last), rows.where(F.col("ts") == last), rows.where(F.col("ts") < last)):
+        part.coalesce(1).write.mode("append").parquet(source)
+    stream = spark.readStream.schema("event_id long, ts timestamp").option("maxFilesPerTrigger", 1).parquet(source)
+    # deduplication keeps one row a message, so what it drops as late are messages
+    q = stream.withWatermark("ts", watermark).dropDuplicates(["event_id", "ts"]).writeStream.format("noop").outputMode("append")
+    q = q.option("checkpointLocation", _folder(spark, "stream")).trigger(availableNow=True).start()
     drain(q)
-    return spark.table(name)
+    dropped = sum(o["numRowsDroppedByWatermark"] for p in q.recentProgress for o in p["stateOperators"])
+    return rows.agg(F.count("*").alias("messages")).withColumn("late", F.lit(dropped).cast("long"))
 
 
 def replay_deduplicated(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -111,8 +176,9 @@ def stream_vs_batch(spark: SparkSession, sf_dir: str) -> DataFrame:
     people = materialise(mail_persons(spark, sf_dir).select("ref_id", "email"), "people")
     source, state = _folder(spark, "people"), _folder(spark, "state")
     people.repartitionByRange(3, "ref_id").write.parquet(source)
-    drain(reconcile_incremental(spark, file_stream(spark, source, "ref_id long, email string"), state, _folder(spark, "stream")))
-    last = 2
+    q = reconcile_incremental(spark, file_stream(spark, source, "ref_id long, email string"), state, _folder(spark, "stream"))
+    drain(q)
+    last = max(p["batchId"] for p in q.recentProgress if p["numInputRows"])
     streamed = spark.read.parquet(f"{state}/labels-{last}").select("ref_id", F.col("cluster_id").alias("streamed"))
     first = people.groupBy("email").agg(F.min("ref_id").alias("batch"))
     both = people.join(first, "email").join(streamed, "ref_id", "left").withColumn("streamed", F.coalesce("streamed", "ref_id"))
