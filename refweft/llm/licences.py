@@ -101,11 +101,16 @@ def units(text: str) -> Iterator[tuple[str, str]]:
 
 
 class Matcher:
-    """Finds the units of a text whose best template reaches the threshold."""
+    """Finds the units of a text whose best template reaches the threshold.
+
+    Units are lines, paragraphs, the whole text, and runs of lines: a notice of
+    several paragraphs, or one inside a longer paragraph.
+    """
 
     def __init__(self, templates: list[tuple[str, str]], threshold: float):
         self.threshold, self.share = threshold, threshold / (2 - threshold)
         self.templates = sorted(((b.total(), name, b) for name, text in templates if (b := bigrams(text))), key=lambda x: x[:2])
+        self.known = set().union(*(b for _, _, b in self.templates)) if self.templates else set()
         self.separator = np.ones(256, dtype=bool)
         self.separator[[*range(48, 58), *range(65, 91), *range(97, 123), *range(128, 256)]] = False
         column = pa.array([text for _, text in templates])
@@ -135,27 +140,61 @@ class Matcher:
             same = own == key[at + 1]
             n = np.bincount(np.unique(key, return_inverse=True)[1][at][same])
             hits = np.bincount(np.unique(key, return_inverse=True)[1][at][same], weights=known[same], minlength=len(n))
-            good = (n > 0) & (hits >= n * self.share)
+            good = (n > 0) & (hits >= n * min(self.share, self.threshold / 2))
             first = np.unique(key, return_index=True)[1][: len(n)]
             found.append(owner[first[good]])
         return np.unique(np.concatenate(found))
 
+    def best(self, mine: Counter) -> tuple[float, str]:
+        """The best (dice, name) of the templates whose size does not rule it out."""
+        a, best = mine.total(), (0.0, "")
+        for b, name, pairs in self.templates:
+            if b < a * self.share:
+                continue
+            if a < b * self.share:
+                break  # templates ascend in size
+            best = max(best, (dice(mine, pairs), name))
+        return best if a else (0.0, "")
+
+    def runs(self, text: str) -> list[tuple[float, str, str, str]]:
+        """Runs of two lines or more that match, each better than its lines; the best first, none overlapping.
+
+        A line of which less than half the threshold is in templates lowers the
+        coefficient at either end of a run, so no best run begins or ends with one.
+        """
+        lines = [x for x in text.split("\n") if x.strip()]
+        words = [_WORD.findall(x.translate(_ASCII_LOWER)) for x in lines]
+        dense = [len(w) > 1 and sum(p in self.known for p in zip(w, w[1:], strict=False)) >= self.threshold / 2 * (len(w) - 1) for w in words]
+        most = self.templates[-1][0] / self.share if self.templates else 0
+        found = []
+        for i in (i for i, d in enumerate(dense) if d):
+            mine, last = Counter(), None
+            for j in range(i, len(lines)):
+                w = words[j] if last is None else [last, *words[j]]
+                mine.update(zip(w, w[1:], strict=False))
+                last = w[-1] if w else last
+                if mine.total() > most:
+                    break
+                if j > i and dense[j]:
+                    got = self.best(mine)
+                    if got[0] >= self.threshold:
+                        found.append((-got[0], i, j, got[1]))
+        out, taken = [], set()
+        for minus, i, j, name in sorted(found):
+            if not taken & set(range(i, j + 1)) and -minus > max(self.best(Counter(zip(w, w[1:], strict=False)))[0] for w in words[i : j + 1]):
+                taken |= set(range(i, j + 1))
+                out.append((-minus, name, "run", "\n".join(lines[i : j + 1])))
+        return out
+
     def matches(self, text: str) -> list[tuple[float, str, str, str]]:
-        """(dice, name, kind, unit) of each unit's best template, if it reaches the threshold."""
+        """(dice, name, kind, unit) of each unit's best template, if it reaches the threshold; runs only where better than that."""
         out = []
         for kind, unit in units(text):
-            mine = bigrams(unit)
-            a = mine.total()
-            best = (0.0, "")
-            for b, name, pairs in self.templates:
-                if b < a * self.share:
-                    continue
-                if a < b * self.share:
-                    break  # templates ascend in size
-                best = max(best, (dice(mine, pairs), name), key=lambda x: (x[0], x[1]))
-            if best[0] >= self.threshold and a:
+            best = self.best(bigrams(unit))
+            if best[0] >= self.threshold:
                 out.append((*best, kind, unit))
-        return out
+        whole = {unit for _, _, kind, unit in out if kind != "line"}
+        return out + [r for r in self.runs(text) if r[3] not in whole]
 
 
 SCHEMA = "doc_id long, n_matches long, licences array<string>, best_licence string, best_dice double, best_kind string, best_unit string"

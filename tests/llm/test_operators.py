@@ -331,6 +331,13 @@ def test_licences(docs, texts, spark):
     assert [rows[i].best_licence for i in range(6)] == ["MIT", "MIT", None, "ISC", None, None]
     assert rows[0].best_dice == 1.0 and rows[0].best_kind == "line" and 0.9 < rows[1].best_dice < 1
     matcher = Matcher(TEMPLATES, 0.8)
+    gpl = dict(TEMPLATES)["GPL-3.0"]
+    cuts = [gpl.index(" This program is distributed"), gpl.index(" See the GNU")] if " This program is distributed" in gpl else [200, 400]
+    parts = [gpl[: cuts[0]], gpl[cuts[0] : cuts[1]].strip(), gpl[cuts[1] :].strip()]
+    for text in ("Some prose of the file.\n\n" + "\n\n".join(parts) + "\n\nMore prose follows here.", "first line\n" + "\n".join(parts) + "\nlast line of it"):
+        hit = max(matcher.matches(text), key=lambda h: h[0])
+        assert hit[1:3] == ("GPL-3.0", "run") and hit[0] > 0.99
+        assert scan(spark.createDataFrame([(1, text)], "doc_id long, text string")).first().best_kind == "run"
     for r in scan(docs).collect():
         assert r.n_matches == len(matcher.matches(texts[r.doc_id] or ""))
     assert dice(bigrams("a b c"), bigrams("A, b! c d")) == pytest.approx(0.8)
@@ -430,6 +437,89 @@ def test_simple_tree_matching():
     assert align(a, a)[0] == len(align(a, a)[1])
 
 
+def test_stages_take_odd_rows(spark):
+    """Null and repeated ids, null texts and sources, columns of clashing names, and empty tables, through every stage."""
+    import corpus_pipeline
+
+    word = [f"w{i}" for i in range(60)]
+    rows = [(i, " ".join(word[i % 7 :] + [f"own{i}x{j}" for j in range(30)]), "en", ["a", None][i % 2], 1) for i in range(12)]
+    rows += [(None, "none " * 3, None, None, None), (3, None, "en", "a", 0), (3, "", "xx", "b", 0), (None, " ".join(word), None, "b", 5), (5, rows[5][1], "en", "a", 1)]
+    docs = spark.createDataFrame(rows, DOCS)
+    for name in ("copy", "kept_text", "row", "n_times", "key", "batch", "order", "lang_"):
+        docs = docs.withColumn(name, F.lit("mine"))
+    for table in (docs, docs.limit(0)):
+        for name, stage in corpus_pipeline.STAGES:
+            out = stage(spark, table, "")
+            got = out.collect()
+            if name != "length_buckets":
+                assert out.columns == docs.columns and all(r["copy"] == r.kept_text == r.row == "mine" for r in got)
+            assert len(got) <= 3 * len(rows) and (table is docs or not got)
+    kept = corpus_pipeline.near_duplicates(spark, docs, "").collect()
+    assert sum(r.doc_id is None for r in kept) == 2 and sum(r.text is None for r in kept) == 1
+
+
+def test_verdicts_equal_brute_force(spark):
+    """Both distances and the verdict, with a language of its own judged by a join, from plain counts."""
+    from refweft.llm.quality import RULES, _CLASS, assess
+
+    rnd = random.Random(8)
+    voc = {x: [x + "".join(rnd.choice("abcdefgh") for _ in range(3)) for _ in range(90)] for x in ("p", "q", "r")}
+    rows = [(i, " ".join(rnd.choice(voc[x]) for _ in range(140)), x) for i, x in enumerate("pppppqqqrr")] + [(90, " ".join(rnd.choice(voc["q"]) for _ in range(140)), "p"), (91, "12 " * 120, None), (92, None, "r"), (93, "short one", "p")]
+    table = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+
+    def classes(t):
+        return np.bincount([c for c in _CLASS[np.frombuffer(t.encode(), np.uint8)] if c >= 0], minlength=11).astype(float) if t else np.zeros(11)
+
+    def js(p, q):
+        p, q = p / max(p.sum(), 1), q / max(q.sum(), 1)
+        m = (p + q) / 2
+        return np.sqrt(sum((x[x > 0] * np.log2(x[x > 0] / m[x > 0])).sum() for x in (p, q)) / 2)
+
+    for limit in (256, 1):
+        got = {r.doc_id: r for r in assess(table, broadcast_languages=limit, n_common=90).collect()}
+        assert len(got) == len(rows)
+        for i, t, lang in rows:
+            own = [x for _, x, y in rows if lang is None or y == lang]
+            ref = sum((classes(x) for x in own), np.zeros(11))
+            words = collections.Counter(w for x in own for w in WORD.findall((x or "").translate(LOWER)))
+            mine = collections.Counter(WORD.findall((t or "").translate(LOWER)))
+            if len(words) <= 90:  # all words are common ones
+                keys = sorted(words)
+                far = js(np.array([mine[k] for k in keys], float), np.array([words[k] for k in keys], float)) if t else 0
+                assert (got[i].word_js is None) == (mine.total() < 100)
+                assert got[i].word_js is None or abs(got[i].word_js - far) < 1e-9
+            if got[i].char_js is not None:
+                assert abs(got[i].char_js - js(classes(t), ref)) < 1e-9
+            fails = got[i].base_failed or (got[i].char_js or 0) > RULES["max_char_js"] or (got[i].word_js or 0) > RULES["max_word_js"]
+            assert got[i].kept == (not fails)
+
+
+def test_mix_takes_the_least_keys(spark):
+    """The choice by the keys' order, rebuilt in plain Python from the keys that Spark draws."""
+    from refweft.llm.mixing import mix, text_weight
+
+    rnd = random.Random(11)
+    rows = [(i, " ".join(rnd.choice(["ab", "c$d", "#", "efg"]) for _ in range(rnd.randint(1, 30))), rnd.choice(["a", "b", "c"])) for i in range(400)]
+    table = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    u = (F.shiftrightunsigned(F.xxhash64("doc_id", "text", F.lit(7)), 11) + 0.5) / float(1 << 53)
+    draw = {r.doc_id: r.k for r in table.select("doc_id", (-F.log(u) / text_weight(F.col("text"))).alias("k")).collect()}
+    got = {r.doc_id: r for r in mix(table, sort_rows=5, bins=8).collect()}
+    for source in "abc":
+        mine = sorted((i for i, _, s in rows if s == source), key=lambda i: draw[i])
+        target, size = got[mine[0]].target, got[mine[0]].source_size
+        epochs, before = int(target // size), 0
+        rest = target - epochs * size
+        crossed = False
+        for i in mine:
+            fits = before + got[i].size / 2 <= rest
+            if not fits and not crossed and before < rest:
+                crossed = True  # makes room for those after it
+                assert got[i].n_times == epochs
+                continue
+            assert got[i].n_times == epochs + fits, i
+            before += got[i].size
+
+
 def test_pipeline_runs_over_everything(spark, sf_dir):
     import corpus_pipeline
 
