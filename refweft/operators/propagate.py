@@ -128,8 +128,9 @@ def pooled_state(nodes: DataFrame, hooks: DataFrame) -> DataFrame:
     touched = F.col("rep_lo").isNotNull() | F.col("rep_hi").isNotNull()
     a, b = F.coalesce("rep_lo", "lo"), F.coalesce("rep_hi", "hi")
     rows = rows.select("cls", "ds", F.least(a, b).alias("lo"), F.greatest(a, b).alias("hi"), *NODE[4:], touched.alias("touched")).where("lo != hi")
-    biggest = [F.max(c).alias(c) for c in ("ds", "x1", "x2", "x3", "has1", "has2", "has3", "deg", "sim", "merged", "banned")]
-    out = rows.groupBy(*KEY).agg(*biggest, F.max("touched").alias("touched"), F.min(F.when(F.col("lane") != INACTIVE, F.col("lane"))).alias("on"))
+    biggest = [F.max(c).alias(c) for c in ("x1", "x2", "x3", "has1", "has2", "has3", "deg", "sim", "merged", "banned")]
+    # the data set hangs on the pair; as a key, not a maximum of strings, it leaves the hash aggregate possible
+    out = rows.groupBy(*KEY, "ds").agg(*biggest, F.max("touched").alias("touched"), F.min(F.when(F.col("lane") != INACTIVE, F.col("lane"))).alias("on"))
     out = out.withColumn("merged", F.col("merged") & ~F.col("banned"))
     lane = F.when(F.col("banned"), INACTIVE).when(F.col("touched") & (F.col("sim") < ONE), F.coalesce("on", F.lit(BACK))).otherwise(F.coalesce("on", F.lit(INACTIVE)))
     return out.withColumn("lane", lane).select(*NODE)
