@@ -21,6 +21,10 @@ def family_of(k: str) -> str:
     return f"({pick(FAMILY_1, f'({k} // 24) % 16')} || {pick(FAMILY_2, f'({k} // 384) % 16')} || {pick(FAMILY_3, f'({k} // 6144) % 8')})"
 
 
+def short_family_of(k: str) -> str:
+    return f"({pick(FAMILY_1, f'({k} // 24) % 16')} || substr({pick(FAMILY_2, f'({k} // 384) % 16')}, 1, 1))"
+
+
 BASE = f"""
 lines as materialized (select distinct l_orderkey ok, l_linenumber::bigint ln from lineitem),
 base as (select ok, ln, ok * 8 + ln ref_id, ok // 60 blk, {pick('A B C D', '(ok // 60) % 4')} || (ok // 60)::varchar ds, o_custkey % 80 pk, year(o_orderdate) oyear, (c_nationkey % 10 + ok // 60 // 4 % 4 * 5)::bigint nk
@@ -52,7 +56,7 @@ au as (select ds, ds[1] letter, blk, ok, ln, oyear, ref_id article, unnest([0, 1
 av as (select *, (ok + 5 * ln + pos) % 6 v0, {name_key("ent", "blk", "letter")} k from au where ent is not null),
 aw as (select *, case when letter = 'B' then case when v0 < 3 then 0 else 5 end else v0 end v,
   case when letter = 'C' then substr({given_of("k")}, 1, 3) else {given_of("k")} end g,
-  case when letter = 'C' then {pick(FAMILY_1, "(k // 24) % 16")} when letter = 'D' and ent = 0 and oyear >= 1999 then {family_of("k")} || 'ova' else {family_of("k")} end f from av),
+  case when letter = 'C' then {short_family_of("k")} when letter = 'D' and ent = 0 and oyear >= 1999 then {family_of("k")} || 'ova' else {family_of("k")} end f from av),
 authors as materialized (select ds, article, pos, article * 4 + pos ref_id, ent,
   case v when 0 then g || ' ' || f when 1 then f || ', ' || substr(g, 1, 1) || '.' when 2 then substr(g, 1, 1) || '. ' || f
     when 3 then g || ' ' || substr(f, 1, 1) || '. ' || f when 4 then g || ' ' || substr(f, 1, 2) || substr(f, 2, 1) || substr(f, 3) else f || ', ' || g end as name from aw)"""
@@ -64,7 +68,7 @@ ex as (select ds, blk, letter, e, unnest([0, 1]) side, unnest([p, q]) ent from e
 ek as (select *, {name_key("ent", "blk", "letter")} k, case when letter = 'C' and ent % 10 = 9 then '2' else '' end mark from ex),
 ey as (select *, {given_of("k")} g, {family_of("k")} || case when letter = 'D' and ent = 0 and e % 40 >= 20 then 'ova' else '' end f from ek),
 mail as materialized (select ds, e, side, 1000000000000 + e * 2 + side ref_id, ent,
-  case e % 3 when 1 then lower(substr(g, 1, 3)) when 2 then case when letter = 'C' then substr(g, 1, 3) || ' ' || {pick(FAMILY_1, "(k // 24) % 16")} else g || ' ' || f end end as name,
+  case e % 3 when 1 then lower(substr(g, 1, 3)) when 2 then case when letter = 'C' then substr(g, 1, 3) || ' ' || {short_family_of("k")} else g || ' ' || f end end as name,
   case when (e // 3) % 4 = 3 and letter <> 'B' then lower(g) || '_' || lower(f) || mark || '@post' || (ent % 5)::varchar || '.example.net'
     else lower(f) || lower(g) || mark || '@mail' || (ent % 7)::varchar || '.example.org' end email from ey)"""
 

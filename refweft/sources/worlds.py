@@ -64,6 +64,11 @@ def family_of(k: Column) -> Column:
     return F.concat(pick(FAMILY_1, _div(k, 24) % 16), pick(FAMILY_2, _div(k, 384) % 16), pick(FAMILY_3, _div(k, 6144) % 8))
 
 
+def short_family(k: Column) -> Column:
+    """A family name of four letters, one or two letters from several others."""
+    return F.concat(pick(FAMILY_1, _div(k, 24) % 16), F.substring(pick(FAMILY_2, _div(k, 384) % 16), 1, 1))
+
+
 def desk_of(key: Column, size: int) -> list[Column]:
     """Columns ``blk`` and ``ds`` of the desktop to which a key belongs."""
     blk = _div(key, size)
@@ -141,7 +146,7 @@ def article_persons(base: DataFrame) -> DataFrame:
     variant = F.when(slice_of(F.col("ds")) == "B", F.when(variant < 3, 0).otherwise(5)).otherwise(variant)
     short = slice_of(F.col("ds")) == "C"
     key = name_key(F.col("ent"), F.col("blk"), short)
-    family = F.when(short, pick(FAMILY_1, _div(key, 24) % 16)).otherwise(family_of(key))
+    family = F.when(short, short_family(key)).otherwise(family_of(key))
     renamed = (slice_of(F.col("ds")) == "D") & (F.col("ent") == 0) & (F.col("oyear") >= 1999)
     family = F.when(renamed, F.concat(family, F.lit("ova"))).otherwise(family)
     given = F.when(short, F.substring(given_of(key), 1, 3)).otherwise(given_of(key))
@@ -161,7 +166,7 @@ def mail_persons(spark: SparkSession, sf_dir: str) -> DataFrame:
     renamed = (slice_ == "D") & (ent == 0) & (e % DESK_MESSAGES >= DESK_MESSAGES // 2)
     family = F.when(renamed, F.concat(family_of(key), F.lit("ova"))).otherwise(family_of(key))
     given = given_of(key)
-    shown = F.when(short, F.concat_ws(" ", F.substring(given, 1, 3), pick(FAMILY_1, _div(key, 24) % 16))).otherwise(F.concat_ws(" ", given, family))
+    shown = F.when(short, F.concat_ws(" ", F.substring(given, 1, 3), short_family(key))).otherwise(F.concat_ws(" ", given, family))
     name = F.when(e % 3 == 1, F.lower(F.substring(given, 1, 3))).when(e % 3 == 2, shown)
     mark = F.when(short & (ent % 10 == 9), F.lit("2")).otherwise(F.lit(""))  # namesakes have accounts of their own
     second = F.concat(F.lower(given), F.lit("_"), F.lower(family), mark, F.lit("@post"), (ent % 5).cast("string"), F.lit(".example.net"))
