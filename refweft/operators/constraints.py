@@ -23,28 +23,28 @@ def name_pairs(refs: ReferenceSet, candidates: DataFrame) -> DataFrame:
     Only candidate pairs are judged: others can unite through a third reference
     only, and the negative pass looks at those.
     """
-    t = refs.persons.select("ref_id", "name", "email")
-    lo = t.select(F.col("ref_id").alias("lo"), F.col("name").alias("na"), F.col("email").alias("ea"))
-    hi = t.select(F.col("ref_id").alias("hi"), F.col("name").alias("nb"), F.col("email").alias("eb"))
+    name = F.col("name")
+    t = refs.persons.select("ref_id", C.given_part(name).alias("g"), C.family_part(name).alias("f"), F.lower("email").alias("e"))
+    lo = t.select(F.col("ref_id").alias("lo"), F.col("g").alias("ga"), F.col("f").alias("fa"), F.col("e").alias("ea"))
+    hi = t.select(F.col("ref_id").alias("hi"), F.col("g").alias("gb"), F.col("f").alias("fb"), F.col("e").alias("eb"))
     p = candidates.where("cls = 'Person'").select("lo", "hi").join(lo, "lo").join(hi, "hi")
-    p = p.withColumn("ga", C.given_part(F.col("na"))).withColumn("gb", C.given_part(F.col("nb"))).withColumn("fa", C.family_part(F.col("na"))).withColumn("fb", C.family_part(F.col("nb")))
     full = (F.length("ga") > 1) & (F.length("gb") > 1) & F.col("fa").isNotNull() & F.col("fb").isNotNull()
 
     def apart(x, y):
         return (C.edit_ratio(F.col(x), F.col(y)) < 500_000) & ~F.startswith(F.col(x), F.col(y)) & ~F.startswith(F.col(y), F.col(x))
 
     clash = full & (((F.col("ga") == F.col("gb")) & apart("fa", "fb")) | ((F.col("fa") == F.col("fb")) & apart("ga", "gb")))
-    same = F.coalesce(F.lower("ea") == F.lower("eb"), F.lit(False))
+    same = F.coalesce(F.col("ea") == F.col("eb"), F.lit(False))
     return p.where(clash & ~same).select("lo", "hi", F.lit("names").alias("rule"))
 
 
 def account_pairs(refs: ReferenceSet, candidates: DataFrame) -> DataFrame:
     """One person has one account on a mail server."""
-    t = refs.persons.where("email is not null").select("ref_id", "email")
-    lo = t.select(F.col("ref_id").alias("lo"), F.col("email").alias("ea"))
-    hi = t.select(F.col("ref_id").alias("hi"), F.col("email").alias("eb"))
+    t = refs.persons.where("email is not null").select("ref_id", C.server(F.col("email")).alias("s"), C.account(F.col("email")).alias("a"))
+    lo = t.select(F.col("ref_id").alias("lo"), "s", F.col("a").alias("a_lo"))
+    hi = t.select(F.col("ref_id").alias("hi"), F.col("s").alias("s_hi"), F.col("a").alias("a_hi"))
     p = candidates.where("cls = 'Person'").select("lo", "hi").join(lo, "lo").join(hi, "hi")
-    clash = (C.server(F.col("ea")) == C.server(F.col("eb"))) & (C.account(F.col("ea")) != C.account(F.col("eb")))
+    clash = (F.col("s") == F.col("s_hi")) & (F.col("a_lo") != F.col("a_hi"))
     return p.where(clash).select("lo", "hi", F.lit("accounts").alias("rule"))
 
 

@@ -23,7 +23,7 @@ from refweft.sources.worlds import ReferenceSet
 
 @dataclass(frozen=True)
 class EvidenceType:
-    """Values of attributes ``left`` and ``right`` of a class, compared if they share a key."""
+    """Values of attributes ``left`` and ``right`` of a class, taken apart once each and compared if they share a key."""
 
     name: str
     cls: str
@@ -32,7 +32,9 @@ class EvidenceType:
     right: str
     keys_left: object
     keys_right: object
-    compare: object
+    parts_left: object
+    parts_right: object
+    match: object
     level: int = 1
 
 
@@ -77,12 +79,12 @@ def venue_keys(name: Column) -> Column:
 
 
 EVIDENCE = (
-    EvidenceType("name", "Person", 1, "name", "name", name_keys, name_keys, C.cmp_name),
-    EvidenceType("email", "Person", 2, "email", "email", email_keys, email_keys, C.cmp_email),
-    EvidenceType("name_email", "Person", 3, "name", "email", name_account_keys, account_keys, C.cmp_name_email, NAME_EMAIL),
-    EvidenceType("title", "Article", 1, "title", "title", title_keys, title_keys, C.cmp_title),
-    EvidenceType("pages", "Article", 2, "pages", "pages", pages_keys, pages_keys, C.cmp_pages),
-    EvidenceType("venue_name", "Venue", 1, "name", "name", venue_keys, venue_keys, C.cmp_venue),
+    EvidenceType("name", "Person", 1, "name", "name", name_keys, name_keys, C.name_parts, C.name_parts, C.match_names),
+    EvidenceType("email", "Person", 2, "email", "email", email_keys, email_keys, C.email_parts, C.email_parts, C.match_emails),
+    EvidenceType("name_email", "Person", 3, "name", "email", name_account_keys, account_keys, C.name_parts, C.email_parts, C.match_name_email, NAME_EMAIL),
+    EvidenceType("title", "Article", 1, "title", "title", title_keys, title_keys, C.title_parts, C.title_parts, C.match_titles),
+    EvidenceType("pages", "Article", 2, "pages", "pages", pages_keys, pages_keys, C.pages_parts, C.pages_parts, C.match_pages),
+    EvidenceType("venue_name", "Venue", 1, "name", "name", venue_keys, venue_keys, C.venue_parts, C.venue_parts, C.match_venues),
 )
 
 
@@ -97,18 +99,24 @@ def evidence_types(cfg: ReconConfig) -> list[EvidenceType]:
 def value_pairs(refs: ReferenceSet, e: EvidenceType, threshold: int) -> DataFrame:
     """``(ds, a, b, sim)``: each comparable pair of distinct values scored once.
 
-    Same-attribute pairs are ordered, a <= b, and include (a, a).
+    Same-attribute pairs are ordered, a <= b, and include (a, a).  Two values that
+    share several keys meet under the least of them only, so no pair is repeated
+    and none is shuffled.  Values are small beside their pairs: the number of
+    partitions is stated, as one fitted to their bytes would leave cores idle.
     """
     table = class_refs(refs, e.cls)
-    a = table.select("ds", F.col(e.left).alias("a")).where("a is not null").distinct()
-    b = table.select("ds", F.col(e.right).alias("b")).where("b is not null").distinct()
-    a = a.withColumn("key", F.explode(e.keys_left(F.col("a")))).where("key is not null")
-    b = b.withColumn("key", F.explode(e.keys_right(F.col("b")))).where("key is not null")
-    pairs = a.join(b, ["ds", "key"])
+    tasks = int(table.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+
+    def side(column: str, name: str, keys, parts) -> DataFrame:
+        x = table.select("ds", F.col(column).alias(name)).where(F.col(name).isNotNull()).distinct()
+        x = x.select("ds", name, F.array_compact(keys(F.col(name))).alias(f"keys_{name}"), parts(F.col(name)).alias(f"parts_{name}"))
+        return x.withColumn("key", F.explode(f"keys_{name}")).repartition(tasks, "ds", "key")
+
+    a, b = side(e.left, "a", e.keys_left, e.parts_left), side(e.right, "b", e.keys_right, e.parts_right)
+    pairs = a.join(b, ["ds", "key"]).where(F.array_min(F.array_intersect("keys_a", "keys_b")) == F.col("key"))
     if e.left == e.right:
         pairs = pairs.where("a <= b")
-    pairs = pairs.select("ds", "a", "b").distinct()
-    return pairs.withColumn("sim", e.compare(F.col("a"), F.col("b"))).where(F.col("sim") >= threshold)
+    return pairs.select("ds", "a", "b", e.match(F.col("parts_a"), F.col("parts_b")).alias("sim")).where(F.col("sim") >= threshold)
 
 
 def lifted(refs: ReferenceSet, e: EvidenceType, pairs: DataFrame) -> DataFrame:
