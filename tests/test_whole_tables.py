@@ -2,6 +2,9 @@
 
 from pyspark.sql import functions as F
 
+from refweft.functions import comparators as C
+from refweft.operators import graph as G
+from refweft.session import materialise
 from refweft.sources.tables import load
 from refweft.sources.worlds import citation_world, mail_persons, personal_world
 
@@ -27,3 +30,13 @@ def test_references_keep_their_gold_over_all_orders(spark, sf_dir):
     assert {n[0] for n in names} == set("ABCD") and len(names) == 25
     sizes = [r["count"] for r in refs.persons.groupBy("ds").count().collect()]
     assert max(sizes) < 1_000  # data sets are bounded, whatever the scale
+
+
+def test_value_pairs_once(spark, sf_dir):
+    """Values that share several keys meet once, and their score is that of the comparator on the values themselves."""
+    refs = personal_world(spark, sf_dir, materialise)
+    alone = {"name": C.cmp_name, "email": C.cmp_email, "name_email": C.cmp_name_email, "title": C.cmp_title, "pages": C.cmp_pages, "venue_name": C.cmp_venue}
+    for e in G.EVIDENCE:
+        rows = G.value_pairs(refs, e, 400_000).withColumn("again", alone[e.name](F.col("a"), F.col("b")))
+        told = rows.groupBy("ds", "a", "b").agg(F.count("*").alias("n"), F.count_if(~F.col("sim").eqNullSafe(F.col("again"))).alias("off")).agg(F.max("n"), F.sum("off"), F.count("*")).first()
+        assert told[0] == 1 and told[1] == 0 and told[2] > 0, (e.name, told)
