@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import time
 import uuid
 
 import pandas as pd
@@ -50,11 +51,20 @@ def with_directory(stream: DataFrame, directory: DataFrame) -> DataFrame:
     return stream.join(directory, stream.user_id == directory.c_custkey, "left")
 
 
-def _messages(spark: SparkSession, sf_dir: str) -> tuple[str, str]:
-    """The events in four files in order of time, as the source of a replay."""
+def _messages(spark: SparkSession, sf_dir: str, parts: int = 4) -> tuple[str, str]:
+    """The events in four files in order of time, as the source of a replay.
+
+    The stream takes files by their time of change, so each is written after the
+    one before it is complete; what came out of order would be late, and dropped.
+    """
     path, schema = _folder(spark, "replay"), SCHEMAS["events"].replace("timestamp_ntz", "timestamp")
     rows = spark.read.schema(SCHEMAS["events"]).parquet(f"{sf_dir}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
-    rows.repartitionByRange(4, "event_id").sortWithinPartitions("event_id").write.parquet(path)
+    at = F.unix_micros("ts")
+    cuts = rows.agg(F.percentile_approx(at, [i / parts for i in range(1, parts)])).first()[0] or []
+    part = sum((F.when(at > c, 1).otherwise(0) for c in cuts), F.lit(0))
+    for i in range(len(cuts) + 1):
+        rows.where(part == i).repartition(1).sortWithinPartitions("ts", "event_id").write.mode("append").parquet(path)
+        time.sleep(1)  # file systems may keep whole seconds
     return path, schema
 
 
