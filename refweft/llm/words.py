@@ -2,7 +2,7 @@
 
 A word is a maximal run of bytes outside 0x20 and 0x09-0x0D.  All separators are
 ASCII, so scanning UTF-8 bytes gives the same words as scanning code points.
-Everything works on slices of a batch, a few megabytes each, so memory stays
+Everything works on slices of a batch, half a megabyte each, so memory stays
 bounded by the longest single text.
 """
 
@@ -14,7 +14,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-SLICE_BYTES = 2 << 20
+SLICE_BYTES = 1 << 19
 
 _SEPARATOR = np.zeros(256, dtype=bool)
 _SEPARATOR[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True
