@@ -119,15 +119,25 @@ def value_pairs(refs: ReferenceSet, e: EvidenceType, threshold: int) -> DataFram
     return pairs.select("ds", "a", "b", e.match(F.col("parts_a"), F.col("parts_b")).alias("sim")).where(F.col("sim") >= threshold)
 
 
-def lifted(refs: ReferenceSet, e: EvidenceType, pairs: DataFrame) -> DataFrame:
-    """Value pairs as evidence rows (cls, ds, lo, hi, slot, sim) of reference pairs."""
+def _lifted(refs: ReferenceSet, e: EvidenceType, pairs: DataFrame, facts: tuple[str | None, ...] = ()) -> DataFrame:
+    """``lifted``, with the named attributes of one side as l1.. and of the other as h1.., as strings."""
     table = class_refs(refs, e.cls)
-    left = table.select("ds", F.col(e.left).alias("a"), F.col("ref_id").alias("r"))
-    right = table.select("ds", F.col(e.right).alias("b"), F.col("ref_id").alias("s"))
+
+    def told(side: str) -> list[Column]:
+        return [(F.col(c) if c else F.lit(None)).cast("string").alias(f"{side}{i}") for i, c in enumerate(facts, 1)]
+
+    left = table.select("ds", F.col(e.left).alias("a"), F.col("ref_id").alias("r"), *told("l"))
+    right = table.select("ds", F.col(e.right).alias("b"), F.col("ref_id").alias("s"), *told("h"))
     rows = pairs.join(left, ["ds", "a"]).join(right, ["ds", "b"]).where("r != s")
     if e.left == e.right:
         rows = rows.where("a < b or r < s")
-    return rows.select(F.lit(e.cls).alias("cls"), "ds", F.least("r", "s").alias("lo"), F.greatest("r", "s").alias("hi"), F.lit(e.slot).alias("slot"), "sim")
+    both = [f"{side}{i}" for side in "lh" for i in range(1, len(facts) + 1)]
+    return rows.select(F.lit(e.cls).alias("cls"), "ds", F.least("r", "s").alias("lo"), F.greatest("r", "s").alias("hi"), F.lit(e.slot).alias("slot"), "sim", *both)
+
+
+def lifted(refs: ReferenceSet, e: EvidenceType, pairs: DataFrame) -> DataFrame:
+    """Value pairs as evidence rows (cls, ds, lo, hi, slot, sim) of reference pairs."""
+    return _lifted(refs, e, pairs)
 
 
 def atomic_evidence(refs: ReferenceSet, cfg: ReconConfig) -> DataFrame:
@@ -139,37 +149,33 @@ def atomic_evidence(refs: ReferenceSet, cfg: ReconConfig) -> DataFrame:
     return out
 
 
+_FACTS = {"Person": ("name", "email", None), "Article": ("title", "pages", "year"), "Venue": ("name", "year", "location")}
+
+
 def atomic_nodes(refs: ReferenceSet, cfg: ReconConfig) -> DataFrame:
     """Pair nodes with the largest score of each evidence type and what both sides have.
 
     Years and locations never make a pair by themselves; they are compared on
-    the pairs that other evidence makes.
+    the pairs that other evidence makes.  What a pair's sides have comes with its
+    evidence rows, so the pairs are not joined with their references again.
     """
-    rows = atomic_evidence(refs, cfg)
-    slots = [F.max(F.when(F.col("slot") == i, F.col("sim"))).alias(f"x{i}") for i in (1, 2, 3)]
-    nodes = rows.groupBy("cls", "ds", "lo", "hi").agg(*slots)
-    facts = None
-    for cls in cfg.classes:
-        t = class_refs(refs, cls)
-        cols = {"Person": ("name", "email", None), "Article": ("title", "pages", "year"), "Venue": ("name", "year", "location")}[cls]
-        kinds = ("string", "string", "string")
-        one = t.select(F.lit(cls).alias("cls"), "ref_id", *[(F.col(c).cast(k) if c else F.lit(None).cast(k)).alias(f"v{i}") for i, (c, k) in enumerate(zip(cols, kinds, strict=True), 1)])
-        facts = one if facts is None else facts.unionByName(one)
-    lo = facts.select("cls", F.col("ref_id").alias("lo"), *[F.col(f"v{i}").alias(f"l{i}") for i in (1, 2, 3)])
-    hi = facts.select("cls", F.col("ref_id").alias("hi"), *[F.col(f"v{i}").alias(f"h{i}") for i in (1, 2, 3)])
-    nodes = nodes.join(lo, ["cls", "lo"]).join(hi, ["cls", "hi"])
-    # venues of years more than one apart are no plausible pair
-    nodes = nodes.where((F.col("cls") != "Venue") | F.col("l2").isNull() | F.col("h2").isNull() | (F.abs(F.col("l2").cast("int") - F.col("h2").cast("int")) <= 1))
-    both = {i: F.col(f"l{i}").isNotNull() & F.col(f"h{i}").isNotNull() for i in (1, 2, 3)}
-    cross = (F.col("l1").isNotNull() & F.col("h2").isNotNull()) | (F.col("h1").isNotNull() & F.col("l2").isNotNull())
-    year = F.when(F.col("cls") == "Article", C.cmp_year(F.col("l3").cast("int"), F.col("h3").cast("int"))).when(F.col("cls") == "Venue", C.cmp_same(F.col("l3"), F.col("h3")))
-    venue_year = F.when(F.col("cls") == "Venue", C.cmp_same(F.col("l2"), F.col("h2")))
-    return nodes.select(
-        "cls", "ds", "lo", "hi", "x1",
-        F.when(F.col("cls") == "Venue", F.when(both[2], venue_year)).otherwise(F.col("x2")).alias("x2"),
-        F.when(F.col("cls") == "Person", F.col("x3")).when(both[3], year).alias("x3"),
-        both[1].alias("has1"), both[2].alias("has2"), F.when(F.col("cls") == "Person", cross).otherwise(both[3]).alias("has3"),
-    )
+    out = None
+    for e in evidence_types(cfg):
+        rows = _lifted(refs, e, value_pairs(refs, e, cfg.insert_threshold), _FACTS[e.cls])
+        has = {i: F.col(f"l{i}").isNotNull() & F.col(f"h{i}").isNotNull() for i in (1, 2, 3)}
+        x2 = x3 = F.lit(None)
+        if e.cls == "Person":
+            has[3] = (F.col("l1").isNotNull() & F.col("h2").isNotNull()) | (F.col("h1").isNotNull() & F.col("l2").isNotNull())
+        elif e.cls == "Article":
+            x3 = F.when(has[3], C.cmp_year(F.col("l3").cast("int"), F.col("h3").cast("int")))
+        else:  # venues of years more than one apart are no plausible pair
+            rows = rows.where(~has[2] | (F.abs(F.col("l2").cast("int") - F.col("h2").cast("int")) <= 1))
+            x2, x3 = F.when(has[2], C.cmp_same(F.col("l2"), F.col("h2"))), F.when(has[3], C.cmp_same(F.col("l3"), F.col("h3")))
+        scores = [F.when(F.col("slot") == i, F.col("sim")) for i in (1, 2, 3)]
+        scores = [scores[0], *(F.coalesce(x.cast("long"), s) for x, s in ((x2, scores[1]), (x3, scores[2])))]
+        rows = rows.select("cls", "ds", "lo", "hi", *[x.cast("long").alias(f"x{i}") for i, x in enumerate(scores, 1)], *[has[i].alias(f"has{i}") for i in (1, 2, 3)])
+        out = rows if out is None else out.unionByName(rows)
+    return out.groupBy("cls", "ds", "lo", "hi").agg(*[F.max(f"{x}{i}").alias(f"{x}{i}") for x in ("x", "has") for i in (1, 2, 3)])
 
 
 def contact_lists(refs: ReferenceSet, cfg: ReconConfig) -> DataFrame:
@@ -189,15 +195,15 @@ def spread(pairs: DataFrame, side: str, lists: DataFrame, width: int) -> DataFra
     return dealt.join(rows, [side, "slice"]).drop("slice")
 
 
-def association_edges(refs: ReferenceSet, nodes: DataFrame, cfg: ReconConfig) -> DataFrame:
-    """Directed edges between pair nodes: (d_cls, d_lo, d_hi, s_cls, s_lo, s_hi, dep).
+def association_edges(refs: ReferenceSet, nodes: DataFrame, cfg: ReconConfig, deps: tuple[str, ...] | None = None) -> DataFrame:
+    """Directed edges between pair nodes: (d_cls, d_lo, d_hi, s_cls, s_lo, s_hi, dep), of all kinds or those in ``deps``.
 
     Built from pairs that exist: two joins to the associations of either side,
     then a look-up of the target pair.  A shared target gives an identity source
     (s_lo = s_hi), which counts as merged and has no edge back.
     """
     pair = nodes.select("cls", "lo", "hi")
-    rules = {(d.src, d.dst): d.dep for d in cfg.dependencies()}
+    rules = {(d.src, d.dst): d.dep for d in cfg.dependencies() if deps is None or d.dep in deps}
     out = []
 
     def linked(cls: str, assoc: DataFrame, own: str, target: str, target_cls: str) -> DataFrame:
