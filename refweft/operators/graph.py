@@ -140,6 +140,21 @@ def lifted(refs: ReferenceSet, e: EvidenceType, pairs: DataFrame) -> DataFrame:
     return _lifted(refs, e, pairs)
 
 
+def lifted_totals(refs: ReferenceSet, e: EvidenceType, pairs: DataFrame) -> DataFrame:
+    """(cls, edges, total): number and summed scores of the ``lifted`` rows, from the counts of the values; no row is lifted."""
+    table, one = class_refs(refs, e.cls), F.count("*")
+    left = table.groupBy("ds", F.col(e.left).alias("a")).agg(one.alias("na"))
+    right = table.groupBy("ds", F.col(e.right).alias("b")).agg(one.alias("nb"))
+    rows = pairs.join(left, ["ds", "a"]).join(right, ["ds", "b"])
+    if e.left == e.right:
+        n = F.when(F.col("a") < F.col("b"), F.col("na") * F.col("nb")).otherwise(F.expr("na * (na - 1) div 2"))
+    else:  # a reference with both values is no pair
+        rows = rows.join(table.groupBy("ds", F.col(e.left).alias("a"), F.col(e.right).alias("b")).agg(one.alias("own")), ["ds", "a", "b"], "left")
+        n = F.col("na") * F.col("nb") - F.coalesce("own", F.lit(0))
+    rows = rows.select(F.lit(e.cls).alias("cls"), n.alias("n"), "sim").where("n > 0")
+    return rows.groupBy("cls").agg(F.sum("n").alias("edges"), F.sum(F.col("n") * F.col("sim")).alias("total"))
+
+
 def atomic_evidence(refs: ReferenceSet, cfg: ReconConfig) -> DataFrame:
     """Evidence rows of all types; a reference pair exists if it has one (so none is isolated)."""
     out = None
