@@ -24,10 +24,11 @@ def name_pairs(refs: ReferenceSet, candidates: DataFrame) -> DataFrame:
     only, and the negative pass looks at those.
     """
     name = F.col("name")
-    t = refs.persons.select("ref_id", C.given_part(name).alias("g"), C.family_part(name).alias("f"), F.lower("email").alias("e"))
-    lo = t.select(F.col("ref_id").alias("lo"), F.col("g").alias("ga"), F.col("f").alias("fa"), F.col("e").alias("ea"))
-    hi = t.select(F.col("ref_id").alias("hi"), F.col("g").alias("gb"), F.col("f").alias("fb"), F.col("e").alias("eb"))
-    p = candidates.where("cls = 'Person'").select("lo", "hi").join(lo, "lo").join(hi, "hi")
+    at = ["ds"] if refs.dealt else []
+    t = refs.persons.select(*at, "ref_id", C.given_part(name).alias("g"), C.family_part(name).alias("f"), F.lower("email").alias("e"))
+    lo = t.select(*at, F.col("ref_id").alias("lo"), F.col("g").alias("ga"), F.col("f").alias("fa"), F.col("e").alias("ea"))
+    hi = t.select(*at, F.col("ref_id").alias("hi"), F.col("g").alias("gb"), F.col("f").alias("fb"), F.col("e").alias("eb"))
+    p = candidates.where("cls = 'Person'").select(*at, "lo", "hi").join(lo, [*at, "lo"]).join(hi, [*at, "hi"])
     full = (F.length("ga") > 1) & (F.length("gb") > 1) & F.col("fa").isNotNull() & F.col("fb").isNotNull()
 
     def apart(x, y):
@@ -40,10 +41,11 @@ def name_pairs(refs: ReferenceSet, candidates: DataFrame) -> DataFrame:
 
 def account_pairs(refs: ReferenceSet, candidates: DataFrame) -> DataFrame:
     """One person has one account on a mail server."""
-    t = refs.persons.where("email is not null").select("ref_id", C.server(F.col("email")).alias("s"), C.account(F.col("email")).alias("a"))
-    lo = t.select(F.col("ref_id").alias("lo"), "s", F.col("a").alias("a_lo"))
-    hi = t.select(F.col("ref_id").alias("hi"), F.col("s").alias("s_hi"), F.col("a").alias("a_hi"))
-    p = candidates.where("cls = 'Person'").select("lo", "hi").join(lo, "lo").join(hi, "hi")
+    at = ["ds"] if refs.dealt else []
+    t = refs.persons.where("email is not null").select(*at, "ref_id", C.server(F.col("email")).alias("s"), C.account(F.col("email")).alias("a"))
+    lo = t.select(*at, F.col("ref_id").alias("lo"), "s", F.col("a").alias("a_lo"))
+    hi = t.select(*at, F.col("ref_id").alias("hi"), F.col("s").alias("s_hi"), F.col("a").alias("a_hi"))
+    p = candidates.where("cls = 'Person'").select(*at, "lo", "hi").join(lo, [*at, "lo"]).join(hi, [*at, "hi"])
     clash = (F.col("s") == F.col("s_hi")) & (F.col("a_lo") != F.col("a_hi"))
     return p.where(clash).select("lo", "hi", F.lit("accounts").alias("rule"))
 

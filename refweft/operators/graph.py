@@ -103,6 +103,7 @@ def value_pairs(refs: ReferenceSet, e: EvidenceType, threshold: int) -> DataFram
     share several keys meet under the least of them only, so no pair is repeated
     and none is shuffled.  Values are small beside their pairs: the number of
     partitions is stated, as one fitted to their bytes would leave cores idle.
+    Tables dealt by data set are not dealt again.
     """
     table = class_refs(refs, e.cls)
     tasks = int(table.sparkSession.conf.get("spark.sql.shuffle.partitions"))
@@ -110,7 +111,8 @@ def value_pairs(refs: ReferenceSet, e: EvidenceType, threshold: int) -> DataFram
     def side(column: str, name: str, keys, parts) -> DataFrame:
         x = table.select("ds", F.col(column).alias(name)).where(F.col(name).isNotNull()).distinct()
         x = x.select("ds", name, F.array_compact(keys(F.col(name))).alias(f"keys_{name}"), parts(F.col(name)).alias(f"parts_{name}"))
-        return x.withColumn("key", F.explode(f"keys_{name}")).repartition(tasks, "ds", "key")
+        x = x.withColumn("key", F.explode(f"keys_{name}"))
+        return x if refs.dealt else x.repartition(tasks, "ds", "key")
 
     a, b = side(e.left, "a", e.keys_left, e.parts_left), side(e.right, "b", e.keys_right, e.parts_right)
     pairs = a.join(b, ["ds", "key"]).where(F.array_min(F.array_intersect("keys_a", "keys_b")) == F.col("key"))
@@ -167,6 +169,72 @@ def atomic_evidence(refs: ReferenceSet, cfg: ReconConfig) -> DataFrame:
 _FACTS = {"Person": ("name", "email", None), "Article": ("title", "pages", "year"), "Venue": ("name", "year", "location")}
 
 
+def _dealt_rows(refs: ReferenceSet, kinds: list[EvidenceType], threshold: int, facts: tuple[str | None, ...]) -> DataFrame:
+    """What ``_lifted`` gives for the value pairs of all types of a class, of dealt tables, in one join without a union.
+
+    No step shuffles: every join and group has the data set in its keys.
+    """
+    table = class_refs(refs, kinds[0].cls)
+    slot = F.col("slot")
+
+    def of_slot(make) -> Column:
+        out = F.lit(None)
+        for e in kinds:
+            out = F.when(slot == e.slot, make(e)).otherwise(out)
+        return out
+
+    def rows(attr: str, name: str, *more: Column) -> DataFrame:
+        cells = F.array(*[F.struct(F.lit(e.slot).alias("slot"), F.col(getattr(e, attr)).alias(name)) for e in kinds])
+        return table.select("ds", *more, F.inline(cells)).where(F.col(name).isNotNull())
+
+    def side(attr: str, name: str) -> DataFrame:
+        value, parts, fields = F.col(name), {}, {}
+        for e in kinds:
+            made = getattr(e, f"parts_{attr}")
+            parts[e.name], of = made(value), table.select(made(F.col(getattr(e, attr))).alias("p")).schema["p"].dataType
+            fields[e.name] = {f.name: f.dataType for f in of.fields}
+        every = {f: kind for one in fields.values() for f, kind in one.items()}
+
+        def whole(e: EvidenceType) -> Column:  # the parts of all types as one structure
+            return F.struct(*[(parts[e.name][f] if f in fields[e.name] else F.lit(None)).cast(kind).alias(f) for f, kind in every.items()])
+
+        x = rows(attr, name).distinct()
+        x = x.select("ds", "slot", name, of_slot(lambda e: F.array_compact(getattr(e, f"keys_{attr}")(value))).alias(f"keys_{name}"), of_slot(whole).alias(f"parts_{name}"))
+        return x.withColumn("key", F.explode(f"keys_{name}"))
+
+    same = slot.isin([e.slot for e in kinds if e.left == e.right])
+    met = side("left", "a").join(side("right", "b"), ["ds", "slot", "key"]).where(F.array_min(F.array_intersect("keys_a", "keys_b")) == F.col("key")).where(~same | F.expr("a <= b"))
+    pairs = met.select("ds", "slot", "a", "b", of_slot(lambda e: e.match(F.col("parts_a"), F.col("parts_b"))).alias("sim")).where(F.col("sim") >= threshold)
+
+    def told(side: str) -> list[Column]:
+        return [(F.col(c) if c else F.lit(None)).cast("string").alias(f"{side}{i}") for i, c in enumerate(facts, 1)]
+
+    left, right = rows("left", "a", F.col("ref_id").alias("r"), *told("l")), rows("right", "b", F.col("ref_id").alias("s"), *told("h"))
+    out = pairs.join(left, ["ds", "slot", "a"]).join(right, ["ds", "slot", "b"]).where("r != s").where(~same | F.expr("a < b or r < s"))
+    both = [f"{side}{i}" for side in "lh" for i in range(1, len(facts) + 1)]
+    return out.select(F.lit(kinds[0].cls).alias("cls"), "ds", F.least("r", "s").alias("lo"), F.greatest("r", "s").alias("hi"), "slot", "sim", *both)
+
+
+def _node_rows(cls: str, rows: DataFrame) -> DataFrame:
+    """Evidence rows with the scores of their slots and of the facts of both sides, and what both sides have."""
+    has = {i: F.col(f"l{i}").isNotNull() & F.col(f"h{i}").isNotNull() for i in (1, 2, 3)}
+    x2 = x3 = F.lit(None)
+    if cls == "Person":
+        has[3] = (F.col("l1").isNotNull() & F.col("h2").isNotNull()) | (F.col("h1").isNotNull() & F.col("l2").isNotNull())
+    elif cls == "Article":
+        x3 = F.when(has[3], C.cmp_year(F.col("l3").cast("int"), F.col("h3").cast("int")))
+    else:  # venues of years more than one apart are no plausible pair
+        rows = rows.where(~has[2] | (F.abs(F.col("l2").cast("int") - F.col("h2").cast("int")) <= 1))
+        x2, x3 = F.when(has[2], C.cmp_same(F.col("l2"), F.col("h2"))), F.when(has[3], C.cmp_same(F.col("l3"), F.col("h3")))
+    scores = [F.when(F.col("slot") == i, F.col("sim")) for i in (1, 2, 3)]
+    scores = [scores[0], *(F.coalesce(x.cast("long"), s) for x, s in ((x2, scores[1]), (x3, scores[2])))]
+    return rows.select("cls", "ds", "lo", "hi", *[x.cast("long").alias(f"x{i}") for i, x in enumerate(scores, 1)], *[has[i].alias(f"has{i}") for i in (1, 2, 3)])
+
+
+def _pooled(rows: DataFrame) -> DataFrame:
+    return rows.groupBy("cls", "ds", "lo", "hi").agg(*[F.max(f"{x}{i}").alias(f"{x}{i}") for x in ("x", "has") for i in (1, 2, 3)])
+
+
 def atomic_nodes(refs: ReferenceSet, cfg: ReconConfig) -> DataFrame:
     """Pair nodes with the largest score of each evidence type and what both sides have.
 
@@ -174,23 +242,16 @@ def atomic_nodes(refs: ReferenceSet, cfg: ReconConfig) -> DataFrame:
     the pairs that other evidence makes.  What a pair's sides have comes with its
     evidence rows, so the pairs are not joined with their references again.
     """
-    out = None
-    for e in evidence_types(cfg):
-        rows = _lifted(refs, e, value_pairs(refs, e, cfg.insert_threshold), _FACTS[e.cls])
-        has = {i: F.col(f"l{i}").isNotNull() & F.col(f"h{i}").isNotNull() for i in (1, 2, 3)}
-        x2 = x3 = F.lit(None)
-        if e.cls == "Person":
-            has[3] = (F.col("l1").isNotNull() & F.col("h2").isNotNull()) | (F.col("h1").isNotNull() & F.col("l2").isNotNull())
-        elif e.cls == "Article":
-            x3 = F.when(has[3], C.cmp_year(F.col("l3").cast("int"), F.col("h3").cast("int")))
-        else:  # venues of years more than one apart are no plausible pair
-            rows = rows.where(~has[2] | (F.abs(F.col("l2").cast("int") - F.col("h2").cast("int")) <= 1))
-            x2, x3 = F.when(has[2], C.cmp_same(F.col("l2"), F.col("h2"))), F.when(has[3], C.cmp_same(F.col("l3"), F.col("h3")))
-        scores = [F.when(F.col("slot") == i, F.col("sim")) for i in (1, 2, 3)]
-        scores = [scores[0], *(F.coalesce(x.cast("long"), s) for x, s in ((x2, scores[1]), (x3, scores[2])))]
-        rows = rows.select("cls", "ds", "lo", "hi", *[x.cast("long").alias(f"x{i}") for i, x in enumerate(scores, 1)], *[has[i].alias(f"has{i}") for i in (1, 2, 3)])
+    types, out = evidence_types(cfg), None
+    if refs.dealt:
+        for cls in dict.fromkeys(e.cls for e in types):
+            one = _pooled(_node_rows(cls, _dealt_rows(refs, [e for e in types if e.cls == cls], cfg.insert_threshold, _FACTS[cls])))
+            out = one if out is None else out.unionByName(one)
+        return out
+    for e in types:
+        rows = _node_rows(e.cls, _lifted(refs, e, value_pairs(refs, e, cfg.insert_threshold), _FACTS[e.cls]))
         out = rows if out is None else out.unionByName(rows)
-    return out.groupBy("cls", "ds", "lo", "hi").agg(*[F.max(f"{x}{i}").alias(f"{x}{i}") for x in ("x", "has") for i in (1, 2, 3)])
+    return _pooled(out)
 
 
 def contact_lists(refs: ReferenceSet, cfg: ReconConfig) -> DataFrame:
@@ -215,29 +276,31 @@ def association_edges(refs: ReferenceSet, nodes: DataFrame, cfg: ReconConfig, de
 
     Built from pairs that exist: two joins to the associations of either side,
     then a look-up of the target pair.  A shared target gives an identity source
-    (s_lo = s_hi), which counts as merged and has no edge back.
+    (s_lo = s_hi), which counts as merged and has no edge back.  Of dealt tables
+    the joins have the data set in their keys, and the edges keep it.
     """
-    pair = nodes.select("cls", "lo", "hi")
+    at = ["ds"] if refs.dealt else []
+    pair = nodes.select("cls", *at, "lo", "hi")
     rules = {(d.src, d.dst): d.dep for d in cfg.dependencies() if deps is None or d.dep in deps}
     out = []
 
     def linked(cls: str, assoc: DataFrame, own: str, target: str, target_cls: str) -> DataFrame:
         """Pairs of ``cls`` with the existing or identical pairs of their targets."""
-        p = pair.where(F.col("cls") == cls).select("lo", "hi")
-        x = assoc.select(F.col(own).alias("lo"), F.col(target).alias("target"))
-        y = assoc.select(F.col(own).alias("hi"), F.col(target).alias("target"))
-        if cls == "Person":
+        p = pair.where(F.col("cls") == cls).select(*at, "lo", "hi")
+        x = assoc.select(*at, F.col(own).alias("lo"), F.col(target).alias("target"))
+        y = assoc.select(*at, F.col(own).alias("hi"), F.col(target).alias("target"))
+        if cls == "Person" and not refs.dealt:
             met = spread(spread(p, "lo", x, cfg.max_contacts).withColumnRenamed("target", "u"), "hi", y, cfg.max_contacts).withColumnRenamed("target", "v")
         else:
-            met = p.join(x.withColumnRenamed("target", "u"), "lo").join(y.withColumnRenamed("target", "v"), "hi")
-        rows = met.select("lo", "hi", F.least("u", "v").alias("t_lo"), F.greatest("u", "v").alias("t_hi")).distinct()
-        known = pair.where(F.col("cls") == target_cls).select(F.col("lo").alias("t_lo"), F.col("hi").alias("t_hi"))
-        return rows.where("t_lo != t_hi").join(known, ["t_lo", "t_hi"]).select("lo", "hi", "t_lo", "t_hi").unionByName(rows.where("t_lo = t_hi"))
+            met = p.join(x.withColumnRenamed("target", "u"), [*at, "lo"]).join(y.withColumnRenamed("target", "v"), [*at, "hi"])
+        rows = met.select(*at, "lo", "hi", F.least("u", "v").alias("t_lo"), F.greatest("u", "v").alias("t_hi")).distinct()
+        known = pair.where(F.col("cls") == target_cls).select(*at, F.col("lo").alias("t_lo"), F.col("hi").alias("t_hi"))
+        return rows.where("t_lo != t_hi").join(known, [*at, "t_lo", "t_hi"]).select(*at, "lo", "hi", "t_lo", "t_hi").unionByName(rows.where("t_lo = t_hi"))
 
     def edge(rows, dst, d_lo, d_hi, src, s_lo, s_hi, dep):
-        return rows.select(F.lit(dst).alias("d_cls"), F.col(d_lo).alias("d_lo"), F.col(d_hi).alias("d_hi"), F.lit(src).alias("s_cls"), F.col(s_lo).alias("s_lo"), F.col(s_hi).alias("s_hi"), F.lit(dep).alias("dep"))
+        return rows.select(*at, F.lit(dst).alias("d_cls"), F.col(d_lo).alias("d_lo"), F.col(d_hi).alias("d_hi"), F.lit(src).alias("s_cls"), F.col(s_lo).alias("s_lo"), F.col(s_hi).alias("s_hi"), F.lit(dep).alias("dep"))
 
-    for assoc, target, cls in ((refs.authored.select("article", "person"), "person", "Person"), (refs.published, "venue", "Venue")):
+    for assoc, target, cls in ((refs.authored.select(*at, "article", "person"), "person", "Person"), (refs.published, "venue", "Venue")):
         if ("Article", cls) in rules or (cls, "Article") in rules:
             rows = linked("Article", assoc, "article", target, cls)
             if (cls, "Article") in rules:
