@@ -6,6 +6,7 @@ from collections import Counter
 import pytest
 
 import refweft.workloads as W
+from refweft.operators import constraints as K
 from refweft.operators import graph as G
 
 
@@ -38,3 +39,8 @@ def test_edges_are_not_shuffled(spark, sf_dir, monkeypatch, name):
     plan = W.QUERIES[name](spark, sf_dir)._jdf.queryExecution().executedPlan().toString()
     dealt = {re.sub(r"#\d+L?", "", x) for x in re.findall(r"Exchange hashpartitioning\((.*), \d+\), ", plan)}
     assert dealt == {"ds"}
+
+
+def test_accounts_clash_among_messages_only(spark, sf_dir, stored):
+    refs, nodes = stored
+    assert rows(W.QUERIES["cannot_link_accounts"](spark, sf_dir)) == rows(K.account_pairs(refs, nodes).select("lo", "hi"))
