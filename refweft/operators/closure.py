@@ -9,6 +9,8 @@ before are deleted.
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -47,3 +49,24 @@ def connected_components(pairs: DataFrame, max_rounds: int = 60) -> DataFrame:
 def clusters_of(refs: DataFrame, pairs: DataFrame) -> DataFrame:
     """A cluster for every reference (cls, ds, ref_id), singletons included."""
     return refs.join(connected_components(pairs), ["cls", "ref_id"], "left").select("cls", "ds", "ref_id", F.coalesce("cluster_id", "ref_id").alias("cluster_id"))
+
+
+def _least_labels(rows: pd.DataFrame) -> pd.DataFrame:
+    """``label_components`` of the edges of one key: places in the sorted nodes stand for them, so the least place is the least node."""
+    nodes, at = np.unique(rows[["a", "b"]].to_numpy(), return_inverse=True)
+    a, b = at.reshape(-1, 2).T
+    label = np.arange(len(nodes))
+    while True:
+        new = label.copy()
+        np.minimum.at(new, a, label[b])
+        np.minimum.at(new, b, label[a])
+        new = new[new]
+        if (new == label).all():
+            return pd.DataFrame({"ds": rows["ds"].iloc[0], "node": nodes, "label": nodes[label]})
+        label = new
+
+
+def components_of_sets(pairs: DataFrame) -> DataFrame:
+    """``(ds, node, label)`` for each end of pairs (ds, lo, hi) of one class, a data set at a time; data sets are bounded, and dealt ones are not shuffled."""
+    e = pairs.select("ds", F.col("lo").alias("a"), F.col("hi").alias("b"))
+    return e.groupBy("ds").applyInPandas(_least_labels, "ds string, node long, label long")

@@ -10,14 +10,23 @@ def _pairs(n: Column) -> Column:
     return n * (n - 1) / 2
 
 
+def cells(rows: DataFrame) -> DataFrame:
+    """(cls, ds, source, cluster_id, ent, n): how many references of each source are of an entity and in a cluster."""
+    return rows.groupBy("cls", "ds", "source", "cluster_id", "ent").agg(F.count("*").alias("n"))
+
+
 def accuracy(clusters: DataFrame, gold: DataFrame, by: tuple[str, ...] = ("cls",)) -> DataFrame:
     """Pairwise precision, recall, F, partitions, entities and entities with false positives per group.
 
     No predicted (gold) pair gives precision (recall) 1; F is 0 if both are 0.
     """
-    rows = clusters.join(gold, ["cls", "ds", "ref_id"])
+    return accuracy_of_cells(clusters.join(gold, ["cls", "ds", "ref_id"]).withColumn("n", F.lit(1).cast("long")), by)
+
+
+def accuracy_of_cells(rows: DataFrame, by: tuple[str, ...] = ("cls",)) -> DataFrame:
+    """``accuracy`` of ``cells``, with the columns ``by``."""
     by = list(by)
-    cell = rows.groupBy(*{*by, "cls", "ds"}, "cluster_id", "ent").agg(F.count("*").alias("n"))
+    cell = rows.groupBy(*{*by, "cls", "ds"}, "cluster_id", "ent").agg(F.sum("n").alias("n"))
     keys = sorted({*by, "cls", "ds"})
     block = cell.groupBy(*keys, "cluster_id").agg(F.sum("n").alias("n"), F.count("*").alias("ents"))
     entity = cell.groupBy(*keys, "ent").agg(F.sum("n").alias("n"))
