@@ -38,19 +38,65 @@ def key_duplicates(lines: DataFrame) -> DataFrame:
     return lines.groupBy("l_orderkey", "l_linenumber").agg(F.count("*").alias("n"))
 
 
-def name_token_pairs(parts: DataFrame) -> DataFrame:
-    """Products of one brand and type with names that share a word."""
-    p = parts.select("p_partkey", "p_brand", "p_type", F.split(F.lower("p_name"), " ").alias("w"))
-    a = p.select("p_brand", "p_type", F.col("p_partkey").alias("lo"), F.col("w").alias("wa"))
-    b = p.select("p_brand", "p_type", F.col("p_partkey").alias("hi"), F.col("w").alias("wb"))
-    return a.join(b, ["p_brand", "p_type"]).where("lo < hi").withColumn("sim", C.jaccard(F.array_distinct("wa"), F.array_distinct("wb"))).where("sim > 0").select("lo", "hi", "sim")
-
-
-def shared_suppliers(pairs: DataFrame, lines: DataFrame) -> DataFrame:
-    """Number of suppliers that both products of a pair have, zero included."""
-    s = lines.select(F.col("l_partkey").alias("part"), F.col("l_suppkey").alias("supplier")).distinct()
-    hit = pairs.select("lo", "hi").join(s.withColumnRenamed("part", "lo"), "lo").join(s.withColumnRenamed("part", "hi"), ["hi", "supplier"])
-    return pairs.join(hit.groupBy("lo", "hi").agg(F.count("*").alias("shared")), ["lo", "hi"], "left").fillna(0, ["shared"])
+#: Products a class of equal names has in one row at most; a row of the join is a pair of such slices.
+SLICE = 256
+
+
+def product_slices(parts: DataFrame) -> DataFrame:
+    """(slice_id, p_brand, p_type, w, often, keys): products of one brand, type and set of name words, in slices; those whose key occurs more often lie apart."""
+    p = parts.select("p_partkey", "p_brand", "p_type", F.array_sort(F.array_distinct(F.split(F.lower("p_name"), " "))).alias("w"))
+    p = p.where("p_partkey is not null and p_brand is not null and p_type is not null and w is not null")
+    p = p.withColumn("often", F.count("*").over(Window.partitionBy("p_partkey")) > 1)
+    same = ["p_brand", "p_type", "w", "often"]
+    n = p.groupBy(*same).agg(F.ceil(F.count("*") / SLICE).cast("int").alias("slices"))
+    dealt = p.join(n, same).withColumn("slice", F.pmod(F.xxhash64("p_partkey"), "slices"))
+    return dealt.groupBy(*same, "slice").agg(F.collect_list("p_partkey").alias("keys")).drop("slice").withColumn("slice_id", F.monotonically_increasing_id())
+
+
+def near_slices(slices: DataFrame) -> DataFrame:
+    """(a, b, own, often, sim, keys_a, keys_b): pairs of slices of one brand and type with names that share a word, a slice and itself included (own).
+
+    Names are compared once for two slices.  The rows are dealt by their
+    number of pairs, not their bytes, since each gives up to ``SLICE`` squared.
+    """
+    tasks = int(slices.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    a, b = (slices.select("p_brand", "p_type", F.col("slice_id").alias(x), F.col("w").alias(f"w{x}"), F.col("often").alias(f"o{x}"), F.col("keys").alias(f"keys_{x}")) for x in "ab")
+    met = a.join(b, ["p_brand", "p_type"]).where("a <= b").withColumn("sim", C.jaccard(F.col("wa"), F.col("wb"))).where("sim > 0")
+    return met.select("a", "b", F.expr("a = b").alias("own"), F.expr("oa or ob").alias("often"), "sim", "keys_a", "keys_b").repartition(tasks, "a", "b")
+
+
+def _paired(near: DataFrame, *more: str) -> DataFrame:
+    """(x, y, lo, hi, *more): all pairs of products of two slices; x is of slice a."""
+    rows = near.select("own", *more, F.explode("keys_a").alias("x"), "keys_b").select("own", *more, "x", F.explode("keys_b").alias("y"))
+    return rows.where("x < y or (not own and x > y)").select("x", "y", F.least("x", "y").alias("lo"), F.greatest("x", "y").alias("hi"), *more)
+
+
+def name_token_pairs(parts: DataFrame, store) -> DataFrame:
+    """Products of one brand and type with names that share a word; products of equal names are compared as one."""
+    return _paired(near_slices(store(product_slices(parts), "products")), "sim").select("lo", "hi", "sim")
+
+
+def product_shared_suppliers(parts: DataFrame, lines: DataFrame, store) -> DataFrame:
+    """``name_token_pairs`` with the number of suppliers that both products have, zero included.
+
+    Pairs with a supplier are found from the suppliers and come to the slices as
+    a map for each product, so the pairs themselves are never shuffled; only those
+    of products whose key occurs more often are added up.
+    """
+    slices = store(product_slices(parts), "products")
+    near = near_slices(slices)
+    own = slices.select("p_brand", "p_type", "w", "slice_id", F.explode(F.array_distinct("keys")).alias("part"))
+    s = lines.select(F.col("l_partkey").alias("part"), F.col("l_suppkey").alias("supplier")).where("part is not null and supplier is not null")
+    s = s.repartition(int(slices.sparkSession.conf.get("spark.sql.shuffle.partitions")), "part").distinct().join(own, "part")
+    one, two = (s.select("p_brand", "p_type", "supplier", F.col("w").alias(f"w{a}"), F.col("slice_id").alias(a), F.col("part").alias(x)) for a, x in (("a", "x"), ("b", "y")))
+    hit = one.join(two, ["supplier", "p_brand", "p_type"]).where("(a < b and x != y) or (a = b and x < y)").where(F.arrays_overlap("wa", "wb"))
+    hit = hit.select("a", "b", "x", "y").repartition(int(slices.sparkSession.conf.get("spark.sql.shuffle.partitions")), "a", "b").groupBy("a", "b", "x", "y").agg(F.count("*").alias("shared"))
+    hit = hit.groupBy("a", "b", "x").agg(F.map_from_entries(F.collect_list(F.struct("y", "shared"))).alias("of_x")).groupBy("a", "b").agg(F.map_from_entries(F.collect_list(F.struct("x", "of_x"))).alias("known"))
+    rows = near.join(hit, ["a", "b"], "left").select("own", "often", "sim", "known", F.explode("keys_a").alias("x"), "keys_b")
+    rows = rows.select("own", "often", "sim", "x", "keys_b", F.col("known")[F.col("x")].alias("of_x")).select("own", "often", "sim", "x", "of_x", F.explode("keys_b").alias("y")).where("x < y or (not own and x > y)")
+    rows = rows.select(F.least("x", "y").alias("lo"), F.greatest("x", "y").alias("hi"), "sim", F.coalesce(F.col("of_x")[F.col("y")], F.lit(0).cast("long")).alias("shared"), "often")
+    told = rows.where("often").groupBy("lo", "hi", "sim").agg(F.sum("shared").alias("shared"))
+    return rows.where("not often").select("lo", "hi", "sim", "shared").unionByName(told)
 
 
 def exact_copies(docs: DataFrame) -> DataFrame:
