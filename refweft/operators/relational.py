@@ -9,11 +9,12 @@ from pyspark.sql.window import Window
 from refweft.functions import comparators as C
 
 
-def best_neighbours(scored: DataFrame, k: int = 3) -> DataFrame:
-    """The k best-scored partners of each reference; the window limit is pushed below its shuffle."""
-    both = scored.select("cls", F.col("lo").alias("ref_id"), F.col("hi").alias("other"), "rv").unionByName(scored.select("cls", F.col("hi").alias("ref_id"), F.col("lo").alias("other"), "rv"))
-    place = F.row_number().over(Window.partitionBy("cls", "ref_id").orderBy(F.desc("rv"), "other"))
-    return both.withColumn("place", place).where(F.col("place") <= k)
+def best_neighbours(scored: DataFrame, k: int = 3, at: tuple[str, ...] = ()) -> DataFrame:
+    """The k best-scored partners of each reference; the window limit is pushed below its shuffle, and pairs that lie by ``at``, a column that a reference fixes, are not shuffled."""
+    sides = F.array(*[F.struct(F.col(r).alias("ref_id"), F.col(o).alias("other")) for r, o in (("lo", "hi"), ("hi", "lo"))])
+    both = scored.select("cls", *at, F.inline(sides), "rv")
+    place = F.row_number().over(Window.partitionBy(*at, "cls", "ref_id").orderBy(F.desc("rv"), "other"))
+    return both.withColumn("place", place).where(F.col("place") <= k).drop(*at)
 
 
 def popularity(gold: DataFrame) -> DataFrame:

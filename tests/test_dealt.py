@@ -9,7 +9,9 @@ import refweft.workloads as W
 from refweft.operators import constraints as K
 from refweft.operators import graph as G
 from refweft.operators import metrics as M
+from refweft.operators import relational as R
 from refweft.operators.closure import components_of_sets
+from refweft.plans.independent import scored_pairs
 
 
 @pytest.fixture(scope="module")
@@ -66,3 +68,11 @@ def test_components_of_sets(spark):
     pairs = [("x", i, i + 1) for i in range(1, 60)] + [("x", 100, 101), ("x", 101, 102), ("x", 102, 100), ("y", 7, 7), ("y", 9, 1), ("y", 9, 1), ("y", 1, 100)]
     got = components_of_sets(spark.createDataFrame(pairs, "ds string, lo long, hi long")).collect()
     assert {(r.ds, r.node): r.label for r in got} == {("x", i): 1 for i in range(1, 61)} | {("x", i): 100 for i in (100, 101, 102)} | {("y", 7): 7, ("y", 1): 1, ("y", 9): 1, ("y", 100): 1}
+
+
+def test_best_partners_are_not_shuffled(spark, sf_dir, stored):
+    got = W.QUERIES["best_neighbour_topk"](spark, sf_dir)
+    plan = got._jdf.queryExecution().executedPlan().toString()
+    dealt = {re.sub(r"#\d+L?", "", x) for x in re.findall(r"Exchange hashpartitioning\((.*), \d+\), ", plan)}
+    assert dealt == {"ds"}
+    assert rows(got) == rows(R.best_neighbours(scored_pairs(stored[0], W.PLAIN)))
