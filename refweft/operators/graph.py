@@ -169,12 +169,11 @@ def atomic_evidence(refs: ReferenceSet, cfg: ReconConfig) -> DataFrame:
 _FACTS = {"Person": ("name", "email", None), "Article": ("title", "pages", "year"), "Venue": ("name", "year", "location")}
 
 
-def _dealt_rows(refs: ReferenceSet, kinds: list[EvidenceType], threshold: int, facts: tuple[str | None, ...]) -> DataFrame:
-    """What ``_lifted`` gives for the value pairs of all types of a class, of dealt tables, in one join without a union.
+def dealt_pairs(table: DataFrame, kinds: list[EvidenceType], threshold: int) -> DataFrame:
+    """(ds, slot, a, b, sim): the value pairs of all types of a class, of a dealt table, in one join without a union.
 
     No step shuffles: every join and group has the data set in its keys.
     """
-    table = class_refs(refs, kinds[0].cls)
     slot = F.col("slot")
 
     def of_slot(make) -> Column:
@@ -183,10 +182,6 @@ def _dealt_rows(refs: ReferenceSet, kinds: list[EvidenceType], threshold: int, f
             out = F.when(slot == e.slot, make(e)).otherwise(out)
         return out
 
-    def rows(attr: str, name: str, *more: Column) -> DataFrame:
-        cells = F.array(*[F.struct(F.lit(e.slot).alias("slot"), F.col(getattr(e, attr)).alias(name)) for e in kinds])
-        return table.select("ds", *more, F.inline(cells)).where(F.col(name).isNotNull())
-
     def side(attr: str, name: str) -> DataFrame:
         value, parts, fields = F.col(name), {}, {}
         for e in kinds:
@@ -198,17 +193,43 @@ def _dealt_rows(refs: ReferenceSet, kinds: list[EvidenceType], threshold: int, f
         def whole(e: EvidenceType) -> Column:  # the parts of all types as one structure
             return F.struct(*[(parts[e.name][f] if f in fields[e.name] else F.lit(None)).cast(kind).alias(f) for f, kind in every.items()])
 
-        x = rows(attr, name).distinct()
+        cells = F.array(*[F.struct(F.lit(e.slot).alias("slot"), F.col(getattr(e, attr)).alias(name)) for e in kinds])
+        x = table.select("ds", F.inline(cells)).where(F.col(name).isNotNull()).distinct()
         x = x.select("ds", "slot", name, of_slot(lambda e: F.array_compact(getattr(e, f"keys_{attr}")(value))).alias(f"keys_{name}"), of_slot(whole).alias(f"parts_{name}"))
         return x.withColumn("key", F.explode(f"keys_{name}"))
 
     same = slot.isin([e.slot for e in kinds if e.left == e.right])
     met = side("left", "a").join(side("right", "b"), ["ds", "slot", "key"]).where(F.array_min(F.array_intersect("keys_a", "keys_b")) == F.col("key")).where(~same | F.expr("a <= b"))
-    pairs = met.select("ds", "slot", "a", "b", of_slot(lambda e: e.match(F.col("parts_a"), F.col("parts_b"))).alias("sim")).where(F.col("sim") >= threshold)
+    return met.select("ds", "slot", "a", "b", of_slot(lambda e: e.match(F.col("parts_a"), F.col("parts_b"))).alias("sim")).where(F.col("sim") >= threshold)
+
+
+def sets_with_pairs(sets: DataFrame, cfg: ReconConfig) -> DataFrame:
+    """One row a data set (``worlds.dealt_sets``) with the value pairs of each class as arrays, for ``local``; nothing is shuffled."""
+    out = sets.select("ds", F.col("refs.persons").alias("persons"), F.col("refs.articles").alias("articles"), F.col("refs.venues").alias("venues"))
+    for cls, column in (("Person", "person"), ("Article", "article"), ("Venue", "venue")):
+        kinds = [e for e in evidence_types(cfg) if e.cls == cls]
+        if not kinds:
+            out = out.withColumn(f"{column}_pairs", F.lit(None).cast("array<struct<slot:int,a:string,b:string,sim:bigint>>"))
+            continue
+        met = dealt_pairs(sets.select("ds", F.inline(f"refs.{column}s")), kinds, cfg.insert_threshold)
+        lists = met.groupBy("ds").agg(F.collect_list(F.struct("slot", "a", "b", "sim")).alias(f"{column}_pairs"))
+        out = out.join(lists, "ds", "left")
+    return out
+
+
+def _dealt_rows(refs: ReferenceSet, kinds: list[EvidenceType], threshold: int, facts: tuple[str | None, ...]) -> DataFrame:
+    """What ``_lifted`` gives for the value pairs of all types of a class, of dealt tables; no step shuffles."""
+    table = class_refs(refs, kinds[0].cls)
+    same = F.col("slot").isin([e.slot for e in kinds if e.left == e.right])
+
+    def rows(attr: str, name: str, *more: Column) -> DataFrame:
+        cells = F.array(*[F.struct(F.lit(e.slot).alias("slot"), F.col(getattr(e, attr)).alias(name)) for e in kinds])
+        return table.select("ds", *more, F.inline(cells)).where(F.col(name).isNotNull())
 
     def told(side: str) -> list[Column]:
         return [(F.col(c) if c else F.lit(None)).cast("string").alias(f"{side}{i}") for i, c in enumerate(facts, 1)]
 
+    pairs = dealt_pairs(table, kinds, threshold)
     left, right = rows("left", "a", F.col("ref_id").alias("r"), *told("l")), rows("right", "b", F.col("ref_id").alias("s"), *told("h"))
     out = pairs.join(left, ["ds", "slot", "a"]).join(right, ["ds", "slot", "b"]).where("r != s").where(~same | F.expr("a < b or r < s"))
     both = [f"{side}{i}" for side in "lh" for i in range(1, len(facts) + 1)]

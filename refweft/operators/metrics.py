@@ -38,6 +38,16 @@ def accuracy_of_cells(rows: DataFrame, by: tuple[str, ...] = ("cls",)) -> DataFr
     ]
     out = parts[0].join(parts[1], by).join(parts[2], by)
     out = out.join(mixed.groupBy(*by).agg(F.count("*").alias("false_positive_entities")), by, "left").fillna(0, ["false_positive_entities"])
+    return _measures(out, by)
+
+
+def accuracy_of_sums(rows: DataFrame, by: tuple[str, ...] = ("cls",)) -> DataFrame:
+    """``accuracy`` of ``local.sums_of``: nothing spans data sets or classes, so they add up."""
+    total = [F.sum(c).alias(c) for c in ("hit", "refs", "predicted", "partitions", "actual", "entities", "false_positive_entities")]
+    return _measures(rows.groupBy(*by).agg(*total), list(by))
+
+
+def _measures(out: DataFrame, by: list[str]) -> DataFrame:
     p = F.when(F.col("predicted") > 0, F.col("hit") / F.col("predicted")).otherwise(1.0)
     r = F.when(F.col("actual") > 0, F.col("hit") / F.col("actual")).otherwise(1.0)
     f = F.when(p + r > 0, 2 * p * r / (p + r)).otherwise(0.0)
@@ -78,6 +88,11 @@ def blocking_quality(candidates: DataFrame, gold: DataFrame) -> DataFrame:
     lo = gold.select("cls", "ds", F.col("ref_id").alias("lo"), F.col("ent").alias("ea"))
     hi = gold.select("cls", "ds", F.col("ref_id").alias("hi"), F.col("ent").alias("eb"))
     kept = candidates.join(lo, ["cls", "ds", "lo"]).join(hi, ["cls", "ds", "hi"]).groupBy("cls", "ds").agg(F.count("*").alias("candidates"), F.count_if(F.col("ea") == F.col("eb")).alias("gold_kept"))
+    return blocking_quality_of_counts(kept, gold)
+
+
+def blocking_quality_of_counts(kept: DataFrame, gold: DataFrame) -> DataFrame:
+    """``blocking_quality`` from the candidates and gold pairs kept (cls, ds, candidates, gold_kept)."""
     pairs = gold.groupBy("cls", "ds", "ent").agg(F.count("*").alias("n")).groupBy("cls", "ds").agg(F.sum(_pairs(F.col("n"))).cast("long").alias("gold_pairs"), F.sum("n").alias("refs"))
     out = pairs.join(kept, ["cls", "ds"], "left").fillna(0, ["candidates", "gold_kept"])
     return out.select("cls", "ds", "refs", "candidates", "gold_pairs", "gold_kept", F.round(F.col("gold_kept") / F.col("gold_pairs"), 6).alias("recall"), F.round(1 - F.col("candidates") / _pairs(F.col("refs")), 6).alias("reduction"))
