@@ -203,20 +203,6 @@ def dealt_pairs(table: DataFrame, kinds: list[EvidenceType], threshold: int) ->
     return met.select("ds", "slot", "a", "b", of_slot(lambda e: e.match(F.col("parts_a"), F.col("parts_b"))).alias("sim")).where(F.col("sim") >= threshold)
 
 
-def sets_with_pairs(sets: DataFrame, cfg: ReconConfig) -> DataFrame:
-    """One row a data set (``worlds.dealt_sets``) with the value pairs of each class as arrays, for ``local``; nothing is shuffled."""
-    out = sets.select("ds", F.col("refs.persons").alias("persons"), F.col("refs.articles").alias("articles"), F.col("refs.venues").alias("venues"))
-    for cls, column in (("Person", "person"), ("Article", "article"), ("Venue", "venue")):
-        kinds = [e for e in evidence_types(cfg) if e.cls == cls]
-        if not kinds:
-            out = out.withColumn(f"{column}_pairs", F.lit(None).cast("array<struct<slot:int,a:string,b:string,sim:bigint>>"))
-            continue
-        met = dealt_pairs(sets.select("ds", F.inline(f"refs.{column}s")), kinds, cfg.insert_threshold)
-        lists = met.groupBy("ds").agg(F.collect_list(F.struct("slot", "a", "b", "sim")).alias(f"{column}_pairs"))
-        out = out.join(lists, "ds", "left")
-    return out
-
-
 def _dealt_rows(refs: ReferenceSet, kinds: list[EvidenceType], threshold: int, facts: tuple[str | None, ...]) -> DataFrame:
     """What ``_lifted`` gives for the value pairs of all types of a class, of dealt tables; no step shuffles."""
     table = class_refs(refs, kinds[0].cls)
