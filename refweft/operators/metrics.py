@@ -94,5 +94,9 @@ def blocking_quality(candidates: DataFrame, gold: DataFrame) -> DataFrame:
 def blocking_quality_of_counts(kept: DataFrame, gold: DataFrame) -> DataFrame:
     """``blocking_quality`` from the candidates and gold pairs kept (cls, ds, candidates, gold_kept)."""
     pairs = gold.groupBy("cls", "ds", "ent").agg(F.count("*").alias("n")).groupBy("cls", "ds").agg(F.sum(_pairs(F.col("n"))).cast("long").alias("gold_pairs"), F.sum("n").alias("refs"))
-    out = pairs.join(kept, ["cls", "ds"], "left").fillna(0, ["candidates", "gold_kept"])
+    return blocking_quality_of_sums(pairs.join(kept, ["cls", "ds"], "left").fillna(0, ["candidates", "gold_kept"]))
+
+
+def blocking_quality_of_sums(out: DataFrame) -> DataFrame:
+    """``blocking_quality`` from cls, ds, refs, gold_pairs, candidates and gold_kept."""
     return out.select("cls", "ds", "refs", "candidates", "gold_pairs", "gold_kept", F.round(F.col("gold_kept") / F.col("gold_pairs"), 6).alias("recall"), F.round(1 - F.col("candidates") / _pairs(F.col("refs")), 6).alias("reduction"))
