@@ -47,43 +47,6 @@ def account(x: str) -> str:
     return x.lower().split("@", 1)[0]
 
 
-def name_keys(x: str) -> list[str]:
-    f = family(x)
-    return ["1:" + x.lower() if f is None else "f:" + skeleton(f)[:4] + given(x)[:1]]
-
-
-def name_account_keys(x: str) -> list[str]:
-    f = family(x)
-    return [] if f is None else [skeleton(f)[:4]]
-
-
-def account_keys(x: str) -> list[str]:
-    parts = [skeleton(p) for p in account(x).split("_")]
-    return [p[:4] for p in parts] + [p[:2] for p in parts]
-
-
-def email_keys(x: str) -> list[str]:
-    return [skeleton(p)[:4] for p in account(x).split("_")]
-
-
-def title_keys(x: str) -> list[str]:
-    w = x.lower().split(" ")
-    return [" ".join(w[i : i + 2]) for i in range(max(len(w) - 1, 1))]
-
-
-def pages_keys(x: str) -> list[str]:
-    return [x.split("-", 1)[0]]
-
-
-def venue_keys(x: str) -> list[str]:
-    words = x.lower().split(" ")
-    heads = "".join(w[:1] for w in words)[:3] if len(words) > 1 else x.lower().translate(_NO_DIGITS)[:3]
-    return ["w:" + words[-1], "a:" + heads]
-
-
-KEYS = {"name": (name_keys, name_keys), "email": (email_keys, email_keys), "name_email": (name_account_keys, account_keys), "title": (title_keys, title_keys), "pages": (pages_keys, pages_keys), "venue_name": (venue_keys, venue_keys)}
-
-
 def ratio(num: np.ndarray, den: np.ndarray) -> np.ndarray:
     return num * ONE // den
 
@@ -216,8 +179,8 @@ class Spelt:
 class Words:
     """Sets of words."""
 
-    def __init__(self, texts: list[str]):
-        self.sets = [frozenset(x.lower().split(" ")) for x in texts]
+    def __init__(self, words: list[list[str]]):
+        self.sets = [frozenset(x) for x in words]
         self.size = np.array([len(x) for x in self.sets], np.int64)
 
     def shared(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -229,6 +192,19 @@ class Names:
     def __init__(self, texts: list[str]):
         self.whole, self.given, self.family = Spelt([x.lower() for x in texts]), Spelt([given(x) for x in texts]), Spelt([family(x) for x in texts])
 
+    @cached_property
+    def _families(self) -> list[str]:
+        """First consonants of each family name."""
+        return [skeleton(f)[:4] for f in self.family.texts]
+
+    def keys(self) -> list[list[str]]:
+        """First consonants of the family with the initial; names of one word meet by that word."""
+        heads, initials, whole = self._families, [g[:1] for g in self.given.texts], self.whole.texts
+        return [["1:" + whole[w] if f < 0 else "f:" + heads[f] + initials[g]] for w, g, f in zip(self.whole.of.tolist(), self.given.of.tolist(), self.family.of.tolist())]
+
+    def account_keys(self) -> list[list[str]]:
+        return [[] if f < 0 else [self._families[f]] for f in self.family.of.tolist()]
+
 
 def match_names(p: Names, a: np.ndarray, b: np.ndarray, least: int) -> np.ndarray:
     ga, gb, fa, fb = p.given.of[a], p.given.of[b], p.family.of[a], p.family.of[b]
@@ -253,6 +229,19 @@ class Emails:
     def __init__(self, texts: list[str]):
         self.whole, self.account = Spelt([x.lower() for x in texts]), Spelt([account(x) for x in texts])
 
+    @cached_property
+    def _heads(self) -> list[list[str]]:
+        return [[skeleton(p)[:4] for p in x.split("_")] for x in self.account.texts]
+
+    def keys(self) -> list[list[str]]:
+        """First four consonants of each part of the account."""
+        return [self._heads[x] for x in self.account.of.tolist()]
+
+    def name_keys(self) -> list[list[str]]:
+        """Those, and the first two, which is all that a short family has."""
+        of = [x + [p[:2] for p in x] for x in self._heads]
+        return [of[x] for x in self.account.of.tolist()]
+
 
 def match_emails(p: Emails, a: np.ndarray, b: np.ndarray, least: int) -> np.ndarray:
     x, y = p.account.of[a], p.account.of[b]
@@ -278,7 +267,14 @@ def match_name_email(p: Names, q: Emails, a: np.ndarray, b: np.ndarray) -> np.nd
 
 class Titles:
     def __init__(self, texts: list[str]):
-        self.whole, self.words = Spelt([x.lower() for x in texts]), Words(texts)
+        lower = [x.lower() for x in texts]
+        words = [x.split(" ") for x in lower]
+        self.whole, self.words = Spelt(lower), Words(words)
+        self._words = words
+
+    def keys(self) -> list[list[str]]:
+        """Neighbouring word pairs."""
+        return [[f"{x} {y}" for x, y in zip(w, w[1:])] if len(w) > 1 else w for w in self._words]
 
 
 def match_titles(p: Titles, a: np.ndarray, b: np.ndarray, least: int) -> np.ndarray:
@@ -295,6 +291,9 @@ class Pages:
     def __init__(self, texts: list[str]):
         self.first = Spelt([x.split("-", 1)[0] for x in texts])
 
+    def keys(self) -> list[list[str]]:
+        return [[self.first.texts[x]] for x in self.first.of.tolist()]
+
 
 def match_pages(p: Pages, a: np.ndarray, b: np.ndarray, least: int) -> np.ndarray:
     return np.where(a == b, ONE, np.where(p.first.of[a] == p.first.of[b], 700_000, 0))
@@ -303,10 +302,15 @@ def match_pages(p: Pages, a: np.ndarray, b: np.ndarray, least: int) -> np.ndarra
 class Venues:
     def __init__(self, texts: list[str]):
         words = [x.lower().split(" ") for x in texts]
-        self.whole, self.words = Spelt([x.lower() for x in texts]), Words(texts)
+        self.whole, self.words = Spelt([x.lower() for x in texts]), Words(words)
         self.many = [len(w) > 1 for w in words]
         self.short = [letters if " " not in x and len(letters := x.translate(_NO_DIGITS).lower()) > 1 else None for x in texts]
         self.heads = ["".join(w[:1] for w in ws) for ws in words]
+        self._keys = [["w:" + w[-1], "a:" + (heads if many else x.lower().translate(_NO_DIGITS))[:3]] for x, w, heads, many in zip(texts, words, self.heads, self.many)]
+
+    def keys(self) -> list[list[str]]:
+        """Last word, and the first three initials (an acronym: its first three letters)."""
+        return self._keys
 
 
 def match_venues(p: Venues, a: np.ndarray, b: np.ndarray, least: int) -> np.ndarray:
@@ -331,36 +335,42 @@ def _values(d: np.ndarray, codes: np.ndarray, many: int) -> np.ndarray:
     return np.unique((d * many + codes)[codes >= 0])
 
 
-def _keyed(values: np.ndarray, many: int, texts: list[str], used: np.ndarray, keys, number: dict) -> tuple[np.ndarray, np.ndarray]:
-    """Data set and key in one, and value, a row for each key of a value, in ascending order."""
-    lists = [list(dict.fromkeys(keys(texts[c]))) for c in used.tolist()]
+def _keyed(values: np.ndarray, many: int, local: np.ndarray, lists: list[list[str]], number: dict) -> tuple[np.ndarray, np.ndarray]:
+    """Data set and key in one, and value, a row for each key of a value (``lists``, by ``local`` place of its string), in ascending order."""
     size = np.array([len(x) for x in lists], np.int64)
     flat = np.array([number.setdefault(k, len(number)) for x in lists for k in x], np.int64)
-    start, place = np.cumsum(size) - size, np.searchsorted(used, values % many)
+    start, place = np.cumsum(size) - size, local[values % many]
     n = size[place]
     at = np.repeat(start[place], n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
     value = np.repeat(values, n)
     met = (value // many << 32) + flat[at]
-    order = np.lexsort((value, met))
-    return met[order], value[order]
+    order = np.argsort(met, kind="stable")  # values ascend already
+    met, value = met[order], value[order]
+    if size.max(initial=0) > 1:  # a value may have a key twice
+        new = np.ones(len(met), bool)
+        new[1:] = (met[1:] != met[:-1]) | (value[1:] != value[:-1])
+        met, value = met[new], value[new]
+    return met, value
 
 
 def value_pairs(cls: str, cols: dict, texts: list[str], cfg: ReconConfig, levels: dict[str, int]) -> dict[str, np.ndarray]:
     """d, slot, a, b, sim of the value pairs of a class; ``texts`` in ascending order."""
+    if cfg.insert_threshold < 0:
+        raise ValueError("values below every threshold are not worked out here")
     many, out, parts = len(texts) + 1, [], {}
     for slot, left, right, kind in KINDS[cls]:
         if cls not in cfg.classes or levels[kind] > cfg.evidence:
             continue
         number, sides = {}, []
-        for attr, keys in zip((left, right) if left != right else (left,), KEYS[kind]):
+        for attr in (left, right) if left != right else (left,):
             values = _values(cols["d"], cols[attr], many)
-            used = np.unique(values % many)
-            sides.append(_keyed(values, many, texts, used, keys, number))
-            made = kind if left == right else attr
-            if made not in parts:  # strings of other attributes are not taken apart
-                local = np.full(many, -1)
+            if attr not in parts:
+                used, local = np.unique(values % many), np.full(many, -1)
                 local[used] = np.arange(len(used))
-                parts[made] = local, PARTS[made]([texts[c] for c in used.tolist()])
+                parts[attr] = local, PARTS[kind if left == right else attr]([texts[c] for c in used.tolist()])
+            local, p = parts[attr]
+            lists = p.keys() if left == right else p.account_keys() if attr == left else p.name_keys()
+            sides.append(_keyed(values, many, local, lists, number))
         met, value = sides[0]
         if left == right:
             n = np.searchsorted(met, met, "right") - np.arange(len(met))  # with itself and those after it
@@ -378,14 +388,12 @@ def value_pairs(cls: str, cols: dict, texts: list[str], cfg: ReconConfig, levels
             code = np.unique((d * many + a) * many + b)
             d, a, b = code // many // many, code // many % many, code % many
         if left == right:
-            local, p = parts[kind]
+            local, p = parts[left]
             sim = MATCH[kind](p, local[a], local[b], cfg.insert_threshold)
         else:
             (la, p), (lb, q) = parts[left], parts[right]
             sim = match_name_email(p, q, la[a], lb[b])
         keep = sim >= cfg.insert_threshold
-        if cfg.insert_threshold < 0:
-            raise ValueError("values below every threshold are not worked out here")
         out.append((d[keep], np.full(keep.sum(), slot), a[keep], b[keep], sim[keep]))
     if not out:
         return {x: np.zeros(0, np.int64) for x in ("d", "slot", "a", "b", "sim")}
